@@ -24,6 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from conceptframe.functions.runtime import arrow_map
 from conceptframe.llm.tokens import ChunkMemo, read_ranks
 
 _LOW = (1 << 32) - 1
@@ -165,7 +166,7 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
             ids = [np.frombuffer(coder(t.as_py() or ""), "<u4").astype(np.int32) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, ids array<int>")
 
 
 def decode(encoded: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
@@ -176,7 +177,7 @@ def decode(encoded: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([bpe.decode(x.as_py() or []) for x in batch.column(1)], pa.binary())], ["doc_id", "bytes"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, bytes binary")
+    return encoded.select("doc_id", "ids").transform(arrow_map, run, "doc_id long, bytes binary")
 
 
 def digest(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
@@ -193,4 +194,4 @@ def digest(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
             n, a, b = zip(*rows) if rows else ([], [], [])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

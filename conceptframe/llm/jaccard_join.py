@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import broadcast_if_small, materialize
+from conceptframe.functions.runtime import arrow_map, broadcast_if_small, materialize
 from conceptframe.llm.common import ROW, carry, uncarry
 from conceptframe.plans.components import connected_components
 
@@ -134,7 +134,7 @@ def described(docs: DataFrame, width: int, percent: int) -> DataFrame:
                 [batch.column(0), pa.array(n, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "n_shingles", "f1", "f2", "signatures"]
             )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_shingles long, f1 long, f2 long, signatures array<long>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_shingles long, f1 long, f2 long, signatures array<long>")
 
 
 def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
@@ -156,7 +156,7 @@ def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
                 ok.append(100 * common >= percent * (len(x) + len(y) - common) and common > 0)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
+    return both.select("a", "b", "text_a", "text_b").transform(arrow_map, run, "a long, b long")
 
 
 def _near(a: str, b: str, percent: int):

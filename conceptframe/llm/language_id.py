@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from conceptframe.functions.runtime import arrow_map
 from conceptframe.llm.common import ROW, carry, hash_share, held_out, learnable, uncarry
 
 FIT_ROWS = 20_000
@@ -65,7 +66,7 @@ def count_grams(rows: DataFrame, buckets: int = BUCKETS) -> DataFrame:
                 [pa.array([lang] * len(used)), pa.array(used, pa.int32()), pa.array(grams[used]), pa.array([docs[lang]] + [0] * (len(used) - 1), pa.int64())], ["lang", "bucket", "n", "docs"]
             )
 
-    return rows.select("lang", "text").mapInArrow(run, "lang string, bucket int, n long, docs long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"), F.sum("docs").alias("docs"))
+    return rows.select("lang", "text").transform(arrow_map, run, "lang string, bucket int, n long, docs long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"), F.sum("docs").alias("docs"))
 
 
 class NaiveBayes:
@@ -121,7 +122,7 @@ def predict(docs: DataFrame, model: NaiveBayes, *keep: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays(batch.columns[1:] + [pa.array(pred, pa.string()), pa.array(score)], batch.schema.names[1:] + ["lang_pred", "score"])
 
     schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), "lang_pred string, score double"])
-    return docs.select(F.col("text").cast("string"), *keep).mapInArrow(run, schema)
+    return docs.select(F.col("text").cast("string"), *keep).transform(arrow_map, run, schema)
 
 
 def identify(docs: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:

@@ -27,7 +27,7 @@ ranked as (
 q as (select level, lang, source, measure, max(total) as total, min(bin) filter (where 4 * up_to >= total) as q1, min(bin) filter (where 4 * up_to >= 3 * total) as q3 from ranked group by all),
 f as (
   select level, lang, source, measure, total, q1 - 3 * (q3 - q1) - slack as low, q3 + 3 * (q3 - q1) + slack as high
-  from q join (values ('symbols', 60), ('dup_lines', 500), ('repeats', 200), ('word_length', 300)) as t(measure, slack) using (measure)),
+  from q join (values ('symbols', 60), ('dup_lines', 500), ('repeats', 300), ('word_length', 300)) as t(measure, slack) using (measure)),
 pick as (
   select o.lang, o.source, o.measure, case when o.total >= 200 then o.low when l.total >= 200 then l.low else g.low end as low,
     case when o.total >= 200 then o.high when l.total >= 200 then l.high else g.high end as high

@@ -22,6 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from conceptframe.functions.runtime import arrow_map
 from conceptframe.llm.tokens import library_encoder
 
 _AT_ONCE = 256
@@ -118,4 +119,4 @@ def pack(docs: DataFrame, ranks_path: str, pattern: str, capacity: int = 1024, b
         packer.flush()
         yield packer.batch(_ARROW)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, PIECE_SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, PIECE_SCHEMA)

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import materialize
+from conceptframe.functions.runtime import arrow_map, materialize
 from conceptframe.llm.common import ROW, carry, uncarry
 
 KINDS = ("email", "ip", "card", "phone")
@@ -154,7 +154,7 @@ def scan(docs: DataFrame, *keep: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays(batch.columns[1:] + [pa.array(seeds, pa.list_(_SPAN)), pa.array(instances, pa.list_(_INSTANCE))], batch.schema.names[1:] + ["seeds", "instances"])
 
     schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), f"seeds {SPANS}", f"instances {INSTANCES}"])
-    return docs.select(F.col("text").cast("string"), *keep).mapInArrow(run, schema)
+    return docs.select(F.col("text").cast("string"), *keep).transform(arrow_map, run, schema)
 
 
 def trusted_instances(scanned: DataFrame, rounds: int = 3, min_instances: int = 3, min_pattern: float = 0.7, min_instance: float = 0.8) -> DataFrame:
@@ -241,6 +241,6 @@ def mask(docs: DataFrame, rounds: int = 3) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(2), pa.array(texts, pa.string())], [ROW, "new_text"])
 
     kind = rows.schema[ROW].dataType.simpleString()
-    done = rows.select(F.col(f"{ROW}.text").alias("t"), "spans", ROW).mapInArrow(run, f"{ROW} {kind}, new_text string")
+    done = rows.select(F.col(f"{ROW}.text").alias("t"), "spans", ROW).transform(arrow_map, run, f"{ROW} {kind}, new_text string")
     changed = {"text": F.col("new_text"), "n_chars": F.length("new_text").cast("long")}
     return done.select(*[changed.get(c, F.col(f"{ROW}.`{c}`")).alias(c) for c in docs.columns])

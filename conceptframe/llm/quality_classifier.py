@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import materialize
+from conceptframe.functions.runtime import arrow_map, materialize
 from conceptframe.llm.common import hash_share, held_out, learnable
 from conceptframe.llm.text_stats import FEATURES, features
 
@@ -33,7 +33,7 @@ def feature_rows(docs: DataFrame) -> DataFrame:
             offsets = np.arange(0, len(x) + 1, len(FEATURES), dtype=np.int32)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(offsets, pa.array(x))], ["doc_id", "x"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, x array<double>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, x array<double>")
 
 
 class Discriminant:
@@ -65,7 +65,7 @@ def moments(rows: DataFrame) -> DataFrame:
             at = np.arange((d + 1) ** 2)
             yield pa.RecordBatch.from_arrays([pa.array(np.repeat(list(total), len(at)), pa.int32()), pa.array(np.tile(at, len(total)), pa.int32()), pa.array(np.concatenate([m.reshape(-1) for m in total.values()]))], ["label", "at", "v"])
 
-    return rows.select("label", "x").mapInArrow(run, "label int, at int, v double").groupBy("label", "at").agg(F.sum("v").alias("v"))
+    return rows.select("label", "x").transform(arrow_map, run, "label int, at int, v double").groupBy("label", "at").agg(F.sum("v").alias("v"))
 
 
 def fit(rows: DataFrame, to_pooled: float = 0.2, to_identity: float = 0.02) -> Discriminant:
@@ -103,7 +103,7 @@ def predict(rows: DataFrame, model: Discriminant) -> DataFrame:
             score = qda.score(np.array(batch.column(1).to_pylist(), np.float64).reshape(-1, len(FEATURES)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], ["doc_id", "score", "predicted"])
 
-    out = rows.select("doc_id", "x").mapInArrow(run, "doc_id long, score double, predicted int")
+    out = rows.select("doc_id", "x").transform(arrow_map, run, "doc_id long, score double, predicted int")
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
 
 

@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import broadcast_if_small, materialize
+from conceptframe.functions.runtime import arrow_map, broadcast_if_small, materialize
 from conceptframe.llm.common import ROW, carry, uncarry
 from conceptframe.llm.text_stats import RULE_COUNTS, count_batches
 
@@ -24,7 +24,7 @@ MIN_GROUP = 200
 MEASURES = {
     "symbols": ("1000 * n_symbols div word_chars", 3, 60),
     "dup_lines": ("1000 * n_dup_lines div n_lines", 3, 500),
-    "repeats": ("1000 * n_repeat_words div n_words", 3, 200),
+    "repeats": ("1000 * n_repeat_words div n_words", 3, 300),
     "word_length": ("100 * word_chars div n_words", 3, 300),
 }
 _COUNTS = ", ".join(f"{c} long" for c in RULE_COUNTS)
@@ -34,7 +34,7 @@ def counts(docs: DataFrame, *keep: str) -> DataFrame:
     """The named columns of docs and RULE_COUNTS of its text."""
     kinds = dict(docs.dtypes)
     schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), _COUNTS])
-    return docs.select(F.col("text").cast("string"), *keep).mapInArrow(count_batches, schema)
+    return docs.select(F.col("text").cast("string"), *keep).transform(arrow_map, count_batches, schema)
 
 
 def base_failed() -> Column:

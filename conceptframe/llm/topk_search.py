@@ -122,12 +122,13 @@ def search(vectors: DataFrame, is_query: Column, k: int = 5, vector: str = "embe
     rows = weights(vectors, vector, scale)
     asked = rows.where(is_query).dropDuplicates(["vec_id"])
     blocks = max(1, -(-vectors.where(is_query).count() // block))
-    packed = asked.repartition(blocks, "vec_id").mapInArrow(_gather(block), _PACKED).select("width", F.col("ids").alias("q_ids"), F.col("w").alias("q_w"))
-    shards = rows.mapInArrow(_gather(shard), _PACKED)
+    salts = min(4096, max(16, -(-vectors.count() // shard)))
+    packed = asked.repartition(blocks, "vec_id").transform(arrow_map, _gather(block), _PACKED).select("width", F.col("ids").alias("q_ids"), F.col("w").alias("q_w"))
+    shards = rows.transform(arrow_map, _gather(shard), _PACKED)
     # a row here is a whole shard or block, so this nested loop has shards x blocks rows
-    met = packed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(15)))).join(
-        shards.withColumn("salt", F.pmod(F.xxhash64("ids"), F.lit(16)).cast("int")), ["width", "salt"]
+    met = packed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))).join(
+        shards.withColumn("salt", F.pmod(F.xxhash64("ids"), F.lit(salts)).cast("int")), ["width", "salt"]
     )
-    found = met.select("width", "ids", "w", "q_ids", "q_w").mapInArrow(_meet(k), "query_id long, vec_id long, score long")
+    found = met.select("width", "ids", "w", "q_ids", "q_w").transform(arrow_map, _meet(k), "query_id long, vec_id long, score long")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
