@@ -203,7 +203,11 @@ def detect(docs: DataFrame, rounds: int = 3) -> DataFrame:
 def digest(docs: DataFrame) -> DataFrame:
     """Counts and digest of the seeds' spans, and all spans as text."""
     found = detect(docs)
-    counts = [F.size(F.filter("seeds", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{name}") for k, name in enumerate(KINDS)]
+
+    def count(kind: int) -> F.Column:
+        return F.size(F.filter("seeds", lambda s: s["kind"] == kind)).cast("long")
+
+    counts = [count(k).alias(f"n_{name}") for k, name in enumerate(KINDS)]
     return found.select("doc_id", *counts, F.sha2(_span_text("seeds"), 256).alias("base_sha256"), _span_text("spans").alias("spans"))
 
 
