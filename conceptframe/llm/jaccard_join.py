@@ -8,10 +8,10 @@ enumeration at one subset a part). Parts that are empty say nothing and are left
 set has more than one of them: then all are kept, so that no similar pair is missed.
 
 Documents with the same shingles form one class; only classes get signatures. A bucket of equal
-signatures is not expanded into pairs: each member meets the bucket's smallest one, the pivot. The
-links found join components, and only buckets that still hold several components go on to
-further pivots, in growing blocks, against members of other components. Every candidate pair is
-verified on the texts themselves.
+signatures is not expanded into pairs: each member meets the bucket's smallest one, the pivot, and
+each such candidate is verified on the texts themselves. The links found join components. Only
+buckets that still hold several components go on: the classes that they connect form clusters, and
+the texts of a cluster are compared in blocks, where intersections are counted by matrix products.
 
 Edge cases: null or wordless texts have no shingles, are their own component and link with nothing;
 rows that share a doc_id count as one document; a null doc_id has a null component; fewer than
@@ -163,29 +163,93 @@ def _near(a: str, b: str, percent: int):
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
 
+BLOCK = 256
+_SLAB = 4096
+
+
+def _incidence(texts: list[str], width: int, column: dict, grow: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(rows, columns) of the shingles of the texts, by column, and the sizes of the sets."""
+    rows, columns, sizes = [], [], []
+    for i, text in enumerate(texts):
+        own = shingles(words_of(text), width)
+        sizes.append(len(own))
+        found = [column.setdefault(x, len(column)) for x in own] if grow else [c for c in map(column.get, own) if c is not None]
+        rows += [i] * len(found)
+        columns += found
+    rows, columns = np.array(rows, np.int32), np.array(columns, np.int64)
+    order = np.argsort(columns, kind="stable")
+    return rows[order], columns[order], np.array(sizes, np.int64)
+
+
+def block_links(left: list[tuple[int, str]], right: list[tuple[int, str]], width: int, percent: int) -> list[tuple[int, int]]:
+    """Links that join all similar texts of two blocks into components: a spanning forest of them.
+
+    Sizes of intersections are counted as products of incidence matrices, some columns at a time."""
+    column: dict = {}
+    ra, ca, na = _incidence([t for _, t in left], width, column, True)
+    rb, cb, nb = _incidence([t for _, t in right], width, column, False)
+    common = np.zeros((len(left), len(right)), np.float32)
+    for at in range(0, len(column), _SLAB):
+        x, y = np.zeros((len(left), _SLAB), np.float32), np.zeros((len(right), _SLAB), np.float32)
+        for m, r, c in ((x, ra, ca), (y, rb, cb)):
+            i, j = np.searchsorted(c, (at, at + _SLAB))
+            m[r[i:j], c[i:j] - at] = 1
+        common += x @ y.T
+    shared = common.astype(np.int64)
+    similar = np.argwhere((shared > 0) & (100 * shared >= percent * (na[:, None] + nb[None, :] - shared)))
+    parent: dict[int, int] = {}
+
+    def top(v: int) -> int:
+        while parent.setdefault(v, v) != v:
+            parent[v] = v = parent[parent[v]]
+        return v
+
+    links = []
+    for i, j in similar.tolist():
+        a, b = left[i][0], right[j][0]
+        x, y = top(a), top(b)
+        if x != y:
+            parent[max(x, y)] = min(x, y)
+            links.append((min(a, b), max(a, b)))
+    return links
+
+
+def _clustered_links(mixed: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """mixed(rep, pivot): classes in buckets that one pivot couldn't settle. Classes that such buckets
+    connect are a cluster; its texts are compared block against block."""
+    clusters = connected_components(mixed.select(F.col("rep").alias("a"), F.col("pivot").alias("b")))
+    sizes = clusters.groupBy("component").agg(F.count("*").alias("n"))
+    spot = F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / BLOCK)).cast("int")
+    members = materialize(clusters.join(sizes, "component").select(F.col("component").alias("cluster"), spot.alias("block"), F.col("node").alias("id")), "members")
+    some = broadcast_if_small(members.select("id"), 1_000_000)
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(some, "id", "left_semi")
+    blocks = materialize(texts.join(members, "id").groupBy("cluster", "block").agg(F.collect_list(F.struct("id", "text")).alias("rows")), "blocks")
+    right = blocks.select("cluster", F.col("block").alias("other"), F.col("rows").alias("more"))
+    met = blocks.join(right, "cluster").where("block <= other").select("rows", "more")
+
+    def run(batches):
+        for batch in batches:
+            for k in range(batch.num_rows):
+                sides = [[(x["id"], x["text"]) for x in batch.column(c)[k].as_py()] for c in (0, 1)]
+                links = block_links(*sides, width, percent)
+                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], ["a", "b"])
+
+    return met.transform(arrow_map, run, "a long, b long")
+
+
 def component_of_classes(buckets: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """buckets(sig, rep, n, rank, size, pivot, pivot_n) with size > 1 -> node, component."""
-    first = buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
-    tested = materialize(first, "pairs")
-    links = materialize(_verify(tested, docs, width, percent), "links")
-    low, block = 1, 4
-    while True:
-        components = materialize(connected_components(links), "components")
-        label = F.coalesce("component", F.col("rep")).alias("component")
-        # buckets of two are settled by their pivot; others while they hold several components
-        open_ = buckets.where(F.col("size") > low + 1).join(components.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", "n", "rank", label)
-        mixed = open_.groupBy("sig").agg(F.min("component").alias("c1"), F.max("component").alias("c2")).where("c1 <> c2").select("sig")
-        rest = materialize(open_.join(mixed, "sig", "left_semi"), "mixed")
-        left = rest.where((F.col("rank") > low) & (F.col("rank") <= low + block)).select("sig", F.col("rep").alias("a"), F.col("n").alias("n_a"), F.col("rank").alias("rank_a"), F.col("component").alias("c_a"))
-        right = rest.where(F.col("rank") > low).select("sig", F.col("rep").alias("b"), F.col("n").alias("n_b"), F.col("rank").alias("rank_b"), F.col("component").alias("c_b"))
-        if rest.isEmpty():
-            return components
-        more = left.join(right, "sig").where("rank_b > rank_a and c_a <> c_b and a <> b").where(_near("n_a", "n_b", percent)).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        fresh = materialize(more.join(tested, ["a", "b"], "left_anti"), "pairs")
-        if not fresh.isEmpty():
-            links = materialize(links.union(_verify(fresh, docs, width, percent)), "links")
-            tested = materialize(tested.union(fresh), "pairs")
-        low, block = low + block, block * 4
+    first = materialize(buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct(), "pairs")
+    links = materialize(_verify(first, docs, width, percent), "links")
+    found = materialize(connected_components(links), "components")
+    # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
+    rows = buckets.where("size > 2").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", "pivot", F.coalesce("component", "rep").alias("c"))
+    unsettled = rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("sig")
+    mixed = materialize(rows.join(unsettled, "sig", "left_semi").where("rep <> pivot").select("rep", "pivot").distinct(), "mixed")
+    if mixed.isEmpty():
+        return found
+    more = _clustered_links(mixed, docs, width, percent)
+    return materialize(connected_components(links.union(more)), "components")
 
 
 def components(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
