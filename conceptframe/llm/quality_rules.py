@@ -22,10 +22,10 @@ from conceptframe.llm.text_stats import RULE_COUNTS, count_batches
 MIN_GROUP = 200
 #: measure -> (expression over the counts, fence width in quartile distances, slack in the measure's unit)
 MEASURES = {
-    "symbols": ("1000 * n_symbols div word_chars", 3, 60),
-    "dup_lines": ("1000 * n_dup_lines div n_lines", 3, 500),
-    "repeats": ("1000 * n_repeat_words div n_words", 3, 300),
-    "word_length": ("100 * word_chars div n_words", 3, 300),
+    "symbols": ("1000 * n_symbols div nullif(word_chars, 0)", 3, 60),
+    "dup_lines": ("1000 * n_dup_lines div nullif(n_lines, 0)", 3, 500),
+    "repeats": ("1000 * n_repeat_words div nullif(n_words, 0)", 3, 300),
+    "word_length": ("100 * word_chars div nullif(n_words, 0)", 3, 300),
 }
 _COUNTS = ", ".join(f"{c} long" for c in RULE_COUNTS)
 
