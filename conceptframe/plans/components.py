@@ -21,6 +21,13 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return moved.union(low.select("a", F.col("m").alias("b"))).where("a <> b")
 
 
+def _is_stars(edges: DataFrame) -> bool:
+    """No node has two smaller neighbours or lies between a smaller and a larger one."""
+    ends = edges.select(F.col("a").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(edges.select("b", F.lit(0), F.lit(1)))
+    roles = ends.groupBy("node").agg(F.sum("up").alias("up"), F.sum("down").alias("down"))
+    return roles.where("up > 1 or up > 0 and down > 0").isEmpty()
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """edges(a, b) of any orderable type -> (node, component) for every node of a non-loop edge.
 
@@ -30,13 +37,9 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     current = materialize(
         edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), "edges"
     )
-    seen = None
     for _ in range(max_rounds):
-        mark = current.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if mark == seen:
-            return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(
-                current.select(F.col("b"), F.col("b"))
-            ).groupBy("node").agg(F.min("component").alias("component"))
-        seen = mark
-        current = materialize(_small_star(_large_star(current).distinct()).distinct(), "edges")
+        if _is_stars(current):
+            return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(current.select("b", "b").distinct())
+        # a large star keeps one row an edge, so its repeats can wait for the end of the round
+        current = materialize(_small_star(_large_star(current)).distinct(), "edges")
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
