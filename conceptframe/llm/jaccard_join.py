@@ -9,9 +9,11 @@ set has more than one of them: then all are kept, so that no similar pair is mis
 
 Documents with the same shingles form one class; only classes get signatures. A bucket of equal
 signatures is not expanded into pairs: each member meets the bucket's smallest one, the pivot, and
-each such candidate is verified on the texts themselves. The links found join components. Only
-buckets that still hold several components go on: the classes that they connect form clusters, and
-the texts of a cluster are compared in blocks, where intersections are counted by matrix products.
+each such candidate that a parity sketch of the sets doesn't rule out is verified on the texts
+themselves. The links found join components. Only buckets that still hold several components go on:
+their members are compared by sketches, block against block, first for pairs that would join all
+components that may be joined, then for all pairs of components that are still apart; the pairs
+found are verified on the texts as well.
 
 Edge cases: null or wordless texts have no shingles, are their own component and link with nothing;
 rows that share a doc_id count as one document; a null doc_id has a null component; fewer than
@@ -45,17 +47,6 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ x >> np.uint64(31)
 
 
-class _WordHashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
-_HASHES = _WordHashes()
-
-
 def words_of(text: str | None) -> list[bytes]:
     """Words with A-Z lower-cased, as UTF-8."""
     return _WORDS.findall(text.encode("utf-8", "surrogatepass").lower()) if text else []
@@ -72,12 +63,13 @@ def shingle_hashes(words: list[bytes], width: int) -> np.ndarray:
     n = len(words)
     if not n:
         return np.zeros(0, np.uint64)
-    h = np.fromiter(map(_HASHES.__getitem__, words), np.uint64, n)
+    h = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, n)
     span = min(width, n)
     out = np.full(n - span + 1, span, np.uint64)
     for k in range(span):
         out = _mix(out * _M1 + h[k : n - span + 1 + k])
-    return np.unique(out)
+    out.sort()
+    return out[np.append(True, out[1:] != out[:-1])]
 
 
 @functools.lru_cache(maxsize=1 << 16)
@@ -116,25 +108,42 @@ def signatures(hashes: np.ndarray, percent: int) -> np.ndarray:
     return np.concatenate(out)
 
 
+def parity_sketch(hashes: np.ndarray) -> bytes:
+    """Parities of the numbers of hashes that fall on each of at least four bits a hash.
+
+    Two such sketches, the longer folded to the length of the shorter, differ in no more bits than
+    their sets in members, so a larger difference proves that a pair isn't similar."""
+    bits = 1 << max(8, (4 * len(hashes) - 1).bit_length())
+    return np.packbits(np.bincount((_mix(hashes) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1, bitorder="little").tobytes()
+
+
+def folded(sketch: bytes, size: int) -> np.ndarray:
+    out = np.frombuffer(sketch, np.uint64)
+    while len(out) * 8 > size:
+        out = out[: len(out) // 2] ^ out[len(out) // 2 :]
+    return out
+
+
 def described(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_shingles, f1, f2 (fingerprint of the set), signatures."""
+    """docs(doc_id, text) -> doc_id, n_shingles, f1, f2 (fingerprint of the set), sketch, signatures."""
 
     def run(batches):
         for batch in batches:
-            n, f1, f2, sigs = [], [], [], []
+            n, f1, f2, sketch, sigs = [], [], [], [], []
             for text in batch.column(1):
                 h = shingle_hashes(words_of(text.as_py()), width)
                 n.append(len(h))
                 f1.append(int(_mix(h).sum(dtype=np.uint64).astype(np.int64)) if len(h) else 0)
                 f2.append(int(np.bitwise_xor.reduce(_mix(h * _M1)).astype(np.int64)) if len(h) else 0)
+                sketch.append(parity_sketch(h) if len(h) else None)
                 sigs.append(signatures(h, percent).view(np.int64) if len(h) else np.zeros(0, np.int64))
             offsets = np.cumsum([0, *map(len, sigs)], dtype=np.int32)
             flat = pa.array(np.concatenate(sigs) if sigs else np.zeros(0, np.int64))
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "n_shingles", "f1", "f2", "signatures"]
+                [batch.column(0), pa.array(n, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.array(sketch, pa.binary()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "n_shingles", "f1", "f2", "sketch", "signatures"]
             )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_shingles long, f1 long, f2 long, signatures array<long>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_shingles long, f1 long, f2 long, sketch binary, signatures array<long>")
 
 
 def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
@@ -163,40 +172,28 @@ def _near(a: str, b: str, percent: int):
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
 
-BLOCK = 256
-_SLAB = 4096
-
-
-def _incidence(texts: list[str], width: int, column: dict, grow: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(rows, columns) of the shingles of the texts, by column, and the sizes of the sets."""
-    rows, columns, sizes = [], [], []
-    for i, text in enumerate(texts):
-        own = shingles(words_of(text), width)
-        sizes.append(len(own))
-        found = [column.setdefault(x, len(column)) for x in own] if grow else [c for c in map(column.get, own) if c is not None]
-        rows += [i] * len(found)
-        columns += found
-    rows, columns = np.array(rows, np.int32), np.array(columns, np.int64)
-    order = np.argsort(columns, kind="stable")
-    return rows[order], columns[order], np.array(sizes, np.int64)
-
-
-def block_links(left: list[tuple[int, str]], right: list[tuple[int, str]], width: int, percent: int) -> list[tuple[int, int]]:
-    """Links that join all similar texts of two blocks into components: a spanning forest of them.
-
-    Sizes of intersections are counted as products of incidence matrices, some columns at a time."""
-    column: dict = {}
-    ra, ca, na = _incidence([t for _, t in left], width, column, True)
-    rb, cb, nb = _incidence([t for _, t in right], width, column, False)
-    common = np.zeros((len(left), len(right)), np.float32)
-    for at in range(0, len(column), _SLAB):
-        x, y = np.zeros((len(left), _SLAB), np.float32), np.zeros((len(right), _SLAB), np.float32)
-        for m, r, c in ((x, ra, ca), (y, rb, cb)):
-            i, j = np.searchsorted(c, (at, at + _SLAB))
-            m[r[i:j], c[i:j] - at] = 1
-        common += x @ y.T
-    shared = common.astype(np.int64)
-    similar = np.argwhere((shared > 0) & (100 * shared >= percent * (na[:, None] + nb[None, :] - shared)))
+def _possible(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """The pairs(a, b) whose sketches don't rule them out."""
+    left, right = (sketches.select(F.col("rep").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}")) for x in "ab")
+
+    def run(batches):
+        for batch in batches:
+            rows = zip(*(batch.column(k).to_pylist() for k in range(2, 6)))
+            ok = []
+            for n, x, m, y in rows:
+                size = min(len(x), len(y))
+                ok.append(int(np.bitwise_count(folded(x, size) ^ folded(y, size)).sum()) * (100 + percent) <= (n + m) * (100 - percent))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok, pa.bool_()))
+
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "n_a", "s_a", "n_b", "s_b").transform(arrow_map, run, "a long, b long")
+
+
+BLOCK = 1024
+
+
+def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool) -> list[tuple[int, int]]:
+    """Pairs of rows (id, c, n, sketch) of different components c that sketches don't rule out; with
+    `forest`, only as many of them as join what all of them would join."""
     parent: dict[int, int] = {}
 
     def top(v: int) -> int:
@@ -204,52 +201,78 @@ def block_links(left: list[tuple[int, str]], right: list[tuple[int, str]], width
             parent[v] = v = parent[parent[v]]
         return v
 
-    links = []
-    for i, j in similar.tolist():
-        a, b = left[i][0], right[j][0]
-        x, y = top(a), top(b)
-        if x != y:
-            parent[max(x, y)] = min(x, y)
-            links.append((min(a, b), max(a, b)))
-    return links
-
-
-def _clustered_links(mixed: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """mixed(rep, pivot): classes in buckets that one pivot couldn't settle. Classes that such buckets
-    connect are a cluster; its texts are compared block against block."""
-    clusters = connected_components(mixed.select(F.col("rep").alias("a"), F.col("pivot").alias("b")))
-    sizes = clusters.groupBy("component").agg(F.count("*").alias("n"))
-    spot = F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / BLOCK)).cast("int")
-    members = materialize(clusters.join(sizes, "component").select(F.col("component").alias("cluster"), spot.alias("block"), F.col("node").alias("id")), "members")
-    some = broadcast_if_small(members.select("id"), 1_000_000)
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(some, "id", "left_semi")
-    blocks = materialize(texts.join(members, "id").groupBy("cluster", "block").agg(F.collect_list(F.struct("id", "text")).alias("rows")), "blocks")
-    right = blocks.select("cluster", F.col("block").alias("other"), F.col("rows").alias("more"))
-    met = blocks.join(right, "cluster").where("block <= other").select("rows", "more")
+    levels: dict[int, list[dict]] = {}
+    for row in right:
+        levels.setdefault(len(row["sketch"]), []).append(row)
+    out = []
+    for size, rows in levels.items():
+        ids, cs, ns = (np.array([r[k] for r in rows], np.int64) for k in ("id", "c", "n"))
+        stacks: dict[int, np.ndarray] = {}
+        for x in left:
+            least = min(size, len(x["sketch"]))
+            if least not in stacks:
+                stacks[least] = np.stack([folded(r["sketch"], least) for r in rows])
+            apart = np.bitwise_count(stacks[least] ^ folded(x["sketch"], least)).sum(axis=1, dtype=np.int64)
+            ok = (apart * (100 + percent) <= (ns + x["n"]) * (100 - percent)) & (cs != x["c"])
+            ok &= np.minimum(ns, x["n"]) * 100 >= np.maximum(ns, x["n"]) * percent
+            for k in np.flatnonzero(ok).tolist():
+                y, c = int(ids[k]), int(cs[k])
+                if forest:
+                    u, v = top(x["c"]), top(c)
+                    if u == v:
+                        continue
+                    parent[max(u, v)] = min(u, v)
+                out.append((min(x["id"], y), max(x["id"], y)))
+    return out
+
+
+def _unsettled(buckets: DataFrame, found: DataFrame) -> DataFrame:
+    """Members (sig, rep, c) of the buckets that hold several components; buckets with the same
+    members count once."""
+    rows = buckets.where("size > 2").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", F.coalesce("component", "rep").alias("c"))
+    marks = rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2"), F.count("*").alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("m1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("m2"))
+    once = marks.where("c1 <> c2").groupBy("size", "m1", "m2").agg(F.min("sig").alias("sig")).select("sig", "size")
+    return rows.join(once, "sig")
+
+
+def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
+    """Pairs inside buckets, compared block against block by their sketches."""
+    spot = F.pmod(F.xxhash64("rep"), F.ceil(F.col("size") / BLOCK)).cast("int")
+    rows = members.join(sketches, "rep").select("sig", spot.alias("block"), F.struct(F.col("rep").alias("id"), "c", "n", "sketch").alias("row"))
+    blocks = rows.groupBy("sig", "block").agg(F.collect_list("row").alias("rows"))
+    if not members.where(F.col("size") > BLOCK).isEmpty():
+        blocks = materialize(blocks, "blocks")
+        right = blocks.select("sig", F.col("block").alias("other"), F.col("rows").alias("more"))
+        met = blocks.join(right, "sig").where("block <= other").select("rows", F.when(F.col("block") < F.col("other"), F.col("more")).alias("more"))
+    else:
+        met = blocks.select("rows", F.lit(None).cast(blocks.schema["rows"].dataType).alias("more"))
 
     def run(batches):
         for batch in batches:
             for k in range(batch.num_rows):
-                sides = [[(x["id"], x["text"]) for x in batch.column(c)[k].as_py()] for c in (0, 1)]
-                links = block_links(*sides, width, percent)
-                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], ["a", "b"])
+                rows, more = (batch.column(c)[k].as_py() for c in (0, 1))
+                pairs = block_pairs(rows, more or rows, percent, forest)
+                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in pairs], pa.int64()) for i in (0, 1)], ["a", "b"])
 
-    return met.transform(arrow_map, run, "a long, b long")
+    return met.transform(arrow_map, run, "a long, b long").distinct()
 
 
-def component_of_classes(buckets: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
+def component_of_classes(buckets: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """buckets(sig, rep, n, rank, size, pivot, pivot_n) with size > 1 -> node, component."""
-    first = materialize(buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct(), "pairs")
-    links = materialize(_verify(first, docs, width, percent), "links")
-    found = materialize(connected_components(links), "components")
-    # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
-    rows = buckets.where("size > 2").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", "pivot", F.coalesce("component", "rep").alias("c"))
-    unsettled = rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("sig")
-    mixed = materialize(rows.join(unsettled, "sig", "left_semi").where("rep <> pivot").select("rep", "pivot").distinct(), "mixed")
-    if mixed.isEmpty():
-        return found
-    more = _clustered_links(mixed, docs, width, percent)
-    return materialize(connected_components(links.union(more)), "components")
+    pairs = buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+    found = None
+    for forest in (None, True, False):
+        if forest is not None:
+            # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
+            members = materialize(_unsettled(buckets, found), "members")
+            if members.isEmpty():
+                return found
+            pairs = _bucket_pairs(members, sketches, percent, forest)
+        else:
+            pairs = _possible(pairs, sketches, percent)
+        links = _verify(materialize(pairs, "pairs"), docs, width, percent)
+        found = materialize(connected_components(links if found is None else links.union(found.select("node", "component"))), "components")
+    return found
 
 
 def components(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
@@ -265,7 +288,8 @@ def components(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
         rows.select("sig", "rep", "n", F.row_number().over(bucket).alias("rank"), F.first("rep").over(bucket).alias("pivot"), F.first("n").over(bucket).alias("pivot_n"), F.count("*").over(whole).alias("size")).where("size > 1"),
         "buckets",
     )
-    found = component_of_classes(buckets, docs, width, percent)
+    sketches = own.select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "sketch").transform(materialize, "sketches")
+    found = component_of_classes(buckets, sketches, docs, width, percent)
     # rows that share a doc_id are one document, whatever classes they are in
     member = some.select("doc_id", "n_shingles", "f1", "f2").join(classes, ["n_shingles", "f1", "f2"]).select("doc_id", "rep")
     spread = member.groupBy("doc_id").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low <> high")
