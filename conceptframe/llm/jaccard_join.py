@@ -109,11 +109,11 @@ def signatures(hashes: np.ndarray, percent: int) -> np.ndarray:
 
 
 def parity_sketch(hashes: np.ndarray) -> bytes:
-    """Parities of the numbers of hashes that fall on each of at least four bits a hash.
+    """Parities of the numbers of hashes that fall on each of at least as many bits.
 
     Two such sketches, the longer folded to the length of the shorter, differ in no more bits than
     their sets in members, so a larger difference proves that a pair isn't similar."""
-    bits = 1 << max(8, (4 * len(hashes) - 1).bit_length())
+    bits = 1 << max(8, (len(hashes) - 1).bit_length())
     return np.packbits(np.bincount((_mix(hashes) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1, bitorder="little").tobytes()
 
 
@@ -243,35 +243,38 @@ def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest:
     if not members.where(F.col("size") > BLOCK).isEmpty():
         blocks = materialize(blocks, "blocks")
         right = blocks.select("sig", F.col("block").alias("other"), F.col("rows").alias("more"))
-        met = blocks.join(right, "sig").where("block <= other").select("rows", F.when(F.col("block") < F.col("other"), F.col("more")).alias("more"))
+        met = blocks.join(right, "sig").where("block <= other").select("rows", F.when(F.col("block") < F.col("other"), F.col("more")).alias("more"), "sig")
     else:
-        met = blocks.select("rows", F.lit(None).cast(blocks.schema["rows"].dataType).alias("more"))
+        met = blocks.select("rows", F.lit(None).cast(blocks.schema["rows"].dataType).alias("more"), "sig")
 
     def run(batches):
         for batch in batches:
             for k in range(batch.num_rows):
                 rows, more = (batch.column(c)[k].as_py() for c in (0, 1))
                 pairs = block_pairs(rows, more or rows, percent, forest)
-                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in pairs], pa.int64()) for i in (0, 1)], ["a", "b"])
+                sig = pa.array([batch.column(2)[k].as_py()] * len(pairs), pa.int64())
+                yield pa.RecordBatch.from_arrays([sig, *(pa.array([x[i] for x in pairs], pa.int64()) for i in (0, 1))], ["sig", "a", "b"])
 
-    return met.transform(arrow_map, run, "a long, b long").distinct()
+    return met.transform(arrow_map, run, "sig long, a long, b long")
 
 
 def component_of_classes(buckets: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """buckets(sig, rep, n, rank, size, pivot, pivot_n) with size > 1 -> node, component."""
-    pairs = buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
-    found = None
-    for forest in (None, True, False):
-        if forest is not None:
-            # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
-            members = materialize(_unsettled(buckets, found), "members")
-            if members.isEmpty():
-                return found
-            pairs = _bucket_pairs(members, sketches, percent, forest)
-        else:
-            pairs = _possible(pairs, sketches, percent)
-        links = _verify(materialize(pairs, "pairs"), docs, width, percent)
-        found = materialize(connected_components(links if found is None else links.union(found.select("node", "component"))), "components")
+    first = buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+    links = _verify(materialize(_possible(first, sketches, percent), "pairs"), docs, width, percent)
+    found = materialize(connected_components(links), "components")
+    open_sigs = None
+    for forest in (True, False):
+        # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
+        rows = buckets if open_sigs is None else buckets.join(open_sigs, "sig", "left_semi")
+        members = materialize(_unsettled(rows, found), "members")
+        if members.isEmpty():
+            break
+        pairs = materialize(_bucket_pairs(members, sketches, percent, forest), "pairs")
+        links = materialize(_verify(pairs.select("a", "b").distinct(), docs, width, percent), "links")
+        found = materialize(connected_components(links.union(found.select("node", "component"))), "components")
+        # where all pairs of the forest hold, nothing in the bucket is left to join
+        open_sigs = pairs.join(links, ["a", "b"], "left_anti").select("sig").distinct()
     return found
 
 
