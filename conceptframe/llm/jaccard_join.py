@@ -11,9 +11,10 @@ Documents with the same shingles form one class; only classes get signatures. A
 signatures is not expanded into pairs: each member meets the bucket's smallest one, the pivot, and
 each such candidate that a parity sketch of the sets doesn't rule out is verified on the texts
 themselves. The links found join components. Only buckets that still hold several components go on:
-their members are compared by sketches, block against block, first for pairs that would join all
-components that may be joined, then for all pairs of components that are still apart; the pairs
-found are verified on the texts as well.
+their members are compared by sketches, block against block: for pairs that would join all
+components that may be joined, then, where some of these fail, by longer sketches for the same, and
+at last for all pairs of components that are still apart; the pairs found are verified on the texts
+as well.
 
 Edge cases: null or wordless texts have no shingles, are their own component and link with nothing;
 rows that share a doc_id count as one document; a null doc_id has a null component; fewer than
@@ -39,6 +40,9 @@ _WORDS = re.compile(rb"[^ \t-\r]+")
 _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 #: Parts beyond the difference bound: a similar pair agrees on this many more than one part.
 SPARE = 1
+#: Sketch bits a hash where a bucket stays unsettled. Few hashes then share a bit, so hardly any pair
+#: but those right at the threshold passes the sketches and fails on the texts.
+LONG = 8
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -108,12 +112,12 @@ def signatures(hashes: np.ndarray, percent: int) -> np.ndarray:
     return np.concatenate(out)
 
 
-def parity_sketch(hashes: np.ndarray) -> bytes:
-    """Parities of the numbers of hashes that fall on each of at least as many bits.
+def parity_sketch(hashes: np.ndarray, per_hash: int = 1) -> bytes:
+    """Parities of the numbers of hashes that fall on each of at least per_hash times as many bits.
 
     Two such sketches, the longer folded to the length of the shorter, differ in no more bits than
     their sets in members, so a larger difference proves that a pair isn't similar."""
-    bits = 1 << max(8, (len(hashes) - 1).bit_length())
+    bits = 1 << max(8, (per_hash * len(hashes) - 1).bit_length())
     return np.packbits(np.bincount((_mix(hashes) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1, bitorder="little").tobytes()
 
 
@@ -188,6 +192,20 @@ def _possible(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "n_a", "s_a", "n_b", "s_b").transform(arrow_map, run, "a long, b long")
 
 
+def _long_sketches(docs: DataFrame, members: DataFrame, width: int) -> DataFrame:
+    """rep, n and a LONG sketch of each member, from the texts again."""
+    wanted = broadcast_if_small(materialize(members.select("rep").distinct(), "wanted"), 1_000_000)
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text")).join(wanted, "rep", "left_semi")
+
+    def run(batches):
+        for batch in batches:
+            sets = [shingle_hashes(words_of(t.as_py()), width) for t in batch.column(1)]
+            sketch = [parity_sketch(h, LONG) if len(h) else None for h in sets]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(map(len, sets)), pa.int64()), pa.array(sketch, pa.binary())], ["rep", "n", "sketch"])
+
+    return texts.transform(arrow_map, run, "rep long, n long, sketch binary").where("n > 0").distinct()
+
+
 BLOCK = 1024
 
 
@@ -264,12 +282,14 @@ def component_of_classes(buckets: DataFrame, sketches: DataFrame, docs: DataFram
     links = _verify(materialize(_possible(first, sketches, percent), "pairs"), docs, width, percent)
     found = materialize(connected_components(links), "components")
     open_sigs = None
-    for forest in (True, False):
+    for long, forest in ((False, True), (True, True), (True, False)):
         # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
         rows = buckets if open_sigs is None else buckets.join(open_sigs, "sig", "left_semi")
         members = materialize(_unsettled(rows, found), "members")
         if members.isEmpty():
             break
+        if long:
+            sketches = materialize(_long_sketches(docs, members, width), "sketches")
         pairs = materialize(_bucket_pairs(members, sketches, percent, forest), "pairs")
         links = materialize(_verify(pairs.select("a", "b").distinct(), docs, width, percent), "links")
         found = materialize(connected_components(links.union(found.select("node", "component"))), "components")
