@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
 import zipfile
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -70,7 +73,21 @@ def ship_package(spark: SparkSession) -> None:
     _SHIPPED.add(app)
 
 
+def _return_memory() -> None:
+    """Give freed memory back to the system: a Python worker outlives its task, and what it holds adds to the next one's."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def arrow_map(df: DataFrame, run, schema: str) -> DataFrame:
     """mapInArrow whose function may use this package; for DataFrame.transform."""
     ship_package(df.sparkSession)
-    return df.mapInArrow(run, schema)
+
+    def whole_task(batches):
+        yield from run(batches)
+        _return_memory()
+
+    return df.mapInArrow(whole_task, schema)
