@@ -157,7 +157,7 @@ def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
     both = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
 
     def run(batches):
-        @functools.lru_cache(maxsize=64)
+        @functools.lru_cache(maxsize=4)
         def known(text):
             return shingles(words_of(text), width)
 

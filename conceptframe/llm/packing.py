@@ -118,5 +118,6 @@ def pack(docs: DataFrame, ranks_path: str, pattern: str, capacity: int = 1024, b
                     yield packer.batch(_ARROW)
         packer.flush()
         yield packer.batch(_ARROW)
+        encoder.memo.clear()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, PIECE_SCHEMA)

@@ -31,7 +31,7 @@ class ChunkEncoder:
     The chunks of a batch that aren't remembered are encoded in one call: as each starts at a blank,
     their ids follow one another, and the tokens' byte lengths tell where each chunk's ids end."""
 
-    def __init__(self, encode, token_bytes, bound: int = 1_000_000, longest: int = 200):
+    def __init__(self, encode, token_bytes, bound: int = 250_000, longest: int = 200):
         self.encode, self.bound, self.longest = encode, bound, longest
         self.width, self.memo = np.array(token_bytes, np.int64), {}
 
