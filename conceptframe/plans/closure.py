@@ -2,15 +2,16 @@
 
 Rows are (root, term, distance): root is the ancestor end, distance counts edges. A pair of a term
 with itself appears only for a non-empty cycle. Three ways to compute pairs: one recursive statement
-(for edges known to be acyclic), a loop over deltas that keeps each pair at its first round, and
-squaring, which takes a logarithmic number of rounds; a naive loop serves as a baseline."""
+(for few edges known to be acyclic: it counts routes, and the session caps its rows and levels), a
+loop over deltas that keeps each pair at its first round, and squaring, which takes a logarithmic
+number of rounds; a naive loop serves as a baseline."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import materialize
+from conceptframe.functions.runtime import materialize, scratch_path
 
 LEVELS = 1000
 
@@ -34,6 +35,33 @@ def recursive(edges: DataFrame, start: DataFrame, depth: int | None = None, simp
     )
 
 
+def within_caps(edges: DataFrame) -> bool:
+    """Whether counts prove that the recursive statement ends below its caps. If no child has two
+    ancestors, a term and a length fix a route, and neither length nor terms exceed the edges."""
+    cap = int(edges.sparkSession.conf.get("spark.sql.cteRecursionRowLimit", "1000000"))
+    few = edges.limit(LEVELS)
+    if (n := few.count()) >= LEVELS - 1 or 0 <= cap <= n * n:
+        return False
+    return edges.groupBy("child").count().where("count > 1").isEmpty()
+
+
+class _Rounds:
+    """The rows of all rounds, each written once; what is known is one scan, however many rounds."""
+
+    def __init__(self, first: DataFrame, name: str):
+        self.spark, self.schema, self.folder, self.paths = first.sparkSession, first.schema, scratch_path(first.sparkSession, name), []
+        self.delta = self.add(first)
+
+    def add(self, rows: DataFrame) -> DataFrame:
+        self.paths.append(f"{self.folder}/{len(self.paths)}")
+        rows.write.parquet(self.paths[-1])
+        self.delta = self.spark.read.schema(self.schema).parquet(self.paths[-1])
+        return self.delta
+
+    def known(self) -> DataFrame:
+        return self.spark.read.schema(self.schema).parquet(*self.paths)
+
+
 def shortest(rows: DataFrame) -> DataFrame:
     return rows.groupBy("root", "term").agg(F.min("distance").alias("distance"))
 
@@ -42,16 +70,14 @@ def seminaive(edges: DataFrame, start: DataFrame, depth: int | None = None) -> D
     """Breadth-first rounds: a pair's first appearance has its least distance, and is kept. Each
     round is one join and one anti join; the delta is written, so lineage doesn't grow."""
     edges = materialize(edges, "edges")
-    known = delta = materialize(shortest(start), "closure")
-    level = 1
+    rounds, level = _Rounds(shortest(start), "closure"), 1
     while depth is None or level < depth:
         level += 1
+        delta = rounds.delta
         reached = delta.join(edges, delta["term"] == edges["ancestor"]).select("root", F.col("child").alias("term")).distinct()
-        delta = materialize(reached.join(known, ["root", "term"], "left_anti").withColumn("distance", F.lit(level)), "closure")
-        if delta.isEmpty():
+        if rounds.add(reached.join(rounds.known(), ["root", "term"], "left_anti").withColumn("distance", F.lit(level))).isEmpty():
             break
-        known = known.union(delta)
-    return known
+    return rounds.known()
 
 
 def naive(edges: DataFrame, start: DataFrame) -> DataFrame:
@@ -85,7 +111,7 @@ def pairs(edges: DataFrame, root: str | None = None, transitive: bool = True, ac
     if not transitive:
         return shortest(start)
     if strategy == "auto":
-        strategy = "recursive" if acyclic else "seminaive"
+        strategy = "recursive" if acyclic and within_caps(edges) else "seminaive"
     if strategy == "doubling":
         found = doubling(edges)
         return found if root is None else found.where(F.col("root") == root)
@@ -95,7 +121,20 @@ def pairs(edges: DataFrame, root: str | None = None, transitive: bool = True, ac
 def simple_paths(edges: DataFrame, root: str | None = None, transitive: bool = True) -> DataFrame:
     """(root, term, distance, path) with one row for each simple path, and for simple cycles at the root."""
     start = _start(edges, root, True)
-    return recursive(edges, start, simple=True) if transitive else start
+    if not transitive:
+        return start
+    return recursive(edges, start, simple=True) if within_caps(edges) else path_rounds(edges, start)
+
+
+def path_rounds(edges: DataFrame, start: DataFrame) -> DataFrame:
+    """Simple paths in rounds: each round extends the paths of the last by one edge and is written."""
+    edges = materialize(edges, "edges")
+    rounds = _Rounds(start, "paths")
+    while not rounds.delta.isEmpty():
+        r, e = rounds.delta.where("term <> root").alias("r"), edges.alias("e")
+        grown = r.join(e, F.col("e.ancestor") == F.col("r.term")).where("e.child = r.root or not array_contains(r.path, e.child)")
+        rounds.add(grown.select("r.root", F.col("e.child").alias("term"), (F.col("r.distance") + 1).alias("distance"), F.concat("r.path", F.array("e.child")).alias("path")))
+    return rounds.known()
 
 
 def best_paths(paths: DataFrame) -> DataFrame:

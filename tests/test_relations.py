@@ -69,6 +69,22 @@ def test_closures_agree_with_search_on_random_graphs(spark):
             assert found == expected, strategy
 
 
+def test_acyclic_closure_beyond_the_caps_of_the_statement(spark):
+    """100,000 leaves below a chain of eleven: 1,100,055 pairs, more than one statement may give."""
+    leaves = spark.range(100_000).selectExpr("concat('leaf', id) child", "'c0' ancestor")
+    edges = leaves.union(spark.createDataFrame([(f"c{i}", f"c{i + 1}") for i in range(10)], "child string, ancestor string"))
+    found = closure.pairs(edges, acyclic=True)
+    assert found.count() == found.select("root", "term").distinct().count() == 1_100_055
+    assert found.where("root = 'c10'").groupBy().max("distance").first()[0] == 11
+    assert closure.simple_paths(edges).where("size(path) = distance + 1").count() == 1_100_055
+
+
+def test_simple_paths_by_rounds_equal_the_statement(spark):
+    edges = spark.createDataFrame([("b", "a"), ("c", "a"), ("d", "b"), ("d", "c"), ("a", "d"), ("e", "d")], "child string, ancestor string")
+    rows = lambda df: sorted((r.root, r.term, r.distance, tuple(r.path)) for r in df.collect())
+    assert rows(closure.simple_paths(edges)) == rows(closure.recursive(edges, closure._start(edges, None, True), simple=True))
+
+
 def test_upkeep_equals_rebuild(spark):
     rng = random.Random(3)
     for _ in range(2):
