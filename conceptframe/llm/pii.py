@@ -5,7 +5,8 @@ around a seed make lexical patterns (two words before; one before and one after)
 like an identifier but fail the fixed expressions - written-out addresses, numbers with other
 separators, wrong check digits, no plus sign - are the instances that may be discovered. Patterns
 and instances form a graph, scored in turns: a pattern by the share of its instances that are trusted,
-an instance by the patterns that hold it (noisy or). Instances above a threshold add their spans; the
+an instance by the patterns that hold it (noisy or), until no score rises: instances found in one
+round vouch for patterns that no seed has. Instances above a threshold add their spans; the
 seeds' spans stay. Copies of a passage give one edge, however often it is repeated.
 
 Spans are in code points, end exclusive. Edge cases: null text is empty, without spans; repeated rows
@@ -39,6 +40,8 @@ _WRITTEN_DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:(?:\.| ?[\[(]dot[\])] ?)[A-Za-z0-
 _FOUR = re.compile(r"([0-9]{1,3})( ?\[\.\] ?|[-_:,/])([0-9]{1,3})\2([0-9]{1,3})\2([0-9]{1,3})")
 _LETTERS = re.compile(r"[^\W\d_]+")
 _NEAR = 80
+#: Scores that rise by less have settled.
+_SETTLED = 1e-6
 
 
 def _luhn(digits: str) -> bool:
@@ -157,26 +160,32 @@ def scan(docs: DataFrame, *keep: str) -> DataFrame:
     return docs.select(F.col("text").cast("string"), *keep).transform(arrow_map, run, schema)
 
 
-def trusted_instances(scanned: DataFrame, rounds: int = 3, min_instances: int = 3, min_pattern: float = 0.7, min_instance: float = 0.8) -> DataFrame:
+def trusted_instances(scanned: DataFrame, rounds: int | None = None, min_instances: int = 3, min_pattern: float = 0.7, min_instance: float = 0.8) -> DataFrame:
     """scanned(instances) -> key of every instance that isn't a seed and is trusted at the end.
 
     pattern score: sum of its instances' trust / (their number + 1), if at least min_instances are
-    trusted; instance score: 1 - product of (1 - score) over its patterns of at least min_pattern."""
+    trusted; instance score: 1 - product of (1 - score) over its patterns of at least min_pattern.
+    Scores never fall from one round to the next; rounds end when none rises, or after `rounds`."""
     edges = materialize(
         scanned.select(F.explode("instances").alias("i")).select("i.key", "i.seed", F.explode("i.patterns").alias("pattern")).groupBy("pattern", "key").agg(F.max("seed").alias("seed")), "edges"
     )
-    # only patterns of some seed and some other instance can discover anything
-    live = edges.groupBy("pattern").agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("int")).alias("n_seed")).where("n_seed > 0 and n > n_seed").select("pattern")
-    edges = materialize(edges.join(live, "pattern", "left_semi"), "edges")
-    trust = edges.select("key", F.col("seed").cast("double").alias("trust")).groupBy("key").agg(F.max("trust").alias("trust"))
-    for _ in range(rounds):
-        patterns = edges.join(trust, "key").groupBy("pattern").agg((F.sum("trust") / (F.count("*") + 1)).alias("score"), F.sum((F.col("trust") >= min_instance).cast("int")).alias("n_trusted"))
+    # a pattern of fewer instances can never score, one of seeds only has nothing to discover; which others count is found anew each round
+    able = edges.groupBy("pattern").agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("int")).alias("n_seed")).where((F.col("n") >= min_instances) & (F.col("n") > F.col("n_seed"))).select("pattern")
+    edges = materialize(edges.join(able, "pattern", "left_semi"), "edges")
+    trust = materialize(edges.groupBy("key").agg(F.max("seed").alias("seed")).withColumn("trust", F.col("seed").cast("double")), "trust")
+    done = 0
+    while rounds is None or done < rounds:
+        done += 1
+        patterns = edges.join(trust.select("key", "trust"), "key").groupBy("pattern").agg((F.sum("trust") / (F.count("*") + 1)).alias("score"), F.sum((F.col("trust") >= min_instance).cast("int")).alias("n_trusted"))
         good = patterns.where((F.col("n_trusted") >= min_instances) & (F.col("score") >= min_pattern)).select("pattern", "score")
-        doubt = F.sum(F.log(F.greatest(1 - F.coalesce("score", F.lit(0.0)), F.lit(1e-9))))
-        trust = materialize(
-            edges.join(good, "pattern", "left").groupBy("key").agg(F.when(F.max("seed"), F.lit(1.0)).otherwise(1 - F.exp(doubt)).alias("trust"), F.max("seed").alias("seed")), "trust"
-        )
-    return trust.where((F.col("trust") >= min_instance) & ~F.col("seed")).select("key") if rounds else trust.where("false").select("key")
+        doubt = F.sum(F.log(F.greatest(1 - F.col("score"), F.lit(1e-9))))
+        scored = edges.where("not seed").join(good, "pattern").groupBy("key").agg((1 - F.exp(doubt)).alias("now"))
+        both = trust.join(scored, "key", "left").select("key", "seed", F.when(F.col("seed"), 1.0).otherwise(F.coalesce("now", F.lit(0.0))).alias("trust"), F.col("trust").alias("was"))
+        moved = materialize(both, "trust")
+        trust = moved.select("key", "seed", "trust")
+        if moved.where(F.col("trust") - F.col("was") > _SETTLED).isEmpty():
+            break
+    return trust.where((F.col("trust") >= min_instance) & ~F.col("seed")).select("key")
 
 
 def _span_text(spans) -> F.Column:
@@ -184,7 +193,7 @@ def _span_text(spans) -> F.Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", kind(s), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def detect(docs: DataFrame, rounds: int = 3) -> DataFrame:
+def detect(docs: DataFrame, rounds: int | None = None) -> DataFrame:
     """docs(doc_id, text) -> doc_id, seeds, spans (seeds and discoveries, by kind and start)."""
     scanned = materialize(scan(docs, "doc_id"), "pii").withColumn("row_id", F.monotonically_increasing_id())
     scanned = materialize(scanned, "pii")
@@ -221,7 +230,7 @@ def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
     return "".join(out) + text[at:]
 
 
-def mask(docs: DataFrame, rounds: int = 3) -> DataFrame:
+def mask(docs: DataFrame, rounds: int | None = None) -> DataFrame:
     """docs with personal data in text replaced by its kind, and n_chars counted anew; other columns stay."""
     keys = trusted_instances(scan(docs), rounds)
     scanned = scan(carry(docs, "text"), ROW)

@@ -95,6 +95,17 @@ def test_patterns_discover_unseen_identifiers(spark):
     assert pii.masked("call 12 or 34", [(3, 5, 7), (3, 11, 13)]) == "call <PHONE> or <PHONE>"
 
 
+def test_patterns_of_later_generations_discover(spark):
+    """Each generation of numbers is found by the pattern of the one before, and only the first pattern has seeds."""
+    sizes, words, texts = [400, 120, 32, 8, 1], ["alpha", "beta", "gamma", "delta"], []
+    number = lambda g, i: f"555-{g}{i:04d}-00" if g else f"+1 555 01 {i:04d}"
+    for g, word in enumerate(words):
+        texts += [f"call {word} {number(k, i)} {word}" for k in (g, g + 1) for i in range(sizes[k])]
+    frame = spark.createDataFrame(list(enumerate(texts + ["a total of 555-70000-00 is large"])), "doc_id long, text string")
+    found = {r.doc_id: r.spans for r in pii.digest(frame).collect()}
+    assert [i for i in range(len(texts)) if not found[i]] == [] and found[len(texts)] == ""
+
+
 def test_mask_keeps_columns_and_rows(docs):
     out = pii.mask(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
