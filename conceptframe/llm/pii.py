@@ -83,7 +83,7 @@ def lookalikes(text: str) -> list[tuple[int, int, int]]:
     found = []
     for m in _WRITTEN_AT.finditer(text):
         start = m.start()
-        while start and m.start() - start < 64 and text[start - 1] in _LOCAL:
+        while start and text[start - 1] in _LOCAL:
             start -= 1
         if start < m.start() and (d := _WRITTEN_DOMAIN.match(text, m.end())):
             found.append((0, start, d.end()))

@@ -106,6 +106,12 @@ def test_patterns_of_later_generations_discover(spark):
     assert [i for i in range(len(texts)) if not found[i]] == [] and found[len(texts)] == ""
 
 
+def test_written_out_address_starts_at_its_first_character():
+    text = "to " + "x" * 100 + " [at] host [dot] example"
+    assert (0, 3, len(text)) in pii.lookalikes(text)
+    assert len(pii.lookalikes("a@" * 50_000)) == 49_999
+
+
 def test_mask_keeps_columns_and_rows(docs):
     out = pii.mask(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
