@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import base64
 import functools
+import json
 import re
 
 import numpy as np
@@ -17,6 +18,15 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
 
 
+def added_tokens(json_path: str) -> tuple[tuple[str, int], ...]:
+    """Text and id of the tokens that the .json form adds to its ranks and recognises in a text as it stands."""
+    with open(json_path, encoding="utf-8") as file:
+        added = json.load(file)["added_tokens"]
+    if odd := [t["content"] for t in added if t["single_word"] or t["lstrip"] or t["rstrip"] or t["normalized"]]:
+        raise ValueError(f"added tokens that don't stand for themselves only: {odd}")
+    return tuple((t["content"], t["id"]) for t in added)
+
+
 class ChunkMemo(dict):
     """Remembers what `encode` gives; emptied when it holds `bound` entries."""
 
@@ -27,11 +37,13 @@ class ChunkMemo(dict):
 
 class ChunkEncoder:
     """Encodes texts chunk by chunk. A chunk starts at a blank, where the pre-token pattern always
-    breaks if the blank doesn't follow other white space; texts where it does are encoded whole.
+    breaks if the blank doesn't follow other white space; texts where it does, and texts that hold one of
+    the `added` tokens, which `encode_added` recognises, are encoded whole.
     The chunks of a batch that aren't remembered are encoded in one call: as each starts at a blank,
     their ids follow one another, and the tokens' byte lengths tell where each chunk's ids end."""
 
-    def __init__(self, encode, token_bytes, bound: int = 250_000, longest: int = 200):
+    def __init__(self, encode, token_bytes, bound: int = 250_000, longest: int = 200, added=(), encode_added=None):
+        self.added, self.encode_added = tuple(added), encode_added
         self.encode, self.bound, self.longest = encode, bound, longest
         self.width, self.memo = np.array(token_bytes, np.int64), {}
 
@@ -39,7 +51,7 @@ class ChunkEncoder:
         """ids of each text as little-endian uint32 bytes."""
         split: list[list[str] | None] = []
         for text in texts:
-            odd = "  " in text or "\n " in text or text[-1:] in " \n" or _ODD_SPACE.search(text)
+            odd = "  " in text or "\n " in text or text[-1:] in " \n" or _ODD_SPACE.search(text) or self._holds_added(text)
             tail = None if odd else text.split(" ")
             split.append(None if odd or max(map(len, tail)) > self.longest else tail)
         missing = set()
@@ -63,16 +75,21 @@ class ChunkEncoder:
         get = self.memo.__getitem__
         return [self._ids(t) if s is None else self._ids(s[0]) + b"".join(map(get, s[1:])) for t, s in zip(texts, split)]
 
+    def _holds_added(self, text: str) -> bool:
+        return any(t in text for t in self.added)
+
     def _ids(self, text: str) -> bytes:
-        return np.asarray(self.encode(text), "<u4").tobytes() if text else b""
+        encode = self.encode_added if self._holds_added(text) else self.encode
+        return np.asarray(encode(text), "<u4").tobytes() if text else b""
 
 
 @functools.lru_cache(maxsize=2)
 def library_encoder(ranks_path: str, pattern: str) -> ChunkEncoder:
-    """The rank vocabulary through its own library; the same ids as the .json form of it gives."""
+    """The rank vocabulary through its own library, with the added tokens of the .json form beside the
+    rank file; the same ids as that form gives."""
     import tiktoken
 
-    ranks = read_ranks(ranks_path)
-    encoding = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    ranks, added = read_ranks(ranks_path), dict(added_tokens(f"{ranks_path.removesuffix('.tiktoken')}.json"))
+    encoding = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens=added)
     widths = [len(t) for t, _ in sorted(ranks.items(), key=lambda x: x[1])]
-    return ChunkEncoder(encoding.encode_ordinary, widths)
+    return ChunkEncoder(encoding.encode_ordinary, widths, added=added, encode_added=functools.partial(encoding.encode, allowed_special="all"))

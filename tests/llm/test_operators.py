@@ -64,6 +64,18 @@ def test_packing_covers_every_id_once(docs):
         assert at == 64 or at & (at - 1) == 0
 
 
+def test_packing_recognises_the_added_token(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = ["end of page <|endoftext|> next", "<|endoftext|>", "a<|endoftext|>b  <|endoftext|><|endoftext|>\n c", "<|endoftext| >", " x\n<|endoftext|> y"]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = packing.pack(frame, RANKS, _tokenizer_assets.PATTERN, capacity=64).collect()
+    for i, text in enumerate(texts):
+        ids = [x for r in sorted((r for r in rows if r.doc_id == i), key=lambda r: r.start) for x in np.frombuffer(r.ids, "<u4").tolist()]
+        assert ids == t.encode(text, add_special_tokens=False).ids + [0]
+
+
 def test_balance_prefers_the_cheapest_sequence():
     sizes, placed = packing.balance([600, 600, 400, 400, 24, 24], 1024)
     assert sizes.tolist() == [1024, 1024] and len(placed) == 6
