@@ -222,6 +222,16 @@ def test_html_template_and_furniture(spark):
     assert found[90] == "" and found[91].endswith("open text") and found[92] == ""
 
 
+def test_html_each_layout_of_a_host_has_its_template(spark):
+    post = "<html><body class=post><div class=a><h1>Post {i}</h1><p>story {i}</p></div><div class=z>Post words for all</div></body></html>"
+    index = "<html><body class=list><section><h2>List {i}</h2><p>item {i}</p></section><div class=y>List words for all</div></body></html>"
+    rows = [(100 * k + i, f"http://two.example/{k}/{i}", page.replace("{i}", str(i))) for k, page in enumerate((post, index)) for i in range(8)]
+    rows += [(200 + i, f"http://few.example/{i}", post.replace("{i}", str(i))) for i in range(3)] + [(300, "http://two.example/stub", "<p>gone")]
+    found = {r.page_id: r.text for r in html_extraction.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert found[3] == "Post 3 story 3" and found[103] == "List 3 item 3" and found[201] == "Post 1 story 1" and found[300] == "gone"
+    assert not any("words for all" in t for t in found.values()) and len(found) == len(rows)
+
+
 def test_topk_equals_brute_force(spark):
     rng = np.random.default_rng(4)
     x = rng.normal(size=(300, 24)).astype(np.float32)
