@@ -309,8 +309,10 @@ def w47_property_values(spark, sf):
 
 
 def w48_owl_roundtrip(spark, sf):
+    """geo as documents of the standard vocabulary, read back with the traits of its properties."""
     ont = o.geo(spark, sf)
-    return loaders.load_rdf_xml(loaders.to_rdf_xml(ont), "again", ont.properties).edges
+    triples = loaders.document_triples(loaders.to_owl_xml(ont))
+    return loaders.load_owl(triples, "again", names={loaders.HERE + p: p for p in ont.properties})[0].edges
 
 
 def w49_catalog(spark, sf):

@@ -151,3 +151,37 @@ def test_symmetric_and_reflexive(spark):
     ont = Ontology("t", spark.createDataFrame([("x", "NEAR", "y"), ("y", "NEAR", "z"), ("c", "SUBCLASS_OF", "d")], EDGE), {"NEAR": Traits(symmetric=True)})
     assert {(r.child, r.ancestor) for r in closure_rows(ont, None, "NEAR").collect()} == {("x", "y"), ("y", "x"), ("y", "z"), ("z", "y")}
     assert {(r.child, r.ancestor, r.distance) for r in closure_rows(ont, None, "SUBCLASS_OF").collect()} == {("c", "d", 1), ("c", "c", 0), ("d", "d", 0)}
+
+
+OWL_DOCUMENT = """<rdf:RDF xmlns:rdf="http://www.w3.org/1999/02/22-rdf-syntax-ns#" xmlns:rdfs="http://www.w3.org/2000/01/rdf-schema#" xmlns:owl="http://www.w3.org/2002/07/owl#" xmlns:u="u:" xml:base="b:o">
+<owl:Class rdf:about="u:Cat"><rdfs:label>cat</rdfs:label><rdfs:subClassOf rdf:resource="u:Animal"/><rdfs:subClassOf><owl:Restriction><owl:onProperty rdf:resource="u:has"/><owl:minCardinality>2</owl:minCardinality></owl:Restriction></rdfs:subClassOf></owl:Class>
+<owl:TransitiveProperty rdf:about="u:in"><owl:inverseOf rdf:resource="u:has"/></owl:TransitiveProperty><owl:ObjectProperty rdf:about="u:has"/>
+<owl:ObjectProperty rdf:about="u:near"><rdf:type rdf:resource="http://www.w3.org/2002/07/owl#SymmetricProperty"/><rdfs:subPropertyOf rdf:resource="u:in"/></owl:ObjectProperty>
+<u:Cat rdf:ID="tom"><u:in rdf:resource="u:house"/></u:Cat></rdf:RDF>"""
+
+
+def test_owl_documents_are_read(spark, tmp_path):
+    from conceptframe.sources import loaders
+
+    (tmp_path / "a.owl").write_text(OWL_DOCUMENT)
+    ont, restrictions = loaders.load_owl_xml(spark, str(tmp_path / "a.owl"), "t")
+    found = {tuple(r) for r in ont.edges.collect()}
+    blank = restrictions.first()
+    assert (blank["property"], blank.min_card, blank.max_card) == ("u:has", 2, None)
+    assert found == {("u:Cat", "SUBCLASS_OF", "u:Animal"), ("u:Cat", "SUBCLASS_OF", blank.node), ("b:o#tom", "TYPE", "u:Cat"), ("b:o#tom", "u:in", "u:house"), ("u:near", "SUBPROPERTY_OF", "u:in")}
+    assert ont.properties["u:in"].transitive and ont.properties["u:near"].symmetric and ("u:near", "u:in") in ont.sub_of and ("u:has", "u:in") in ont.inverse_sub
+    (tmp_path / "b.owl").write_text(OWL_DOCUMENT.replace("minCardinality", "hasValue"))
+    with pytest.raises(ValueError, match="hasValue"):
+        loaders.load_owl_xml(spark, str(tmp_path / "b.owl"), "t")
+
+
+def test_ntriples_keep_blank_nodes_and_refuse_the_rest(spark, tmp_path):
+    from conceptframe.sources import loaders
+
+    (tmp_path / "a.nt").write_text('<a> <r> _:x .\n_:x <r> <b> . # end\n# note\n_:x <s> "1"^^<int> .\n')
+    assert {tuple(r) for r in loaders.load_ntriples(spark, str(tmp_path / "a.nt"), "t", {}).edges.collect()} == {("a", "r", "_:x"), ("_:x", "r", "b"), ("_:x", "s", "1")}
+    (tmp_path / "b.nt").write_text("<a> <r> b .\n")
+    with pytest.raises(Exception, match="not a triple"):
+        loaders.load_ntriples(spark, str(tmp_path / "b.nt"), "t", {}).edges.collect()
+    with pytest.raises(Exception, match="load_owl"):
+        loaders.load_rdf_xml(spark.createDataFrame([('<Class rdf:about="a"><subClassOf rdf:resource="b"/></Class>',)], "value string"), "t", {}).edges.collect()
