@@ -239,14 +239,16 @@ def w38_exp_expand_sweep(spark, sf):
 
 def _exp_match(mode):
     def query(spark, sf):
-        cases, ont = materialize(o.case_rows(spark, sf), "cases"), o.heap(spark, sf)
+        ont, path = o.heap(spark, sf), scratch_path(spark, "cases")
+        o.case_rows(spark, sf).write.parquet(path)
+        cases = spark.read.parquet(path)
         store = ClosureStore.build(ont, ["IS_A"]) if mode in ("closure_probe", "index") else None
+        index = TermIndex.create(path, "diagnosis", spark) if mode == "index" else None
         parts = []
         for share in (10, 50, 100):
             rows = cases.where(F.col("l_orderkey") % 100 < share)
             if mode == "index":
-                terms = store.lookup("IS_A", "node:5").select("term")
-                hits = rows.join(F.broadcast(terms), rows["diagnosis"] == terms["term"], "left_semi")
+                hits = index.match(rows, store.lookup("IS_A", "node:5").select("term", "distance"))
             else:
                 hits = sem_match(rows, "diagnosis", "IS_A", "node:5", ont, mode=mode, store=store)
             parts.append(hits.agg(F.count("*").alias("n")).select(F.lit(share).alias("share"), "n"))

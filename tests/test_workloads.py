@@ -32,3 +32,13 @@ def test_entry(spark):
     import __spark_entry__
 
     assert __spark_entry__.entry(spark).count() == 50
+
+
+def test_match_by_index_builds_and_uses_a_term_index(spark, sf_dir, monkeypatch):
+    from conceptframe.operators.store import TermIndex
+    from conceptframe.workloads.queries import QUERIES
+
+    calls, match = [], TermIndex.match
+    monkeypatch.setattr(TermIndex, "match", lambda self, *a: calls.append(self.column) or match(self, *a))
+    found = {tuple(r) for r in QUERIES["w39c_exp_match_index"](spark, sf_dir).collect()}
+    assert calls == ["diagnosis"] * 3 and found == {tuple(r) for r in QUERIES["w39b_exp_match_probe"](spark, sf_dir).collect()}
