@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import ctypes
+import functools
 import gc
+import operator
 import os
 import tempfile
 import uuid
@@ -15,6 +17,7 @@ from pyspark.sql import functions as F
 
 _LOCAL_SCRATCH: dict[str, str] = {}
 _SHIPPED: set[str] = set()
+_SCRATCH_PATH = "_scratch_path"
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -45,15 +48,45 @@ def materialize(df: DataFrame, name: str = "step") -> DataFrame:
     spark = df.sparkSession
     path = scratch_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table.__dict__[_SCRATCH_PATH] = path
+    return table
 
 
-def broadcast_if_small(df: DataFrame, max_rows: int = 50_000) -> DataFrame:
-    """Broadcast hint when a count proves that df has at most max_rows rows; unchanged otherwise.
+def discard(*tables: DataFrame) -> None:
+    """Delete materialized tables that no later step reads."""
+    for df in tables:
+        path = df.__dict__.pop(_SCRATCH_PATH, None)
+        if path:
+            target = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(target, True)
 
-    df should be materialized; at most max_rows + 1 rows are counted."""
-    small = df.limit(max_rows + 1).count() <= max_rows
-    return F.broadcast(df) if small else df
+
+def release(spark: SparkSession) -> None:
+    """Let Spark remove the shuffle files of finished steps now: it does so when the driver's collector
+    finds them unused, which may otherwise take longer than the disks last."""
+    gc.collect()
+    spark._jvm.java.lang.System.gc()
+
+
+def _row_bytes(df: DataFrame):
+    """About what a row takes: the bytes of texts, 16 a scalar, 24 and 16 an element of a collection."""
+    each = {"string": F.octet_length, "binary": F.octet_length}
+    parts = []
+    for name, kind in df.dtypes:
+        c = F.col(f"`{name}`")
+        many = kind.startswith(("array", "map"))
+        parts.append(F.coalesce(each[kind](c), F.lit(0)) if kind in each else 24 + 16 * F.greatest(F.size(c), F.lit(0)) if many else F.lit(16 if not kind.startswith("struct") else 64))
+    return functools.reduce(operator.add, parts).cast("long")
+
+
+def broadcast_if_small(df: DataFrame, max_rows: int = 50_000, max_bytes: int = 64 << 20) -> DataFrame:
+    """Broadcast hint when a count proves that df has at most max_rows rows of at most max_bytes
+    together; unchanged otherwise, so that the join is shuffled.
+
+    df should be materialized; at most max_rows + 1 rows are looked at."""
+    n, size = df.limit(max_rows + 1).agg(F.count("*"), F.sum(_row_bytes(df))).first()
+    return F.broadcast(df) if n <= max_rows and (size or 0) <= max_bytes else df
 
 
 def ship_package(spark: SparkSession) -> None:

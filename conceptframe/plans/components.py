@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import materialize
+from conceptframe.functions.runtime import discard, materialize
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -41,5 +41,6 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         if _is_stars(current):
             return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(current.select("b", "b").distinct())
         # a large star keeps one row an edge, so its repeats can wait for the end of the round
-        current = materialize(_small_star(_large_star(current)).distinct(), "edges")
+        last, current = current, materialize(_small_star(_large_star(current)).distinct(), "edges")
+        discard(last)
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
