@@ -15,24 +15,26 @@ s as (
     len(regexp_extract_all(text, '[#*$%&|<>]'))::bigint as n_symbols, coalesce(n_dup_lines, 0)::bigint as n_dup_lines, coalesce(n_repeat_words, 0)::bigint as n_repeat_words, coalesce(n_lines, 0)::bigint as n_lines
   from d left join line_counts using (r) left join rep using (r)),
 m as (
-  select r, lang, source, measure, v from (
+  select r, lang, source, measure, v, length(bin(v)) - 1 as o from (
     select r, lang, source, unnest(['symbols', 'dup_lines', 'repeats', 'word_length']) as measure,
-      unnest([1000 * n_symbols // word_chars, 1000 * n_dup_lines // n_lines, 1000 * n_repeat_words // n_words, 100 * word_chars // n_words]) as v
-    from s where n_words > 0)),
-b as (select *, (v >> greatest(length(bin(v)) - 10, 0)) << greatest(length(bin(v)) - 10, 0) as bin from m),
+      unnest([(2 * n_symbols + 1) * 1000000000 // (2 * word_chars + 2), (2 * n_dup_lines + 1) * 1000000000 // (2 * n_lines + 2), (2 * n_repeat_words + 1) * 1000000000 // (2 * n_words + 2), 1000 * word_chars // n_words]) as v
+    from s where n_words >= 50 and 100 * n_repeat_words <= 50 * n_words)),
+b as (select *, o * 512 + case when o >= 9 then v >> greatest(o - 9, 0) else v << greatest(9 - o, 0) end as bin from m),
 ranked as (
   select 0 as level, lang, source, measure, bin, count(*) over (partition by lang, source, measure order by bin) as up_to, count(*) over (partition by lang, source, measure) as total from b
   union all select 1, lang, null, measure, bin, count(*) over (partition by lang, measure order by bin), count(*) over (partition by lang, measure) from b
   union all select 3, null, null, measure, bin, count(*) over (partition by measure order by bin), count(*) over (partition by measure) from b),
 q as (select level, lang, source, measure, max(total) as total, min(bin) filter (where 4 * up_to >= total) as q1, min(bin) filter (where 4 * up_to >= 3 * total) as q3 from ranked group by all),
 f as (
-  select level, lang, source, measure, total, q1 - 3 * (q3 - q1) - slack as low, q3 + 3 * (q3 - q1) + slack as high
-  from q join (values ('symbols', 60), ('dup_lines', 500), ('repeats', 300), ('word_length', 300)) as t(measure, slack) using (measure)),
+  select level, lang, source, measure, total, greatest(2 * q1 - w * (q3 - q1), 0) as low, 2 * q3 + w * (q3 - q1) as high
+  from q join (values ('symbols', 3), ('dup_lines', 3), ('repeats', 6), ('word_length', 8)) as t(measure, w) using (measure)),
+fl as (
+  select l.lang, l.measure, (l.total * l.low + 100 * g.low) // (l.total + 100) as low, (l.total * l.high + 100 * g.high) // (l.total + 100) as high
+  from f l join f g on g.level = 3 and g.measure = l.measure where l.level = 1),
 pick as (
-  select o.lang, o.source, o.measure, case when o.total >= 200 then o.low when l.total >= 200 then l.low else g.low end as low,
-    case when o.total >= 200 then o.high when l.total >= 200 then l.high else g.high end as high
-  from f o join f l on l.level = 1 and l.lang = o.lang and l.measure = o.measure join f g on g.level = 3 and g.measure = o.measure where o.level = 0),
-outside as (select distinct r from m join pick using (lang, source, measure) where v > high or (measure = 'word_length' and v < low))
+  select o.lang, o.source, o.measure, (o.total * o.low + 100 * fl.low) // (o.total + 100) as low, (o.total * o.high + 100 * fl.high) // (o.total + 100) as high
+  from f o join fl on fl.lang = o.lang and fl.measure = o.measure where o.level = 0),
+outside as (select distinct r from b join pick using (lang, source, measure) where 2 * bin > high or (measure = 'word_length' and 2 * bin < low))
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (n_words < 50 or 100 * n_repeat_words > 50 * n_words) as base_failed,
   not (n_words < 50 or 100 * n_repeat_words > 50 * n_words) and outside.r is null as kept
 from s left join outside using (r)

@@ -1,10 +1,14 @@
 """Quality rules whose thresholds adapt to each language and source.
 
-A text is reduced to a few integer measures. For each (language, source) the measures go into a
-log-linear histogram, a quantile sketch that merges by adding counts: values keep their ten leading
-bits, so a quantile is off by less than 0.1 %. Grouping sets merge the sketches of a language and of
-all documents as well; a group with fewer than `min_group` documents uses the next wider one. From
-the quartiles comes a fence for each measure, and the fences are joined back to filter.
+A text that passes the base rules is reduced to four measures: shares of symbols, duplicate lines and
+repeated words, and the mean word length. A share of k in n is taken as (k + 1/2) / (n + 1), so that
+texts without any occurrence still differ by how much that says. A measure's place on a logarithmic
+scale (octaves in 512 steps) is counted by (language, source): a quantile sketch that merges by adding
+counts and is off by 0.2 % at most. Grouping sets merge the sketches of a language and of all documents
+as well. A fence lies beyond a quartile by a multiple of the quartile distance on that scale, so it has
+no constant in the measure's own unit. A group's fence is drawn towards its language's, and that to
+the overall one, as if `prior` further documents had voted so; this holds at every size of a group.
+The fences are joined back to filter.
 
 Edge cases: a null or empty text has no words and fails the base rules; null language or source
 counts as ''; ties and repeated rows are counted as often as they occur; empty tables give no rows.
@@ -19,13 +23,14 @@ from conceptframe.functions.runtime import arrow_map, broadcast_if_small, materi
 from conceptframe.llm.common import ROW, carry, uncarry
 from conceptframe.llm.text_stats import RULE_COUNTS, count_batches
 
-MIN_GROUP = 200
-#: measure -> (expression over the counts, fence width in quartile distances, slack in the measure's unit)
+PRIOR = 100
+_STEPS = 9
+#: measure -> (expression of its value in whole numbers, distance of the fence in halves of the quartile distance, whether there is a lower fence)
 MEASURES = {
-    "symbols": ("1000 * n_symbols div nullif(word_chars, 0)", 3, 60),
-    "dup_lines": ("1000 * n_dup_lines div nullif(n_lines, 0)", 3, 500),
-    "repeats": ("1000 * n_repeat_words div nullif(n_words, 0)", 3, 300),
-    "word_length": ("100 * word_chars div nullif(n_words, 0)", 3, 300),
+    "symbols": ("(2 * n_symbols + 1) * 1000000000 div (2 * word_chars + 2)", 3, False),
+    "dup_lines": ("(2 * n_dup_lines + 1) * 1000000000 div (2 * n_lines + 2)", 3, False),
+    "repeats": ("(2 * n_repeat_words + 1) * 1000000000 div (2 * n_words + 2)", 6, False),
+    "word_length": ("1000 * word_chars div nullif(n_words, 0)", 8, True),
 }
 _COUNTS = ", ".join(f"{c} long" for c in RULE_COUNTS)
 
@@ -41,17 +46,18 @@ def base_failed() -> Column:
     return F.expr("n_words < 50 or 100 * n_repeat_words > 50 * n_words")
 
 
-def _leading_bits(value: str) -> str:
-    """The value with all but its ten leading bits cleared: the lower end of its sketch bin."""
-    shift = f"greatest(length(bin({value})) - 10, 0)"
-    return f"shiftleft(shiftright({value}, {shift}), {shift})"
+def _place(value: str) -> str:
+    """Place on the logarithmic scale: the octave, and within it the leading bits."""
+    octave = f"(length(bin({value})) - 1)"
+    lead = f"if({octave} >= {_STEPS}, shiftright({value}, greatest({octave} - {_STEPS}, 0)), shiftleft({value}, greatest({_STEPS} - {octave}, 0)))"
+    return f"({octave} * {1 << _STEPS} + {lead})"
 
 
 def sketches(stats: DataFrame) -> DataFrame:
-    """stats(lang, source, RULE_COUNTS) -> lang, source, measure, bin, n for texts with words."""
-    measures = ", ".join(f"'{m}', {_leading_bits(f'({e})')}" for m, (e, _, _) in MEASURES.items())
+    """stats(lang, source, RULE_COUNTS) -> lang, source, measure, bin, n for texts that pass the base rules."""
+    measures = ", ".join(f"'{m}', {_place(f'({e})')}" for m, (e, _, _) in MEASURES.items())
     return (
-        stats.where("n_words > 0")
+        stats.where(~base_failed())
         .select(F.coalesce("lang", F.lit("")).alias("lang"), F.coalesce("source", F.lit("")).alias("source"), F.expr(f"stack({len(MEASURES)}, {measures}) as (measure, bin)"))
         .groupBy("lang", "source", "measure", "bin")
         .agg(F.count("*").alias("n"))
@@ -65,9 +71,10 @@ def merged(sketch: DataFrame) -> DataFrame:
     )
 
 
-def fences(sketch: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
-    """lang, source -> low_<measure>, high_<measure>, from the narrowest group with min_group texts."""
+def group_fences(sketch: DataFrame) -> DataFrame:
+    """level, lang, source, measure, total, q1, q3 and twice the fences low2, high2 of every group by itself."""
     every = materialize(merged(sketch), "sketches")
+    # a group has at most as many rows as the scale has places, however many documents it holds
     ranked = every.selectExpr(
         "*",
         "sum(n) over (partition by level, lang, source, measure order by bin) as up_to",
@@ -76,30 +83,30 @@ def fences(sketch: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
     quartiles = ranked.groupBy("level", "lang", "source", "measure").agg(
         F.max("total").alias("total"), F.expr("min(bin) filter (where 4 * up_to >= total)").alias("q1"), F.expr("min(bin) filter (where 4 * up_to >= 3 * total)").alias("q3")
     )
-    width = F.create_map(*[F.lit(x) for m, (_, w, _) in MEASURES.items() for x in (m, w)])
-    slack = F.create_map(*[F.lit(x) for m, (_, _, s) in MEASURES.items() for x in (m, s)])
-    reach = width[F.col("measure")] * (F.col("q3") - F.col("q1")) + slack[F.col("measure")]
-    bounds = quartiles.select("level", "lang", "source", "measure", "total", (F.col("q1") - reach).alias("low"), (F.col("q3") + reach).alias("high"))
-    wide = bounds.groupBy("level", "lang", "source").agg(
-        F.max("total").alias("total"), *[F.max(F.when(F.col("measure") == m, F.col(side))).alias(f"{side}_{m}") for m in MEASURES for side in ("low", "high")]
+    reach = F.create_map(*[F.lit(x) for m, (_, w, _) in MEASURES.items() for x in (m, w)])[F.col("measure")] * (F.col("q3") - F.col("q1"))
+    return quartiles.withColumn("low2", F.greatest(2 * F.col("q1") - reach, F.lit(0))).withColumn("high2", 2 * F.col("q3") + reach)
+
+
+def fences(sketch: DataFrame, prior: int = PRIOR) -> DataFrame:
+    """lang, source -> low_<measure>, high_<measure>: twice the places of the fences."""
+    wide = group_fences(sketch).groupBy("level", "lang", "source").agg(
+        F.max("total").alias("total"), *[F.max(F.when(F.col("measure") == m, F.col(f"{side}2"))).alias(f"{side}_{m}") for m in MEASURES for side in ("low", "high")]
     )
     sides = [f"{side}_{m}" for m in MEASURES for side in ("low", "high")]
-    pack = F.struct(*sides)
     wide = materialize(wide, "fences")
-    own = wide.where("level = 0").select("lang", "source", "total", pack.alias("own"))
-    by_lang = wide.where("level = 1").select("lang", F.col("total").alias("lang_total"), pack.alias("by_lang"))
-    overall = wide.where("level = 3").select(pack.alias("overall"))
-    return (
-        own.join(by_lang, "lang", "left")
-        .join(F.broadcast(overall))
-        .select("lang", "source", F.expr(f"case when total >= {min_group} then own when lang_total >= {min_group} then by_lang else overall end").alias("f"))
-        .select("lang", "source", "f.*")
-    )
+
+    def drawn(own: str, total: str, towards: str):
+        return F.struct(*[F.expr(f"({total} * {own}.{s} + {prior} * {towards}.{s}) div ({total} + {prior})").alias(s) for s in sides])
+
+    overall = wide.where("level = 3").select(F.struct(*sides).alias("overall"))
+    by_lang = wide.where("level = 1").select("lang", F.col("total").alias("lang_total"), F.struct(*sides).alias("by_lang")).join(F.broadcast(overall)).select("lang", drawn("by_lang", "lang_total", "overall").alias("by_lang"))
+    own = wide.where("level = 0").select("lang", "source", "total", F.struct(*sides).alias("own"))
+    return own.join(by_lang, "lang").select("lang", "source", drawn("own", "total", "by_lang").alias("f")).select("lang", "source", "f.*")
 
 
 def _inside() -> Column:
-    """Symbols, duplicate lines and repeats have an upper fence, the mean word length has both."""
-    tests = [f"({e}) <= high_{m}" + (f" and ({e}) >= low_{m}" if m == "word_length" else "") for m, (e, _, _) in MEASURES.items()]
+    """No measure lies beyond a fence of its group."""
+    tests = [f"2 * {_place(f'({e})')} <= high_{m}" + (f" and 2 * {_place(f'({e})')} >= low_{m}" if both else "") for m, (e, _, both) in MEASURES.items()]
     return F.expr(" and ".join(f"coalesce({t}, true)" for t in tests))
 
 
@@ -111,13 +118,13 @@ def judge(stats: DataFrame, bounds: DataFrame) -> DataFrame:
     return joined.withColumn("base_failed", base_failed()).withColumn("kept", ~F.col("base_failed") & _inside())
 
 
-def verdicts(docs: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
+def verdicts(docs: DataFrame, prior: int = PRIOR) -> DataFrame:
     """docs(doc_id, text, lang, source) -> doc_id, counts, base_failed, kept."""
     stats = materialize(counts(docs, "doc_id", "lang", "source"), "stats")
-    return judge(stats, fences(sketches(stats), min_group)).select("doc_id", *RULE_COUNTS, "base_failed", "kept")
+    return judge(stats, fences(sketches(stats), prior)).select("doc_id", *RULE_COUNTS, "base_failed", "kept")
 
 
-def keep(docs: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
+def keep(docs: DataFrame, prior: int = PRIOR) -> DataFrame:
     """The rows of docs whose verdict is to keep them, with all their columns."""
-    bounds = fences(sketches(counts(docs, "lang", "source")), min_group)
+    bounds = fences(sketches(counts(docs, "lang", "source")), prior)
     return uncarry(judge(counts(carry(docs, "text", "lang", "source"), ROW, "lang", "source"), bounds).where("kept"))
