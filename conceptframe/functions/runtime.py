@@ -106,6 +106,11 @@ def ship_package(spark: SparkSession) -> None:
     _SHIPPED.add(app)
 
 
+#: Rows of an Arrow batch: with texts, a batch lies in memory several times on either side.
+BATCH_ROWS = 1024
+_BATCH_SETTING = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
 def _return_memory() -> None:
     """Give freed memory back to the system: a Python worker outlives its task, and what it holds adds to the next one's."""
     gc.collect()
@@ -116,8 +121,10 @@ def _return_memory() -> None:
 
 
 def arrow_map(df: DataFrame, run, schema: str) -> DataFrame:
-    """mapInArrow whose function may use this package; for DataFrame.transform."""
+    """mapInArrow whose function may use this package; for DataFrame.transform. Batches are kept small."""
     ship_package(df.sparkSession)
+    if not 0 < int(df.sparkSession.conf.get(_BATCH_SETTING)) <= BATCH_ROWS:
+        df.sparkSession.conf.set(_BATCH_SETTING, str(BATCH_ROWS))
 
     def whole_task(batches):
         yield from run(batches)

@@ -16,7 +16,7 @@ def equality(df: DataFrame, col: str, term: str) -> DataFrame:
 
 def path_table(ont: Ontology, rel: str, term2: str) -> DataFrame:
     """Node, arc and path tables joined by hand: the names of all nodes below term2."""
-    names = ont.terms().select(F.row_number().over(_by("term")).alias("id"), "term")
+    names = ont.terms().select(F.xxhash64("term").alias("id"), "term")
     paths = closure_rows(ont, None, rel, None).select("child", "ancestor")
     low, high = names.select(F.col("id").alias("low_id"), F.col("term").alias("child")), names.select(F.col("id").alias("high_id"), F.col("term").alias("ancestor"))
     table = paths.join(low, "child").join(high, "ancestor").select("low_id", "high_id")
@@ -24,12 +24,6 @@ def path_table(ont: Ontology, rel: str, term2: str) -> DataFrame:
     return table.join(root, "high_id").join(names, F.col("low_id") == F.col("id")).select("term")
 
 
-def _by(column: str):
-    from pyspark.sql import Window
-
-    return Window.orderBy(column)
-
-
 def client_walk(ont: Ontology, relations: list[str], term2: str, max_edges: int = 1_000_000) -> set[str]:
     """The storage-only way: pull the edges into the application and walk them there. Refuses more
     than max_edges; a baseline for tests."""

@@ -73,12 +73,6 @@ def _star(rows: DataFrame, key: list[str], member: str) -> DataFrame:
     return rows.join(least, key).select(F.col(member).alias("a"), "b").distinct()
 
 
-def same_as_pairs(ont: Ontology) -> DataFrame:
-    """Ordered pairs of different equal individuals; quadratic in a group, for small answers."""
-    s = ont.same_as
-    return s.alias("x").join(s.alias("y"), "canonical").where("x.member <> y.member").select(F.col("x.member").alias("a"), F.col("y.member").alias("b"))
-
-
 def check_disjoint(ont: Ontology, rel: str = "IS_A") -> DataFrame:
     """Terms below two classes that are declared disjoint."""
     from conceptframe.operators.expand import closure_rows

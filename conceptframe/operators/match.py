@@ -1,9 +1,10 @@
 """The boolean operator over a column of terms, with distances and paths of the rows it keeps.
 
 Mechanisms give one answer by different plans: `traverse` walks the ontology from the query term;
-`closure_probe` looks each row's pair up in a closure; `per_term` walks up from every distinct term;
-`in_subquery` is the table operator as a membership filter. A null term is neither related nor
-unrelated; a term that the ontology doesn't know is unrelated."""
+`closure_probe` tests each row's pair (term, query term) in a stored closure; `index` takes the terms from
+the stored closure, their places from a term index and the rows from there; `per_term` walks up from
+every distinct term; `in_subquery` is the table operator as a membership filter. A null term is neither
+related nor unrelated; a term that the ontology doesn't know is unrelated."""
 
 from __future__ import annotations
 
@@ -15,17 +16,24 @@ from pyspark.sql import functions as F
 from conceptframe.model import Ontology
 from conceptframe.operators.expand import closure_rows
 from conceptframe.plans.edges import canonical
+from conceptframe.plans.relexpr import clauses_of
 
-MODES = ("auto", "traverse", "closure_probe", "per_term", "in_subquery")
+MODES = ("auto", "traverse", "closure_probe", "index", "per_term", "in_subquery")
+_STORED = ("auto", "closure_probe", "index")
+
+
+def choose(ont: Ontology, rel: str, term2: str, store=None, index=None) -> str:
+    """The mechanism that `auto` takes: the index where closure and index are at hand, a lookup where the
+    closure holds the whole answer, else a traversal. None of them scans more than the next one."""
+    root = _canonical_term(ont, term2)
+    if store is None or not all(store.holds(c.key, root) for c in clauses_of(rel, ont.aliases)):
+        return "traverse"
+    return "index" if index is not None else "lookup"
 
 
 def related(ont: Ontology, rel: str, term2: str, measures: str = "none", store=None, mode: str = "auto") -> DataFrame:
     """term, distance[, path, distances, paths]: what is below term2. measures: none, best or all."""
-    if store is not None and measures != "all" and mode in ("auto", "closure_probe", "index"):
-        found = store.lookup(rel, term2)
-        if found is not None and measures == "none":
-            return found.select("term", "distance")
-    rows = closure_rows(ont, None, rel, _canonical_term(ont, term2), paths={"none": "none", "best": "best", "all": "all"}[measures])
+    rows = closure_rows(ont, None, rel, _canonical_term(ont, term2), paths=measures, store=store if mode in _STORED else None)
     rows = rows.select(F.col("child").alias("term"), "distance", "path")
     if measures == "all":
         best = F.min(F.struct("distance", "path"))
@@ -46,26 +54,38 @@ def _canonical_term(ont: Ontology, term: str) -> str:
     return found[0] if found else term
 
 
-def sem_match(df: DataFrame, col: str, rel: str, term2: str, ont: Ontology, *, expect: int = 1, mode: str = "auto", store=None) -> DataFrame:
-    """Rows of df whose term is (expect=1) or isn't (expect=0) related to term2."""
+def sem_match(df: DataFrame, col: str, rel: str, term2: str, ont: Ontology, *, expect: int = 1, mode: str = "auto", store=None, index=None) -> DataFrame:
+    """Rows of df whose term is (expect=1) or isn't (expect=0) related to term2. For `index`, df reads the
+    files that the term index was made of."""
     if mode not in MODES:
         raise ValueError(f"mode {mode}; one of {MODES}")
-    if mode == "per_term":
-        hits = _walk_up(df, col, rel, term2, ont)
-    elif mode == "closure_probe" and store is not None:
-        # every row probes the closure of the relation; the query term is compared afterwards
-        hits = store.relation(rel).where(F.col("root") == term2).select("term")
-    else:
-        hits = related(ont, rel, term2, store=store, mode=mode).select("term").distinct()
+    if mode in ("closure_probe", "index") and choose(ont, rel, term2, store) == "traverse":
+        raise ValueError(f"{mode} needs a closure store that holds {rel} for {term2}")
+    if mode == "index" and index is None:
+        raise ValueError("index needs a term index")
+    if mode == "closure_probe":
+        return _probe(df, col, rel, _canonical_term(ont, term2), ont, store, expect)
+    if expect and (mode == "index" or (mode == "auto" and choose(ont, rel, term2, store, index) == "index")):
+        return index.match(df, related(ont, rel, term2, store=store, mode=mode)).drop("distance")
+    hits = _walk_up(df, col, rel, term2, ont) if mode == "per_term" else related(ont, rel, term2, store=store, mode=mode).select("term").distinct()
     on = df[col] == hits["term"]
     return df.join(hits, on, "left_semi") if expect else df.where(df[col].isNotNull()).join(hits, on, "left_anti")
 
 
+def _probe(df: DataFrame, col: str, rel: str, root: str, ont: Ontology, store, expect: int) -> DataFrame:
+    """Every row tests its own pair in the closure of the relation, which isn't cut down to the query term."""
+    asked = df.sparkSession.createDataFrame([(root,)], "__root string")
+    rows = canonical(df.withColumn("__probe", F.col(col)), ont.same_as, "__probe").crossJoin(F.broadcast(asked))
+    pairs = store.relation(rel).select(F.col("term").alias("__t"), F.col("root").alias("__r"))
+    on = (F.col("__probe") == F.col("__t")) & (F.col("__root") == F.col("__r"))
+    kept = rows.join(pairs, on, "left_semi") if expect else rows.where(F.col("__probe").isNotNull()).join(pairs, on, "left_anti")
+    return kept.drop("__probe", "__root")
+
+
 def _walk_up(df: DataFrame, col: str, rel: str, term2: str, ont: Ontology) -> DataFrame:
     """Ascends from every distinct term of the column, as an evaluation without any index does."""
     from conceptframe.plans import closure
     from conceptframe.plans.edges import edges_for, unbounded
-    from conceptframe.plans.relexpr import clauses_of
 
     terms = df.select(F.col(col).alias("t")).where("t is not null").distinct()
     hits = terms
@@ -84,9 +104,9 @@ def sem_flag(df: DataFrame, col: str, rel: str, term2: str, ont: Ontology, out:
     return flagged.withColumn(out, F.when(F.col(col).isNotNull(), F.coalesce("__hit", F.lit(0)))).drop("__term", "__hit")
 
 
-def sem_match_cols(left: DataFrame, lcol: str, rel: str, right: DataFrame, rcol: str, ont: Ontology) -> DataFrame:
+def sem_match_cols(left: DataFrame, lcol: str, rel: str, right: DataFrame, rcol: str, ont: Ontology, store=None) -> DataFrame:
     """Pairs of rows whose terms are related; two equi-joins with the closure of the relation."""
-    pairs = closure_rows(ont, None, rel, None).select("child", "ancestor", "distance")
+    pairs = closure_rows(ont, None, rel, None, store=store).select("child", "ancestor", "distance")
     return left.join(pairs, left[lcol] == pairs["child"]).join(right, F.col("ancestor") == right[rcol]).drop("child", "ancestor")
 
 
@@ -97,14 +117,19 @@ class MatchFrame:
     df: DataFrame
     labels: dict[int, str] = field(default_factory=dict)
 
-    def match(self, col: str, rel: str, term2: str, ont: Ontology, label: int | None = None, measures: str = "best", store=None) -> MatchFrame:
+    def match(self, col: str, rel: str, term2: str, ont: Ontology, label: int | None = None, measures: str = "best", store=None, index=None) -> MatchFrame:
+        """Keeps the rows that match. With a store that holds paths, measures come from its rows; with an
+        index beside it the rows are fetched at their places (for the first match of a table only)."""
         if label is None:
-            return replace(self, df=sem_match(self.df, col, rel, term2, ont, store=store))
+            return replace(self, df=sem_match(self.df, col, rel, term2, ont, store=store, index=index))
         if label in self.labels:
             raise ValueError(f"label {label} is in use")
         name = f"__m_{label}"
         found = related(ont, rel, term2, measures, store)
-        facts = found.select(F.col("term").alias("__term"), F.struct(*[c for c in found.columns if c != "term"]).alias(name))
+        packed = F.struct(*[c for c in found.columns if c != "term"]).alias(name)
+        if index is not None and choose(ont, rel, term2, store, index) == "index":
+            return MatchFrame(index.match(self.df, found.select("term", packed)), self.labels | {label: name})
+        facts = found.select(F.col("term").alias("__term"), packed)
         return MatchFrame(self.df.join(facts, self.df[col] == F.col("__term")).drop("__term"), self.labels | {label: name})
 
     def _fact(self, label: int, what: str):

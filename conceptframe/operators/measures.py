@@ -27,3 +27,9 @@ def linearity(points: DataFrame, size: str, seconds: str) -> DataFrame:
 
 def selectivity(matched: DataFrame, whole: DataFrame) -> DataFrame:
     return matched.agg(F.count("*").alias("m")).join(F.broadcast(whole.agg(F.count("*").alias("n")))).select("m", "n", (F.col("m") / F.col("n")).alias("selectivity"))
+
+
+def recall(found: DataFrame, wanted: DataFrame) -> DataFrame:
+    """How many of the wanted rows another method finds; 0 of none is 1."""
+    n = found.agg(F.count("*").alias("n_found")).join(F.broadcast(wanted.agg(F.count("*").alias("n_wanted"))))
+    return n.select("*", F.when(F.col("n_wanted") > 0, F.col("n_found") / F.col("n_wanted")).otherwise(1.0).alias("recall"))

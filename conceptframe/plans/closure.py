@@ -3,7 +3,7 @@
 Rows are (root, term, distance): root is the ancestor end, distance counts edges. A pair of a term
 with itself appears only for a non-empty cycle. Three ways to compute pairs: one recursive statement
 (for few edges known to be acyclic: it counts routes, and the session caps its rows and levels), a
-loop over deltas that keeps each pair at its first round, and squaring, which takes a logarithmic
+loop over deltas that keeps each pair, with its best path if asked, at its first round, and squaring, which takes a logarithmic
 number of rounds; a naive loop serves as a baseline."""
 
 from __future__ import annotations
@@ -118,25 +118,55 @@ def pairs(edges: DataFrame, root: str | None = None, transitive: bool = True, ac
     return {"recursive": lambda: shortest(recursive(edges, start)), "seminaive": lambda: seminaive(edges, start), "naive": lambda: naive(edges, start)}[strategy]()
 
 
-def simple_paths(edges: DataFrame, root: str | None = None, transitive: bool = True) -> DataFrame:
-    """(root, term, distance, path) with one row for each simple path, and for simple cycles at the root."""
+def simple_paths(edges: DataFrame, root: str | None = None, transitive: bool = True, max_paths: int | None = None, max_depth: int | None = None) -> DataFrame:
+    """(root, term, distance, path) with one row for each simple path, and for simple cycles at the root.
+
+    Their number can be exponential; more than max_paths, or paths of more than max_depth edges, raise."""
     start = _start(edges, root, True)
     if not transitive:
         return start
-    return recursive(edges, start, simple=True) if within_caps(edges) else path_rounds(edges, start)
+    if max_paths is None and max_depth is None and within_caps(edges):
+        return recursive(edges, start, simple=True)
+    return path_rounds(edges, start, max_paths, max_depth)
 
 
-def path_rounds(edges: DataFrame, start: DataFrame) -> DataFrame:
+def path_rounds(edges: DataFrame, start: DataFrame, max_paths: int | None = None, max_depth: int | None = None) -> DataFrame:
     """Simple paths in rounds: each round extends the paths of the last by one edge and is written."""
     edges = materialize(edges, "edges")
-    rounds = _Rounds(start, "paths")
+    rounds, level, total = _Rounds(start, "paths"), 1, 0
     while not rounds.delta.isEmpty():
+        if max_depth is not None and level > max_depth:
+            raise ValueError(f"paths of more than {max_depth} edges")
+        if max_paths is not None and (total := total + rounds.delta.count()) > max_paths:
+            raise ValueError(f"more than {max_paths} paths")
+        level += 1
         r, e = rounds.delta.where("term <> root").alias("r"), edges.alias("e")
         grown = r.join(e, F.col("e.ancestor") == F.col("r.term")).where("e.child = r.root or not array_contains(r.path, e.child)")
         rounds.add(grown.select("r.root", F.col("e.child").alias("term"), (F.col("r.distance") + 1).alias("distance"), F.concat("r.path", F.array("e.child")).alias("path")))
     return rounds.known()
 
 
+def best_rounds(edges: DataFrame, start: DataFrame, deep: bool = True, up: bool = False) -> DataFrame:
+    """(root, term, distance, path) with the shortest path of each pair, of equal ones the smallest.
+
+    A pair is kept at the round in which it appears, with the least path of that round: a shortest path
+    that is least begins with least ones, so one path a pair and round is enough, however many there are.
+    With `up`, edges and start are swapped and paths grow at their front, from the ancestor's end."""
+    one = start.groupBy("root", "term").agg(F.min("distance").alias("distance"), F.min("path").alias("path"))
+    if not deep:
+        return one
+    edges = materialize(edges, "edges")
+    rounds, level = _Rounds(one, "best"), 1
+    while not rounds.delta.isEmpty():
+        level += 1
+        r, e = rounds.delta.alias("r"), edges.alias("e")
+        grown = F.concat(F.array("e.child"), "r.path") if up else F.concat("r.path", F.array("e.child"))
+        reached = r.join(e, F.col("e.ancestor") == F.col("r.term")).select("r.root", F.col("e.child").alias("term"), grown.alias("path")).groupBy("root", "term").agg(F.min("path").alias("path"))
+        fresh = reached.join(rounds.known().select("root", "term"), ["root", "term"], "left_anti")
+        rounds.add(fresh.select("root", "term", F.lit(level).alias("distance"), "path"))
+    return rounds.known()
+
+
 def best_paths(paths: DataFrame) -> DataFrame:
     """The shortest path of each pair; of equal ones the smallest."""
     return paths.groupBy("root", "term").agg(F.min(F.struct("distance", "path")).alias("b")).select("root", "term", "b.distance", "b.path")

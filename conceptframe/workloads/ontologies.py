@@ -131,3 +131,10 @@ def case_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber", (F.col("l_orderkey") % 10 == 3).cast("int").alias("hit"))
     placed = items.join(F.broadcast(sizes), "hit").withColumn("rank", 1 + F.col("l_partkey") % F.col("n"))
     return placed.join(ranked.select("hit", "rank", "node"), ["hit", "rank"]).select("l_orderkey", "l_partkey", "l_linenumber", F.col("node").alias("diagnosis"))
+
+
+def load_now(ont: Ontology) -> Ontology:
+    """The ontology with its edges written once, as a stored one has them."""
+    from conceptframe.functions.runtime import materialize
+
+    return ont.with_edges(materialize(ont.edges, "edges"))

@@ -72,6 +72,9 @@ _COUNTS = "select root, count(*) as n, sum(distance)::bigint as total from z gro
 _HEAP2_COUNTS = rec(_HEAP2, every(isa("heap2"))) + _COUNTS
 _INDEX = rec(_CATALOGUE, below(isa("cat"), "kind:gear"))
 _TERMS = "select 'part:' || l_partkey as term, count(*) as n from lineitem group by 1"
+_SWEEP = rec(_HEAP, every(isa("heap"))) + "select root, count(*) as n from z where root in ('node:0', 'node:1', 'node:5', 'node:21', 'node:22', 'node:85') group by 1"
+_MORE = "more as (select c, a from heap union select 'node:' || p_partkey, 'node:' || (p_partkey // 16) from part where p_partkey > 30 and p_partkey % 97 = 0)"
+_GEAR_NAME = "split_part(p_name, ' ', 2) = 'gear'"
 _DIGESTS = "twins as (select 'doc:' || doc_id as m, 'profile:' || doc_id as p, md5(text) as h, doc_id from documents)"
 
 ORACLES = {
@@ -80,6 +83,7 @@ ORACLES = {
     "w03_match_join_or": _SUPPLY + "select l_suppkey, count(*) as n from lineitem where 'part:' || l_partkey in (select t from x) group by 1",
     "w04_match_extra_filter": _SUPPLY + "select l_suppkey, count(*) as n from lineitem join part on p_partkey = l_partkey where p_size <= 10 and 'part:' || l_partkey in (select t from x) group by 1",
     "w05_order_by_distance": _PATHS + "select p_partkey, d::int as distance, path from (select *, row_number() over (partition by t order by d, path) as rn from p) join part on t = 'part:' || p_partkey where rn = 1 order by d, p_partkey limit 50",
+    "w05b_distance_by_index": _PATHS + "select p_partkey, d::int as distance, path from (select *, row_number() over (partition by t order by d, path) as rn from p) join part on t = 'part:' || p_partkey where rn = 1 order by d, p_partkey limit 50",
     "w06_paths": _PATHS + "select p_partkey, min(d)::int as distance, arg_min(path, lpad(d::varchar, 4, '0') || path) as path, string_agg(d::varchar, ',' order by d) as distances, string_agg(path, ' | ' order by path) as paths from p join part on t = 'part:' || p_partkey group by 1",
     "w07_and": rec(_CATALOGUE, below(isa("cat"), "kind:gear"), below("select c, a from cat where r = 'PRICIEST'", "kind:gear", "y")) + "select x.t as child, greatest(x.d, y.d)::int as distance from x join y using (t)",
     "w08_not": rec(_CATALOGUE, below("select c, a from cat where r <> 'EQV'", "family:0")) + f"{_PART} {_IN}",
@@ -122,7 +126,8 @@ ORACLES = {
     "w35_same_as_inverse_functional": f"with {_DIGESTS} select m as member, min(m) over (partition by h) as canonical from twins qualify count(*) over (partition by h) > 1",
     "w36_same_as_functional": f"with {_DIGESTS} select p as member, min(p) over (partition by h) as canonical from twins qualify count(*) over (partition by h) > 1",
     "w37_same_as_match": f"with {_DIGESTS} select doc_id from twins where h in (select h from twins where doc_id % 3 = 0)",
-    "w38_exp_expand_sweep": rec(_HEAP, every(isa("heap"))) + "select v.root, count(z.term) as n from (values ('node:0'), ('node:1'), ('node:5'), ('node:21'), ('node:22'), ('node:85')) v(root) left join z using (root) group by 1",
+    "w38_exp_expand_sweep": _SWEEP,
+    "w38b_exp_expand_traverse": _SWEEP,
     "w39a_exp_match_traverse": _EXP, "w39b_exp_match_probe": _EXP, "w39c_exp_match_index": _EXP, "w39d_exp_match_per_term": _EXP,
     "w40_activity_pair": rec(_CATALOGUE, _GEO, below(isa("cat"), "kind:gear"), below(_PARTOF, "region:ASIA", "y"))
     + """, rows as (select o_custkey, l_returnflag, 'part:' || l_partkey as item, 'supplier:' || l_suppkey as sup from orders join lineitem on o_orderkey = l_orderkey)
@@ -146,4 +151,30 @@ ORACLES = {
     "w53_flag": "select (split_part(p_name, ' ', 1) = 'red')::int as is_red, count(*) as n from part group by 1",
     "w54_rank_by_distance": rec(_ACTIVITY, below(isa("act"), "event")) + "select event_id, d::int as distance from events join x on t = event_type order by d, event_id limit 20",
     "w55_class_members": _RED_GEAR + "select t as term from x where t in (select t from y)",
+    "w28b_onehop_insert": """with e as (select 'p' || ((p_partkey - 1) // 4) as c, 'p' || p_partkey as a, ((p_partkey - 1) // 4) % 2 = 0 as father from part where p_partkey > 0
+      union select 'p' || (p_partkey // 16), 'p' || p_partkey, true from part where p_partkey > 30 and p_partkey % 97 = 0)
+      select 'FATHER_OF' as relation, a as root, c as term, 1 as distance from e where father union select 'PARENT_OF', a, c, 1 from e""",
+    "w28c_partial_insert": rec(_HEAP, _MORE, every("select c, a from more")) + "select root, term, distance from z where root in ('node:0', 'node:5', 'node:21')",
+    "w29b_symmetric_delete": """select 'NEAR' as relation, 'region:' || x as root, 'region:MIDDLE EAST' as term, 1 as distance from (values ('AFRICA'), ('EUROPE')) t(x)
+      union all select 'NEAR', 'region:MIDDLE EAST', 'region:' || x, 1 from (values ('AFRICA'), ('EUROPE')) t(x)
+      union all select 'both', 'region:MIDDLE EAST', 'region:' || x, d from (values ('AFRICA', 1), ('EUROPE', 1), ('MIDDLE EAST', 2)) t(x, d)""",
+    "w29c_closure_update": rec(_HEAP, "moved as (select c, a from heap where split_part(c, ':', 2)::int <= 30 or split_part(c, ':', 2)::int % 89 <> 0 union select 'node:' || p_partkey, 'node:' || (p_partkey // 16) from part where p_partkey > 30 and p_partkey % 89 = 0)", every("select c, a from moved"))
+    + "select root, count(*) as n, sum(distance)::bigint as total, sum(distance)::bigint as edges_of_paths from z group by root",
+    "w56_stored_ontology": rec(_CATALOGUE, below(isa("cat"), "kind:gear")) + f"{_PART} {_IN}",
+    "w57_system_tables": f"with {_CATALOGUE}, {_GEO} select 'catalogue' as ontology, r as relation, count(*) as n from cat group by 2 union all select 'geo', r, count(*) from geo group by 2 union all select 'bootstrap', 'SUBCLASS_OF', 1",
+    "w58_layouts": f"with {_GEO} select layout, r as relation, count(*) as n from geo, (values ('shared'), ('per_ontology')) t(layout) group by 1, 2",
+    "w59_sql_flag_and_path": f"select p_partkey, (split_part(p_name, ' ', 1) = 'red')::int as is_red, case when {_GEAR_NAME} then 2 end::int as distance, case when {_GEAR_NAME} then 'kind:gear/name:' || p_name || '/part:' || p_partkey end as path from part where {_GEAR_NAME} or p_size > 48",
+    "w60_disjoint": "select 'name:red gear' as child, 'kind:gear' as c1, 'look:red' as c2 from part where p_name = 'red gear' union select 'part:' || p_partkey, 'kind:gear', 'look:red' from part where p_name = 'red gear'",
+    "w61_stream_windows": "select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') as hour, count(*) as n from events where event_type in ('click', 'view', 'purchase', 'signup') group by 1",
+    "w62_stream_duplicates": "select event_type, count(*) as n from events group by 1",
+    "w63_stream_nearest": rec(_ACTIVITY, below(isa("act"), "event")) + "select user_id, min(d)::int as distance from events join x on t = event_type group by 1",
+    "w64_stream_pairs": "select a.user_id, count(*) as n from events a join events b on a.user_id = b.user_id and a.event_type in ('purchase', 'signup') and b.event_type = 'error' and b.ts between a.ts and a.ts + interval 1 hour group by 1",
+    "w65_stream_index": "select event_type as term, count(*) as n from events group by 1",
+    "w66_stream_closure": rec(_HEAP, "more as (select c, a from heap where split_part(c, ':', 2)::int <= 30 or split_part(c, ':', 2)::int % 29 <> 0 union select 'node:' || p_partkey, 'node:' || (p_partkey // 16) from part where p_partkey > 30 and p_partkey % 97 = 0)", every("select c, a from more")) + _COUNTS,
+    "w67_client_walk": rec(_CATALOGUE, below(isa("cat"), "kind:gear")) + "select t as term from x",
+    "w68_mapping_join": "select c_mktsegment, count(*) as n, 'type:' || t as kind from customer join (values ('BUILDING', 'LARGE'), ('AUTOMOBILE', 'STANDARD'), ('MACHINERY', 'MEDIUM'), ('HOUSEHOLD', 'SMALL'), ('FURNITURE', 'ECONOMY')) m(s, t) on s = c_mktsegment group by 1, 3",
+    "w69_alias": _SUPPLY + "select t as child, d::int as distance from x",
+    "w70_table_function": rec(_GEO, below(_PARTOF, "region:ASIA")) + "select t as child, d::int as distance from x",
+    "w71_rel_clauses": "select * from (values (1, 'A|!(C)', 'A', false), (1, 'A|!(C)', 'C', true), (2, 'A|B', 'A', false), (2, 'A|B', 'B', false)) t(clause, key, relation, negated)",
+    "w72_equality_recall": f"select 0::bigint as n_found, count(*) filter (where {_GEAR_NAME}) as n_wanted, case when count(*) filter (where {_GEAR_NAME}) > 0 then 0.0::double else 1.0::double end as recall from part",
 }

@@ -8,13 +8,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from conceptframe.functions.runtime import materialize, scratch_path
-from conceptframe.functions.sqlfront import sem_sql
+from conceptframe.functions.sqlfront import register_rel_clauses, register_table_function, sem_sql
 from conceptframe.model import Ontology, Traits, merge_ontologies
 from conceptframe.operators import baselines, infer, measures
 from conceptframe.operators.expand import closure_rows, term_values
 from conceptframe.operators.match import MatchFrame, combine, rank_by_distance, sem_flag, sem_match, sem_match_cols
 from conceptframe.operators.store import ClosureStore, TermIndex
-from conceptframe.sources import loaders
+from conceptframe.sources import loaders, stored
 from conceptframe.streaming import match_stream
 from conceptframe.workloads import ontologies as o
 from conceptframe.workloads.ontologies import named, table
@@ -60,6 +60,14 @@ def w05_order_by_distance(spark, sf):
     return m.df.select("p_partkey", m.match_distance(1).alias("distance"), m.match_path(1).alias("path")).orderBy("distance", "p_partkey").limit(50)
 
 
+def w05b_distance_by_index(spark, sf):
+    """The same through closure table, path table and term index: the measures come from the stored rows."""
+    store = ClosureStore.build(o.catalogue(spark, sf), ["IS_A"], with_paths=True)
+    index = TermIndex.create(f"{sf}/part.parquet", "p_partkey", spark, "part:")
+    m = MatchFrame(table(spark, sf, "part")).match("p_partkey", "IS_A", "product", store.ont, 1, store=store, index=index)
+    return m.df.select("p_partkey", m.match_distance(1).alias("distance"), m.match_path(1).alias("path")).orderBy("distance", "p_partkey").limit(50)
+
+
 def w06_paths(spark, sf):
     m = MatchFrame(_parts(spark, sf)).match("term", "IS_A", "product", o.catalogue(spark, sf), 7, measures="all")
     return m.df.select(
@@ -178,6 +186,47 @@ def w29_closure_delete(spark, sf):
     return _heap_change(spark, sf)
 
 
+def _node(column: str):
+    return named("node:", F.expr(column))
+
+
+def _heap_inserts(spark, sf):
+    return table(spark, sf, "part").where("p_partkey > 30 and p_partkey % 97 = 0").select(_node("p_partkey").alias("child"), _node("p_partkey div 16").alias("ancestor"))
+
+
+def w28b_onehop_insert(spark, sf):
+    """Upkeep of one-hop clauses, one of them through its subproperties."""
+    ont = o.family(spark, sf)
+    store = ClosureStore.build(ont, ["FATHER_OF", "PARENT_OF"])
+    new = table(spark, sf, "part").where("p_partkey > 30 and p_partkey % 97 = 0").select(named("p", F.expr("p_partkey div 16")).alias("child"), F.lit("FATHER_OF").alias("relation"), named("p", F.col("p_partkey")).alias("ancestor"))
+    store.apply(inserts=new, rebuild_share=1.0)
+    parts = [store.relation(r).select(F.lit(r).alias("relation"), "root", "term", "distance") for r in ("FATHER_OF", "PARENT_OF")]
+    return parts[0].union(parts[1])
+
+
+def w28c_partial_insert(spark, sf):
+    """Upkeep of a store that holds some roots only: what lies below a new edge isn't stored anywhere."""
+    roots = spark.createDataFrame([(r,) for r in ("node:0", "node:5", "node:21")], "root string")
+    store = ClosureStore.build(o.heap(spark, sf), ["IS_A"], roots=roots)
+    store.apply("IS_A", inserts=_heap_inserts(spark, sf), rebuild_share=1.0)
+    return store.relation("IS_A").select("root", "term", "distance")
+
+
+def w29b_symmetric_delete(spark, sf):
+    store = ClosureStore.build(o.geo(spark, sf), ["NEAR", "NEAR OR PART_OF"])
+    store.apply("NEAR", deletes=spark.createDataFrame([("region:ASIA", "region:MIDDLE EAST")], "child string, ancestor string"), rebuild_share=9.0)
+    mixed = store.relation("NEAR OR PART_OF").where("root = 'region:MIDDLE EAST' and term like 'region:%'")
+    return store.relation("NEAR").select(F.lit("NEAR").alias("relation"), "root", "term", "distance").union(mixed.select(F.lit("both").alias("relation"), "root", "term", "distance"))
+
+
+def w29c_closure_update(spark, sf):
+    store = ClosureStore.build(o.heap(spark, sf), ["IS_A"], with_paths=True)
+    part = table(spark, sf, "part").where("p_partkey > 30 and p_partkey % 89 = 0")
+    store.apply("IS_A", updates=part.select(_node("p_partkey").alias("child"), _node("(p_partkey - 1) div 4").alias("ancestor"), _node("p_partkey div 16").alias("new_ancestor")), rebuild_share=1.0)
+    rows = store.read("IS_A", with_path=True)
+    return rows.groupBy("root").agg(F.count("*").alias("n"), F.sum("distance").alias("total"), F.sum((F.size("path") - 1).cast("long")).alias("edges_of_paths"))
+
+
 def w30_partial_closure(spark, sf):
     ont = o.catalogue(spark, sf)
     asked = table(spark, sf, "lineitem").join(table(spark, sf, "part"), F.col("l_partkey") == F.col("p_partkey")).select(named("kind:", F.split_part("p_name", F.lit(" "), F.lit(2))).alias("root"))
@@ -231,26 +280,35 @@ def w37_same_as_match(spark, sf):
     return sem_match(docs, "term", "IS_A", "third", ont).select("doc_id")
 
 
+SWEEP = [f"node:{k}" for k in (0, 1, 5, 21, 22, 85)]
+
+
 def w38_exp_expand_sweep(spark, sf):
-    roots = [f"node:{k}" for k in (0, 1, 5, 21, 22, 85)]
-    counts = [closure_rows(o.heap(spark, sf), None, "IS_A", r).agg(F.count("*").alias("n")).select(F.lit(r).alias("root"), "n") for r in roots]
-    return reduce(DataFrame.union, counts)
+    """The table operator answered from the precomputed closure: one lookup for all roots."""
+    store = ClosureStore.build(o.heap(spark, sf), ["IS_A"])
+    return closure_rows(store.ont, None, "IS_A", store=store).where(F.col("ancestor").isin(SWEEP)).groupBy(F.col("ancestor").alias("root")).agg(F.count("*").alias("n"))
+
+
+def w38b_exp_expand_traverse(spark, sf):
+    counts = [closure_rows(o.heap(spark, sf), None, "IS_A", r).agg(F.count("*").alias("n")).select(F.lit(r).alias("root"), "n") for r in SWEEP]
+    return reduce(DataFrame.union, counts).where("n > 0")
+
+
+def cases(spark, sf) -> str:
+    path = scratch_path(spark, "cases")
+    o.case_rows(spark, sf).write.parquet(path)
+    return path
 
 
 def _exp_match(mode):
     def query(spark, sf):
-        ont, path = o.heap(spark, sf), scratch_path(spark, "cases")
-        o.case_rows(spark, sf).write.parquet(path)
-        cases = spark.read.parquet(path)
+        ont, path = o.heap(spark, sf), cases(spark, sf)
         store = ClosureStore.build(ont, ["IS_A"]) if mode in ("closure_probe", "index") else None
         index = TermIndex.create(path, "diagnosis", spark) if mode == "index" else None
         parts = []
         for share in (10, 50, 100):
-            rows = cases.where(F.col("l_orderkey") % 100 < share)
-            if mode == "index":
-                hits = index.match(rows, store.lookup("IS_A", "node:5").select("term", "distance"))
-            else:
-                hits = sem_match(rows, "diagnosis", "IS_A", "node:5", ont, mode=mode, store=store)
+            rows = spark.read.parquet(path).where(F.col("l_orderkey") % 100 < share)
+            hits = sem_match(rows, "diagnosis", "IS_A", "node:5", ont, mode=mode, store=store, index=index)
             parts.append(hits.agg(F.count("*").alias("n")).select(F.lit(share).alias("share"), "n"))
         return reduce(DataFrame.union, parts)
 
@@ -333,6 +391,149 @@ def w50_stream_match(spark, sf):
     return spark.read.schema("event_id long, event_type string, distance int").parquet(out)
 
 
+def _event_files(spark, sf, rows=None) -> tuple[str, object]:
+    source = table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    path = scratch_path(spark, "events")
+    (source if rows is None else rows(source)).repartitionByRange(4, "event_id").sortWithinPartitions("event_id").write.parquet(path)
+    return path, source.schema
+
+
+def _stream(spark, place):
+    return spark.readStream.schema(place[1]).option("maxFilesPerTrigger", 1).parquet(place[0])
+
+
+def _run(spark, frame, mode: str, keep=None):
+    """Run a stream over what is there and return its result table."""
+    out = scratch_path(spark, "stream")
+
+    def write(batch, _id):
+        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(out)
+
+    frame.writeStream.outputMode(mode).foreachBatch(keep or write).option("checkpointLocation", scratch_path(spark, "progress")).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(frame.schema).parquet(out) if keep is None else None
+
+
+def w61_stream_windows(spark, sf):
+    matched = match_stream.match_stream(_stream(spark, _event_files(spark, sf)), "event_type", "IS_A", "interaction", o.activity(spark, sf))
+    counts = _run(spark, match_stream.windowed_counts(matched), "complete")
+    return counts.select(F.date_format("window.start", "yyyy-MM-dd HH:mm").alias("hour"), "n")
+
+
+def w62_stream_duplicates(spark, sf):
+    place = _event_files(spark, sf, lambda e: e.union(e.where("event_id % 10 = 0")))
+    return _run(spark, match_stream.deduplicated(_stream(spark, place), "event_id"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+def w63_stream_nearest(spark, sf):
+    matched = match_stream.match_stream(_stream(spark, _event_files(spark, sf)), "event_type", "IS_A", "event", o.activity(spark, sf))
+    return _run(spark, match_stream.nearest_per_key(matched, "user_id"), "complete")
+
+
+def w64_stream_pairs(spark, sf):
+    place, ont = _event_files(spark, sf), o.activity(spark, sf)
+    left, right = (match_stream.match_stream(_stream(spark, place), "event_type", "IS_A", t, ont) for t in ("convert", "incident"))
+    return _run(spark, match_stream.paired(left, right, "user_id"), "append").groupBy("user_id").agg(F.count("*").alias("n"))
+
+
+def w65_stream_index(spark, sf):
+    """Batches are appended to a term index; after a restart from its files a replayed batch changes nothing."""
+    place, path = _event_files(spark, sf), scratch_path(spark, "index")
+    index = TermIndex(spark, "event_type", path)
+    batches = []
+
+    def write(batch, batch_id):
+        batches.append((materialize(batch, "batch"), batch_id))
+        match_stream.index_sink(index)(*batches[-1])
+
+    _run(spark, _stream(spark, place), "append", write)
+    again = TermIndex.open(spark, path)
+    for batch, batch_id in batches[-2:]:
+        match_stream.index_sink(again)(batch, batch_id)
+    return again.rows().groupBy("term").agg(F.count("*").alias("n"))
+
+
+def w66_stream_closure(spark, sf):
+    """Batches of changed facts are applied to a stored closure, the last one twice, after a restart."""
+    ont, path = o.heap(spark, sf), scratch_path(spark, "store")
+    store = ClosureStore.build(ont, ["IS_A"], path=path)
+    part = table(spark, sf, "part").where("p_partkey > 30 and p_partkey % 29 = 0")
+    gone = part.select(F.lit("delete").alias("op"), _node("p_partkey").alias("child"), _node("(p_partkey - 1) div 4").alias("ancestor"))
+    new = _heap_inserts(spark, sf).select(F.lit("insert").alias("op"), "child", "ancestor")
+    match_stream.closure_sink(store, "IS_A")(gone, 0)
+    match_stream.closure_sink(store, "IS_A")(new, 1)
+    again = ClosureStore.open(ont, path)
+    match_stream.closure_sink(again, "IS_A")(new, 1)
+    return again.relation("IS_A").groupBy("root").agg(F.count("*").alias("n"), F.sum("distance").alias("total"))
+
+
+def _saved(spark, sf, layout="shared"):
+    path = scratch_path(spark, "system")
+    stored.save_all(path, o.catalogue(spark, sf), o.geo(spark, sf), layout=layout)
+    return path
+
+
+def w56_stored_ontology(spark, sf):
+    ont = stored.load(spark, _saved(spark, sf), "catalogue")
+    return _keys(sem_match(_parts(spark, sf), "term", "IS_A", "kind:gear", ont))
+
+
+def w57_system_tables(spark, sf):
+    return stored.system_table(spark, _saved(spark, sf), "relationships").groupBy("ontology", "relation").agg(F.count("*").alias("n"))
+
+
+def w58_layouts(spark, sf):
+    """One set of tables for each ontology, or one for all: the same facts by another scan."""
+    parts = []
+    for layout in stored.LAYOUTS:
+        rows = stored.relationships(spark, _saved(spark, sf, layout), "geo", layout)
+        parts.append(rows.groupBy("relation").agg(F.count("*").alias("n")).select(F.lit(layout).alias("layout"), "relation", "n"))
+    return parts[0].union(parts[1])
+
+
+def w59_sql_flag_and_path(spark, sf):
+    table(spark, sf, "part").select("p_partkey", "p_size", named("part:", F.col("p_partkey")).alias("item")).createOrReplaceTempView("parts_w59")
+    text = """select p_partkey, sem_match(item, 'IS_A', 'look:red', 'catalogue') as is_red, match_distance(1) as distance, match_path(1) as path
+        from parts_w59 where sem_match(item, 'IS_A', 'kind:gear', 'catalogue', 1) = 1 or p_size > 48 -- sem_match(item"""
+    return sem_sql(spark, text, {"catalogue": o.catalogue(spark, sf)})
+
+
+def w60_disjoint(spark, sf):
+    cat = o.catalogue(spark, sf)
+    apart = spark.createDataFrame([("kind:gear", "DISJOINT_WITH", "look:red")], "child string, relation string, ancestor string")
+    return infer.check_disjoint(cat.with_edges(cat.edges.union(apart)))
+
+
+def w67_client_walk(spark, sf):
+    found = baselines.client_walk(o.catalogue(spark, sf), ["IS_A"], "kind:gear")
+    return spark.createDataFrame([(t,) for t in sorted(found)], "term string")
+
+
+def w68_mapping_join(spark, sf):
+    segments = table(spark, sf, "customer").groupBy("c_mktsegment").agg(F.count("*").alias("n")).withColumn("segment", named("seg:", F.col("c_mktsegment")))
+    mapping = o.mapping(spark).edges.select(F.col("child").alias("a"), F.col("ancestor").alias("b"))
+    return baselines.mapping_join(segments, "segment", mapping).select("c_mktsegment", "n", F.col("b").alias("kind"))
+
+
+def w69_alias(spark, sf):
+    ont = o.catalogue(spark, sf).define_relation("RELATED", IS_A_OR_EQV)
+    return closure_rows(ont, None, "RELATED", "family:0").select("child", "distance")
+
+
+def w70_table_function(spark, sf):
+    register_table_function(o.geo(spark, sf), "PART_OF", "parts_of")
+    return spark.sql("select child, distance from parts_of('region:ASIA')")
+
+
+def w71_rel_clauses(spark, sf):
+    register_rel_clauses(spark)
+    return spark.sql("select clause, key, relation, negated from rel_clauses('A OR (B AND NOT C)')")
+
+
+def w72_equality_recall(spark, sf):
+    ont, parts = o.catalogue(spark, sf), _parts(spark, sf)
+    return measures.recall(baselines.equality(parts, "term", "kind:gear"), sem_match(parts, "term", "IS_A", "kind:gear", ont))
+
+
 def w51_restriction_classes(spark, sf):
     per_region = table(spark, sf, "nation").groupBy("n_regionkey").agg(F.count("*").cast("int").alias("min_card"))
     none = F.lit(None)

@@ -86,16 +86,61 @@ def test_simple_paths_by_rounds_equal_the_statement(spark):
 
 
 def test_upkeep_equals_rebuild(spark):
+    """Random graphs with cycles: deletions, then insertions, for all roots and for some only."""
     rng = random.Random(3)
-    for _ in range(2):
+    frame = lambda e: spark.createDataFrame(sorted(e) or [("", "")], "child string, ancestor string").where("child <> ''")
+    pairs = lambda rows: {(r.root, r.term): r.distance for r in rows.collect()}
+    for some in (None, {"n1", "n4"}):
         old = {(f"n{rng.randrange(6)}", f"n{rng.randrange(6)}") for _ in range(8)}
         gone, new = set(rng.sample(sorted(old), 2)), {(f"n{rng.randrange(6)}", f"n{rng.randrange(6)}") for _ in range(2)}
-        frame = lambda e: spark.createDataFrame(sorted(e), "child string, ancestor string")
-        pairs = lambda rows: {(r.root, r.term): r.distance for r in rows.collect()}
+        roots = None if some is None else spark.createDataFrame([(r,) for r in sorted(some)], "root string")
+        of = lambda found: {k: d for k, d in found.items() if some is None or k[0] in some}  # noqa: E731, B023
         known = closure.pairs(frame(old), strategy="seminaive")
-        left = deleted(known, frame(old - gone) if old - gone else frame(old).where("false"), frame(gone))
-        assert pairs(left) == reach(old - gone)
-        assert pairs(inserted(left, frame(new))) == reach((old - gone) | new)
+        known = known if roots is None else known.join(roots, "root", "left_semi")
+        left = deleted(known, frame(old - gone), frame(gone), roots)
+        assert pairs(left) == of(reach(old - gone))
+        assert pairs(inserted(left, frame((old - gone) | new), frame(new), roots)) == of(reach((old - gone) | new))
+
+
+def test_store_upkeep_follows_what_facts_mean(spark):
+    """One-hop clauses, mirror images, subproperties and facts that something else still implies."""
+    facts = [("a", "R", "b"), ("b", "R", "c"), ("a", "NEAR", "b"), ("b", "NEAR", "a"), ("x", "SUB", "y"), ("x", "R", "y"), ("p", "T", "q")]
+    ont = Ontology("t", spark.createDataFrame(facts, EDGE), {"R": Traits(), "NEAR": Traits(symmetric=True), "SUB": Traits(), "T": Traits(transitive=True)}, frozenset({("SUB", "R")}))
+    store = ClosureStore.build(ont, ["R", "NEAR", "T OR NEAR"], with_paths=True)
+    frame = lambda rows: spark.createDataFrame(rows, EDGE)
+    stored = lambda rel: {(r.root, r.term, r.distance) for r in store.relation(rel).collect()}
+    store.apply(inserts=frame([("c", "R", "d"), ("q", "T", "a")]), deletes=frame([("a", "NEAR", "b"), ("x", "SUB", "y")]), rebuild_share=9.0)
+    assert stored("R") == {("b", "a", 1), ("c", "b", 1), ("d", "c", 1), ("y", "x", 1)}
+    assert stored("NEAR") == {("a", "b", 1), ("b", "a", 1)}  # the fact the other way round is left
+    assert ("b", "p", 3) in stored("T OR NEAR")
+    store.apply("NEAR", deletes=spark.createDataFrame([("b", "a")], "child string, ancestor string"), rebuild_share=9.0)
+    assert stored("NEAR") == set() and ("b", "p", 3) not in stored("T OR NEAR")
+    store.apply("T", updates=spark.createDataFrame([("q", "a", "z")], "child string, ancestor string, new_ancestor string"), rebuild_share=9.0)
+    rows = {(r.root, r.term, r.distance, tuple(r.path)) for r in store.read("NEAR|T", True).collect()}
+    assert rows == {("q", "p", 1, ("q", "p")), ("z", "q", 1, ("z", "q")), ("z", "p", 2, ("z", "q", "p"))}
+
+
+def test_partial_store_takes_up_what_lies_below_a_new_edge(spark):
+    ont = Ontology("t", spark.createDataFrame([("x2", "IS_A", "x1"), ("x1", "IS_A", "top"), ("y1", "IS_A", "y2")], EDGE), {"IS_A": Traits(transitive=True)})
+    store = ClosureStore.build(ont, ["IS_A"], roots=spark.createDataFrame([("top",)], "root string"), with_paths=True)
+    store.apply("IS_A", inserts=spark.createDataFrame([("y2", "top")], "child string, ancestor string"), rebuild_share=9.0)
+    assert {(r.term, r.distance, len(r.path)) for r in store.read("IS_A", True).collect()} == {("x1", 1, 2), ("x2", 2, 3), ("y2", 1, 2), ("y1", 2, 3)}
+    store.apply("IS_A", deletes=spark.createDataFrame([("x1", "top")], "child string, ancestor string"), rebuild_share=9.0)
+    assert {r.term for r in store.lookup("IS_A", "top").collect()} == {"y2", "y1"}
+
+
+def test_best_path_of_a_graph_with_very_many_paths(spark):
+    """Thirty layers of diamonds: a thousand million paths, sixty-one levels, one best path a pair."""
+    rows = [(f"{i + 1:02d}", "IS_A", f"{i:02d}{s}") for i in range(30) for s in "ab"] + [(f"{i:02d}{s}", "IS_A", f"{i:02d}") for i in range(30) for s in "ab"]
+    ont = Ontology("t", spark.createDataFrame(rows, EDGE), {"IS_A": Traits(transitive=True)}, acyclic=True)
+    (last,) = closure_rows(ont, "30", "IS_A", "00", paths="best").collect()
+    assert last.distance == 60 and last.path == "/".join(x for i in range(30) for x in (f"{i:02d}", f"{i:02d}a")) + "/30"
+    up = closure_rows(ont, "30", "IS_A", None, paths="best").where("ancestor = '00'").first()
+    assert up.path == last.path
+    with pytest.raises(ValueError, match="more than 1000 paths"):
+        closure_rows(ont, None, "IS_A", "00", paths="all", max_paths=1000)
+    with pytest.raises(ValueError, match="more than 5 edges"):
+        closure_rows(ont, "30", "IS_A", None, paths="all", max_depth=5)
 
 
 @pytest.fixture(scope="module")
@@ -141,6 +186,92 @@ def test_store_agrees_and_partial_store_misses(spark, food):
     assert ids(sem_match(served, "cuisine", "IS_A", "western", ont, store=store)) == [1, 2, 12, 14]
 
 
+def test_mechanisms_agree_and_have_their_own_plans(spark, food, tmp_path):
+    from conceptframe.functions.sqlfront import explain_match
+    from conceptframe.operators.store import TermIndex
+
+    ont, served = food
+    place = str(tmp_path / "served")
+    served.repartition(3, "r").write.parquet(place)
+    table = spark.read.parquet(place)
+    store, index = ClosureStore.build(ont, ["IS_A", "EQV"], with_paths=True), TermIndex.create(place, "cuisine", spark)
+    plans = {}
+    for mode in ("traverse", "closure_probe", "index", "auto"):
+        found = sem_match(table, "cuisine", "IS_A", "latin", ont, mode=mode, store=store, index=index)
+        assert ids(found) == [2, 12, 14], mode
+        plans[mode] = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "LeftSemi" in plans["traverse"] and "__root" in plans["closure_probe"] and "modified" in plans["index"]
+    index.cluster()
+    assert ids(index.match_clustered(store.lookup("IS_A", "latin"))) == [2, 12, 14]
+    m = MatchFrame(table).match("cuisine", "IS_A", "western", ont, 1, store=store, index=index)
+    assert {(r.r, r.d, r.p) for r in m.df.select("r", m.match_distance(1).alias("d"), m.match_path(1).alias("p")).collect() if r.r == 12} == {(12, 2, "western/latin/salsa")}
+    assert {r.path for r in closure_rows(ont, None, "IS_A", "latin", paths="best", store=store).collect()} == {"latin/salsa", "latin/tapas"}
+    assert "mechanism: index" in explain_match(ont, "IS_A", "latin", store, index) and "mechanism: traverse" in explain_match(ont, "IS_A OR EQV", "latin", store, index)
+    for bad in ({"mode": "index", "store": store}, {"mode": "closure_probe"}):
+        with pytest.raises(ValueError):
+            sem_match(table, "cuisine", "IS_A", "latin", ont, **bad)
+    more = str(tmp_path / "more")
+    spark.createDataFrame([(12, "tapas"), (17, "salsa")], "r int, cuisine string").write.parquet(more)
+    index.replace(place, "r in (2, 12)", more)
+    assert sorted(r.term for r in index.rows().collect()) == ["american", "brazilian", "chinese", "salsa", "tapas", "tapas", "unknown"]
+    again = TermIndex.open(spark, index.path) if index.save() is None else None
+    assert again.rows().count() == 7
+
+
+def test_an_index_refuses_files_that_changed(spark, tmp_path):
+    import os
+
+    from conceptframe.operators.store import TermIndex
+
+    place = str(tmp_path / "t")
+    spark.createDataFrame([("a",), ("b",)], "x string").coalesce(1).write.parquet(place)
+    index = TermIndex.create(place, "x", spark)
+    terms = spark.createDataFrame([("a", 1)], "term string, distance int")
+    assert index.match(spark.read.parquet(place), terms).count() == 1
+    for f in os.listdir(place):
+        if f.endswith(".parquet"):
+            os.utime(f"{place}/{f}", (1, 1))
+    with pytest.raises(Exception, match="older than"):
+        index.match(spark.read.parquet(place), terms).collect()
+
+
+def test_store_answers_for_equal_individuals(spark):
+    ont = infer_same_as(Ontology("t", spark.createDataFrame([("a", "KEY", "k"), ("b", "KEY", "k"), ("c", "IS_A", "b"), ("b", "IS_A", "top")], EDGE), {"KEY": Traits(inverse_functional=True), "IS_A": Traits(transitive=True)}))
+    store = ClosureStore.build(ont, ["IS_A"])
+    rows = spark.createDataFrame([(1, "a"), (2, "b"), (3, "c"), (4, "top")], "r int, t string")
+    for kept in (None, store):
+        assert ids(sem_match(rows, "t", "IS_A", "top", ont, store=kept)) == [1, 2, 3]
+        assert ids(sem_match(rows, "t", "IS_A", "b", ont, store=kept)) == [3]
+    assert ids(sem_match(rows, "t", "IS_A", "top", ont, store=store, mode="closure_probe")) == [1, 2, 3]
+
+
+def test_profile_check(spark):
+    from conceptframe.operators.infer import validate_profile
+
+    edges = spark.createDataFrame([("a", "R", "b")], EDGE)
+    validate_profile(Ontology("t", edges, {"R": Traits(transitive=True)}))
+    with pytest.raises(ValueError, match="transitive and functional"):
+        validate_profile(Ontology("t", edges, {"R": Traits(transitive=True, functional=True)}))
+    with pytest.raises(ValueError, match="undeclared"):
+        validate_profile(Ontology("t", edges, {"S": Traits()}))
+
+
+def test_stored_ontologies_come_back_whole(spark, tmp_path):
+    from conceptframe.sources import stored
+
+    edges = spark.createDataFrame([("a", "R", "b"), ("b", "R", "c")], EDGE)
+    same = spark.createDataFrame([("a", "a"), ("z", "a")], "member string, canonical string")
+    ont = Ontology("t", edges, {"R": Traits(transitive=True, domain="d"), "S": Traits(symmetric=True)}, frozenset({("S", "R")}), frozenset({("R", "S")}), same, aliases={"Q": "R OR S"}, acyclic=True)
+    for layout in stored.LAYOUTS:
+        path = str(tmp_path / layout)
+        stored.save_all(path, ont, layout=layout)
+        again = stored.load(spark, path, "t", layout)
+        assert (again.properties, again.sub_of, again.inverse_sub, again.aliases, again.acyclic) == (ont.properties, ont.sub_of, ont.inverse_sub, ont.aliases, True)
+        assert sorted(again.edges.collect()) == sorted(edges.collect()) and again.same_as.count() == 2
+        assert stored.load(spark, path, stored.BOOT, layout).properties == stored.bootstrap(spark).properties
+    assert {r.name for r in stored.visible(spark, str(tmp_path / "shared")).collect()} == {"t", "bootstrap"}
+
+
 def test_same_as_by_functional_and_inverse_functional(spark):
     edges = [("a", "KEY", "k1"), ("b", "KEY", "k1"), ("a", "MOTHER", "m"), ("b", "MOTHER", "n"), ("c", "KEY", "k2")]
     ont = infer_same_as(Ontology("t", spark.createDataFrame(edges, EDGE), {"KEY": Traits(inverse_functional=True), "MOTHER": Traits(functional=True)}))

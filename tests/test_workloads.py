@@ -2,7 +2,7 @@ import duckdb
 import pytest
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SAMPLE = ["w02_match_simple", "w05_order_by_distance", "w06_paths", "w09_cnf", "w14_in_subquery", "w21_expand_any_between", "w27_index_delete", "w29_closure_delete", "w33_subproperty_inverse", "w37_same_as_match", "w48_owl_roundtrip", "w50_stream_match"]
+SAMPLE = ["w02_match_simple", "w05_order_by_distance", "w06_paths", "w09_cnf", "w14_in_subquery", "w21_expand_any_between", "w27_index_delete", "w29_closure_delete", "w33_subproperty_inverse", "w37_same_as_match", "w48_owl_roundtrip", "w50_stream_match", "w05b_distance_by_index", "w28b_onehop_insert", "w28c_partial_insert", "w29b_symmetric_delete", "w29c_closure_update", "w38_exp_expand_sweep", "w59_sql_flag_and_path", "w65_stream_index", "w66_stream_closure"]
 
 
 def rows(frame):
