@@ -28,7 +28,7 @@ FIT_ROWS = 20_000
 BUCKETS = 1 << 15
 ORDERS = (2, 3)
 _LETTER = re.compile(r"[^\W\d_]")
-_SLAB = 1 << 20
+_SLAB = 1 << 18
 _PRIME = np.uint32(0x9E3779B1)
 
 
@@ -76,13 +76,29 @@ class NaiveBayes:
         self.languages, self.log_p, self.prior = languages, log_p, prior
 
     def score(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """-> (index of the likeliest language, its posterior) of each text."""
-        n, k = len(texts), len(self.languages)
-        totals = np.zeros((n, k))
+        """-> (index of the likeliest language, its posterior) of each text.
+
+        The n-grams of many texts are gathered as one sparse batch, a slab at a time: the matrix rows of all of
+        them are taken at once and summed by text."""
+        totals = np.zeros((len(texts), len(self.languages)))
+        held, owner, size = [], [], 0
+
+        def gather() -> None:
+            rows = np.take(self.log_p, np.concatenate(held), axis=0)
+            starts = np.cumsum([0, *map(len, held[:-1])])
+            np.add.at(totals, owner, np.add.reduceat(rows, starts, axis=0, dtype=np.float64))
+
         for i, text in enumerate(texts):
             grams = hashed(text, len(self.log_p))
             for at in range(0, len(grams), _SLAB):
-                totals[i] += np.take(self.log_p, grams[at : at + _SLAB], axis=0).sum(axis=0, dtype=np.float64)
+                held.append(grams[at : at + _SLAB])
+                owner.append(i)
+                size += len(held[-1])
+                if size >= _SLAB:
+                    gather()
+                    held, owner, size = [], [], 0
+        if held:
+            gather()
         totals += self.prior
         best = totals.argmax(axis=1)
         return best, 1 / np.exp(totals - totals.max(axis=1, keepdims=True)).sum(axis=1)
