@@ -1,17 +1,19 @@
-"""Exact top-k search by integer inner product, in the manner of MaxScore.
+"""Exact top-k search by integer inner product, by MaxScore.
 
 A component is a term, and floor(scale * x) its weight. Vectors are gathered into shards, which hold
 a dimension-major matrix of integer weights (the postings) and each term's largest and smallest
 weight. For a query, a term's score bound is what it can add at most in the shard. Terms are taken
-in descending order of bound; the first ones are essential: their postings are traversed for all
-vectors of the shard. The others are probed only for vectors that can still reach the k-th best
-score, a block of terms at a time, with the sum of the remaining bounds deciding. A shard meets the
+in descending order of bound. The essential terms are the shortest run of them after which the bounds
+of all others together stay below the k-th best score known: a vector that only the others speak for
+can't compete. Essential postings are traversed for all vectors of the shard; the others are probed, a
+few at a time, only for vectors that can still reach that score, which rises as full scores become
+known and is handed on to the next shard that the task meets. A shard meets the
 queries in blocks, and the best of all shards are merged by a ranking that keeps k rows of a query
 in every task.
 
-Ties go to the smaller id. Vectors that are null, empty, of another length than most, or hold a null
-or non-finite component take no part. Rows with one vec_id are one query; rows with the query's own
-vec_id are no candidates of it. Empty input gives no rows.
+Ties go to the smaller id. Vectors that are null, empty, or hold a null or non-finite component take no
+part; others meet those of their own length only. Rows with one vec_id are one query; rows with the
+query's own vec_id are no candidates of it. Empty input gives no rows.
 """
 
 from __future__ import annotations
@@ -24,6 +26,8 @@ from pyspark.sql import functions as F
 from conceptframe.functions.runtime import arrow_map
 
 SHARD, BLOCK, STEP = 8192, 1024, 8
+#: Queries whose best scores a task remembers; forgetting them costs time only.
+_REMEMBERED = 100_000
 
 
 def weights(vectors: DataFrame, vector: str = "embedding", scale: int = 256) -> DataFrame:
@@ -63,37 +67,41 @@ class Shard:
     def __init__(self, ids: np.ndarray, w: np.ndarray):
         """w: vectors x terms, integers; kept as doubles while every score stays below 2**53."""
         self.ids = ids
-        self.exact = bool(len(w)) and float(np.abs(w).max()) < 2**22
-        self.postings = np.ascontiguousarray(w.T, np.float64 if self.exact else np.int64)
+        self.small = bool(len(w)) and float(np.abs(w).max()) < 2**22
+        self.postings = np.ascontiguousarray(w.T, np.float64 if self.small else np.int64)
         self.most, self.least = w.max(axis=0), w.min(axis=0)
 
-    def top(self, own: int, q: np.ndarray, k: int, step: int = STEP) -> list[tuple[int, int]]:
-        """The k best (score, id) of the shard for one query, and how ties go."""
-        if not self.exact or float(np.abs(q).max()) >= 2**22:
-            q = q.astype(np.int64)
-            scores, at = q @ self.postings.astype(np.int64), np.arange(len(self.ids))
-        else:
-            q = q.astype(np.float64)
-            bound = np.maximum(q * self.most, q * self.least)
-            order = np.argsort(-np.abs(bound), kind="stable")
-            rest = np.append(np.cumsum(bound[order][::-1])[::-1], 0.0)
-            d = min(2 * step, len(order))
-            at, scores = np.arange(len(self.ids)), q[order[:d]] @ self.postings[order[:d]]
-            others = self.ids != own
-            at, scores = at[others], scores[others]
-            need = -np.inf
-            if len(at) > 4 * k and d < len(order):
-                lead = at[np.argpartition(-scores, 2 * k)[: 2 * k]]
-                need = np.partition(q @ self.postings[:, lead], -k)[-k]
-            while d < len(order) and len(at):
-                alive = scores + rest[d] >= need
-                at, scores = at[alive], scores[alive]
-                terms = order[d : d + step]
-                scores = scores + q[terms] @ self.postings[np.ix_(terms, at)] if len(at) < len(self.ids) else scores + q[terms] @ self.postings[terms][:, at]
-                d += step
+    def top(self, own: int, q: np.ndarray, k: int, need: float = -np.inf, step: int = STEP) -> list[tuple[int, int]]:
+        """The k best (score, id) of the shard for one query, of those that reach `need`, and how ties go."""
+        kind = np.float64 if self.small and float(np.abs(q).max()) < 2**22 else np.int64
+        postings, q = self.postings.astype(kind, copy=False), q.astype(kind)
+        bound = np.maximum(q * self.most.astype(kind), q * self.least.astype(kind))
+        order = np.argsort(-bound, kind="stable")
+        rest = np.append(np.cumsum(bound[order][::-1])[::-1], kind(0))
+        at = np.flatnonzero(self.ids != own)
+        d = min(step, len(order))
+        scores = q[order[:d]] @ postings[order[:d]][:, at]
+        if len(at) > 4 * k:
+            # full scores of the leaders after the first terms: the k-th of them is reached by k vectors
+            lead = at[np.argpartition(-scores, 2 * k)[: 2 * k]]
+            need = max(need, np.partition(q @ postings[:, lead], -k)[-k])
+        essential = max(d, int(np.argmax(rest < need)) if rest[-1] < need else len(order))
+        if essential > d:
+            terms = order[d:essential]
+            scores, d = scores + q[terms] @ postings[terms][:, at], essential
+        while True:
+            alive = scores + rest[d] >= need
+            at, scores = at[alive], scores[alive]
+            if d >= len(order) or not len(at):
+                break
+            terms = order[d : d + step]
+            scores = scores + q[terms] @ postings[np.ix_(terms, at)]
+            d += step
+            if d < len(order) and len(at) > 4 * k:
+                lead = np.argpartition(-scores, k)[:k]
+                need = max(need, (q @ postings[:, at[lead]]).min())
+            d = min(d, len(order))
         ids = self.ids[at]
-        keep = ids != own
-        ids, scores = ids[keep], scores[keep]
         if len(ids) > k:
             floor = np.partition(scores, -k)[-k]
             ids, scores = ids[scores >= floor], scores[scores >= floor]
@@ -102,17 +110,27 @@ class Shard:
 
 
 def _meet(k: int):
-    """mapInArrow body over (shard, block) pairs: every query of the block against the shard."""
+    """mapInArrow body over (shard, block) pairs: every query of the block against the shard. The k best scores
+    that a task has seen for a query, by different vectors, bound what later shards must reach."""
 
     def run(batches):
         last, shard = None, None
+        seen: dict[int, dict[int, int]] = {}
         for batch in batches:
             for r in batch.to_pylist():
                 key = (r["ids"], len(r["w"]))
                 if key != last:
                     shard, last = Shard(np.frombuffer(r["ids"], "<i8"), np.frombuffer(r["w"], "<i8").reshape(-1, r["width"])), key
                 own, q = np.frombuffer(r["q_ids"], "<i8"), np.frombuffer(r["q_w"], "<i8").reshape(-1, r["width"])
-                rows = [(int(i), v, s) for i, x in zip(own, q) for s, v in shard.top(int(i), x, k)]
+                rows = []
+                if len(seen) > _REMEMBERED:
+                    seen.clear()
+                for i, x in zip(own.tolist(), q):
+                    known = seen.setdefault(i, {})
+                    found = shard.top(i, x, k, min(known.values()) if len(known) == k else -np.inf)
+                    rows += [(i, v, s) for s, v in found]
+                    merged = known | {v: max(s, known.get(v, s)) for s, v in found}
+                    seen[i] = dict(sorted(merged.items(), key=lambda e: -e[1])[:k])
                 a, b, c = zip(*rows) if rows else ((), (), ())
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, c)], ["query_id", "vec_id", "score"])
 
