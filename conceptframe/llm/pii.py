@@ -1,9 +1,12 @@
 """Personal data by bootstrapped contextual extraction.
 
 Fixed expressions find the seeds: e-mail addresses, IP addresses, card and phone numbers. The words
-around a seed make lexical patterns (two words before; one before and one after). Strings that look
+around a seed make lexical patterns (two words before; one before and one after; a label that ends in a
+colon or equals sign). Strings that look
 like an identifier but fail the fixed expressions - written-out addresses, numbers with other
-separators, wrong check digits, no plus sign - are the instances that may be discovered. Patterns
+separators, wrong check digits, no plus sign - are the instances that may be discovered. Secrets are a
+fifth kind: opaque strings of letters and digits, of which those assigned to a word for a credential are
+the seeds; they are listed apart from the four kinds. Patterns
 and instances form a graph, scored in turns: a pattern by the share of its instances that are trusted,
 an instance by the patterns that hold it (noisy or), until no score rises: instances found in one
 round vouch for patterns that no seed has. Instances above a threshold add their spans; the
@@ -27,6 +30,7 @@ from conceptframe.functions.runtime import arrow_map, materialize
 from conceptframe.llm.common import ROW, carry, uncarry
 
 KINDS = ("email", "ip", "card", "phone")
+SECRET = len(KINDS)
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+")
 # a run of digits is entered at its start only, which changes no leftmost match and keeps time linear
@@ -39,6 +43,10 @@ _WRITTEN_AT = re.compile(r"@| ?[\[(]at[\])] ?", re.IGNORECASE)
 _WRITTEN_DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:(?:\.| ?[\[(]dot[\])] ?)[A-Za-z0-9-]+)*", re.IGNORECASE)
 _FOUR = re.compile(r"([0-9]{1,3})( ?\[\.\] ?|[-_:,/])([0-9]{1,3})\2([0-9]{1,3})\2([0-9]{1,3})")
 _LETTERS = re.compile(r"[^\W\d_]+")
+_OPAQUE = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}+")
+_LABEL = re.compile(r"([^\W\d_]+)[\"']?\s*[:=]+>?\s*[\"'(<]*\Z")
+#: Fixed words for a credential, as the end of a label.
+_CREDENTIAL = re.compile(r"(?:token|secret|password|passwd|passphrase|apikey|key|credential|credentials)\Z", re.IGNORECASE)
 _NEAR = 80
 #: Scores that rise by less have settled.
 _SETTLED = 1e-6
@@ -97,14 +105,25 @@ def lookalikes(text: str) -> list[tuple[int, int, int]]:
             found.append((2, *m.span()))
         elif 7 <= n <= 12:
             found.append((3, *m.span()))
+    for m in _OPAQUE.finditer(text):
+        if _DIGIT.search(m[0]) and _LETTERS.search(m[0]):
+            found.append((SECRET, *m.span()))
     return found
 
 
+def is_credential(text: str, start: int) -> bool:
+    """Whether what starts there is assigned to a word for a credential."""
+    label = _LABEL.search(text[max(0, start - _NEAR) : start])
+    return bool(label and _CREDENTIAL.search(label[1]))
+
+
 def contexts(text: str, start: int, end: int) -> list[str]:
-    """The lexical patterns around a span: two words before; one before and one after."""
+    """The lexical patterns around a span: two words before; one before and one after; a label before."""
+    label = _LABEL.search(text[max(0, start - _NEAR) : start])
     before = _LETTERS.findall(text[max(0, start - _NEAR) : start].lower())[-2:]
     after = _LETTERS.findall(text[end : end + _NEAR].lower())[:1]
     found = [f"{before[0]} {before[1]} _"] if len(before) == 2 else []
+    found += [f"{label[1].lower()}: _"] if label else []
     return found + [f"{before[-1]} _ {after[0]}"] if before and after else found
 
 
@@ -133,7 +152,7 @@ def read(text: str | None) -> tuple[list, list]:
     for k, a, b in lookalikes(text):
         at = bisect.bisect_left(starts, b) - 1  # the last seed that starts before the end
         if at < 0 or taken[at][1] <= a:
-            instances.append((k, a, b, False))
+            instances.append((k, a, b, k == SECRET and is_credential(text, a)))
     return seeds, [(k, a, b, _key(f"{k}:{text[a:b].lower()}"), seed, sorted({_key(f"{k}:{p}") for p in contexts(text, a, b)})) for k, a, b, seed in instances]
 
 
@@ -189,14 +208,20 @@ def trusted_instances(scanned: DataFrame, rounds: int | None = None, min_instanc
 
 
 def _span_text(spans) -> F.Column:
-    kind = lambda s: F.element_at(F.array(*[F.lit(k) for k in KINDS]), s["kind"] + 1)
+    kind = lambda s: F.element_at(F.array(*[F.lit(k) for k in (*KINDS, "secret")]), s["kind"] + 1)
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", kind(s), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
+def _stated() -> F.Column:
+    """Instances that are seeds but none of the four kinds'."""
+    return F.transform(F.filter("instances", lambda i: i["seed"] & (i["kind"] == SECRET)), lambda i: F.struct(i["kind"].alias("kind"), i["start"].alias("start"), i["end"].alias("end")))
+
+
 def detect(docs: DataFrame, rounds: int | None = None) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, seeds, spans (seeds and discoveries, by kind and start)."""
-    scanned = materialize(scan(docs, "doc_id"), "pii").withColumn("row_id", F.monotonically_increasing_id())
-    scanned = materialize(scanned, "pii")
+    """docs(doc_id, text) -> doc_id, seeds, spans (seeds and discoveries of the four kinds, by kind and
+    start), secrets (the same of the fifth)."""
+    # ids of rows are written with them, so they don't change when a task is repeated
+    scanned = materialize(scan(docs, "doc_id").withColumn("row_id", F.monotonically_increasing_id()), "pii")
     keys = trusted_instances(scanned, rounds)
     added = (
         scanned.select("row_id", F.explode(F.filter("instances", lambda i: ~i["seed"])).alias("i"))
@@ -205,19 +230,20 @@ def detect(docs: DataFrame, rounds: int | None = None) -> DataFrame:
         .groupBy("row_id")
         .agg(F.collect_list("span").alias("added"))
     )
-    both = F.array_sort(F.concat("seeds", F.coalesce("added", F.array().cast(SPANS))))
-    return scanned.select("row_id", "doc_id", "seeds").join(added, "row_id", "left").select("doc_id", "seeds", both.alias("spans"))
+    every = F.array_sort(F.concat("seeds", "stated", F.coalesce("added", F.array().cast(SPANS))))
+    both = scanned.select("row_id", "doc_id", "seeds", _stated().alias("stated")).join(added, "row_id", "left").select("doc_id", "seeds", every.alias("every"))
+    return both.select("doc_id", "seeds", F.filter("every", lambda s: s["kind"] < SECRET).alias("spans"), F.filter("every", lambda s: s["kind"] == SECRET).alias("secrets"))
 
 
 def digest(docs: DataFrame) -> DataFrame:
-    """Counts and digest of the seeds' spans, and all spans as text."""
+    """Counts and digest of the seeds' spans, all spans as text, and how many there are, secrets included."""
     found = detect(docs)
 
     def count(kind: int) -> F.Column:
         return F.size(F.filter("seeds", lambda s: s["kind"] == kind)).cast("long")
 
     counts = [count(k).alias(f"n_{name}") for k, name in enumerate(KINDS)]
-    return found.select("doc_id", *counts, F.sha2(_span_text("seeds"), 256).alias("base_sha256"), _span_text("spans").alias("spans"))
+    return found.select("doc_id", *counts, F.sha2(_span_text("seeds"), 256).alias("base_sha256"), _span_text("spans").alias("spans"), F.size("secrets").cast("long").alias("n_secret"), (F.size("spans") + F.size("secrets")).cast("long").alias("n_found"))
 
 
 def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
@@ -225,7 +251,7 @@ def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
     out, at = [], 0
     for start, end, kind in sorted((a, b, k) for k, a, b in spans):
         if start >= at:
-            out += [text[at:start], f"<{KINDS[kind].upper()}>"]
+            out += [text[at:start], f"<{(*KINDS, 'secret')[kind].upper()}>"]
         at = max(at, end)
     return "".join(out) + text[at:]
 
@@ -235,7 +261,7 @@ def mask(docs: DataFrame, rounds: int | None = None) -> DataFrame:
     keys = trusted_instances(scan(docs), rounds)
     scanned = scan(carry(docs, "text"), ROW)
     alike = F.filter("instances", lambda i: ~i["seed"])
-    plain = scanned.where(F.size(alike) == 0).select(ROW, F.col("seeds").alias("spans"))
+    plain = scanned.where(F.size(alike) == 0).select(ROW, F.concat("seeds", _stated()).alias("spans"))
     # rows of equal id and text have equal spans
     unsure = scanned.where(F.size(alike) > 0).withColumn("id", F.struct(F.col(f"{ROW}.doc_id"), F.sha2(f"{ROW}.text", 256)))
     added = (
@@ -243,7 +269,7 @@ def mask(docs: DataFrame, rounds: int | None = None) -> DataFrame:
         .join(keys, "key").groupBy("id").agg(F.collect_set("span").alias("added"))
     )
     on = added.select(F.col("id").alias("other"), "added")
-    rest = unsure.join(on, F.col("id").eqNullSafe(F.col("other")), "left").select(ROW, F.concat("seeds", F.coalesce("added", F.array().cast(SPANS))).alias("spans"))
+    rest = unsure.join(on, F.col("id").eqNullSafe(F.col("other")), "left").select(ROW, F.concat("seeds", _stated(), F.coalesce("added", F.array().cast(SPANS))).alias("spans"))
     rows = plain.union(rest)
 
     def run(batches):
