@@ -2,15 +2,20 @@
 
 Sets are cut into size bands so wide that two similar sets lie in one band or in neighbours. For each
 pair of neighbours the largest symmetric difference of a similar pair is a number k that follows from
-the sizes. The shingle domain is hashed into k + 2 parts, so a similar pair agrees wholly on at
-least two of them, and a set's signatures are the hashes of its parts (with the subset level of the
-enumeration at one subset a part). Parts that are empty say nothing and are left out, unless a
-set has more than one of them: then all are kept, so that no similar pair is missed.
-
-Documents with the same shingles form one class; only classes get signatures. A bucket of equal
-signatures is not expanded into pairs: each member meets the bucket's smallest one, the pivot, and
-each such candidate that a parity sketch of the sets doesn't rule out is verified on the texts
-themselves. The links found join components. Only buckets that still hold several components go on:
+the sizes. The shingle domain is hashed into n1 parts, each of them into n2 smaller ones. Of the n1
+parts at least spare + 1 hold at most k2 differences of a similar pair, and in such a part the pair
+agrees wholly on some n2 - k2 of the smaller ones: every subset of that many, of every part, gives one
+signature, the hash of what the set has in it. (n1, n2, k2) follow from the band: the fewest signatures,
+weighed by how often two sets agree by chance. Subsets in which a set has nothing say nothing and are
+left out; a set that has such subsets in more than `spare` parts keeps them, so that no pair is missed.
+
+Documents with the same words form one class; only classes get signatures. A task sorts the signatures
+of many classes at once: members of one bucket in it meet the smallest of them, and only that one
+travels, so a signature that very many sets share is one entry a run. What travels is packed: sorted
+signatures as differences, the classes beside them, cut into blocks of the signature space. In each
+block the smallest member of a bucket, the pivot, meets the others. Such a candidate that a parity
+sketch of the sets doesn't rule out is verified on the texts themselves, and links join components.
+Only buckets that still hold several components go on:
 their members are compared by sketches, block against block: for pairs that would join all
 components that may be joined, then, where some of these fail, by longer sketches for the same, and
 at last for all pairs of components that are still apart; the pairs found are verified on the texts
@@ -24,6 +29,8 @@ rows that share a doc_id count as one document; a null doc_id has a null compone
 from __future__ import annotations
 
 import functools
+import itertools
+import math
 import re
 
 import numpy as np
@@ -32,17 +39,19 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import arrow_map, broadcast_if_small, materialize
+from conceptframe.functions.runtime import arrow_map, broadcast_if_small, discard, materialize, release
 from conceptframe.llm.common import ROW, carry, uncarry
 from conceptframe.plans.components import connected_components
 
 _WORDS = re.compile(rb"[^ \t-\r]+")
 _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
-#: Parts beyond the difference bound: a similar pair agrees on this many more than one part.
-SPARE = 1
+#: What a chance agreement of two sets costs, in signatures: it weighs selectivity against their number.
+CHANCE = 50
+#: Signatures sorted at once by a task, and those of one block of the signature space.
+RUN, IN_BLOCK = 500_000, 1_000_000
 #: Sketch bits a hash where a bucket stays unsettled. Few hashes then share a bit, so hardly any pair
 #: but those right at the threshold passes the sketches and fails on the texts.
-LONG = 8
+LONG = 4
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -87,28 +96,69 @@ def band(size: int, percent: int) -> tuple[int, int, int]:
         i, low = i + 1, high + 1
 
 
+@functools.lru_cache(maxsize=1 << 16)
+def band_start(index: int, percent: int) -> int:
+    """Least size of a band; 1 below the first."""
+    low = 1
+    for _ in range(index):
+        low = low * 100 // percent + 1
+    return low
+
+
 def difference_bound(size: int, percent: int) -> int:
     """Largest symmetric difference of two sets of at most that size with that similarity."""
     return 2 * size * (100 - percent) // (100 + percent)
 
 
+@functools.lru_cache(maxsize=1 << 16)
+def scheme(low: int, high: int, percent: int) -> tuple[int, int, int, int]:
+    """(n1, n2, k2, spare) for pairs of sets of low to high members.
+
+    At most k // (k2 + 1) parts hold more than k2 differences, so spare + 1 parts of n1 are left. A set of
+    `low` members has about n1 * weak parts with an empty subset; spare is that and three deviations more."""
+    k, best = difference_bound(high, percent), None
+    for k2 in range(min(k, 1), min(k, 3) + 1):
+        for n2 in range(k2 + 1, k2 + 5) if k2 else (1,):
+            ways, least = math.comb(n2, k2), k // (k2 + 1) + 1
+            seen = low * (n2 - k2) / n2 / least
+            weak = least * min(1.0, ways * math.exp(-seen))
+            spare = math.ceil(weak + 3 * math.sqrt(weak)) if weak > 0.01 else 0
+            spare = min(spare, least)
+            n1 = least + spare
+            seen = low * (n2 - k2) / n2 / n1
+            cost = n1 * ways * (1 + CHANCE * math.exp(-seen))
+            if best is None or cost < best[0]:
+                best = (cost, (n1, n2, k2, spare))
+    return best[1]
+
+
+@functools.lru_cache(maxsize=64)
+def _left_out(n2: int, k2: int) -> np.ndarray:
+    return np.array(list(itertools.combinations(range(n2), k2)), np.int64).reshape(math.comb(n2, k2), k2)
+
+
 def signatures(hashes: np.ndarray, percent: int) -> np.ndarray:
     """Signatures of a set, for its band with the band below and with the band above."""
     i, high, above = band(len(hashes), percent)
-    out = []
+    out, mixed = [], _mix(hashes)
     for group, limit in ((i, high), (i + 1, above)):
-        k = difference_bound(limit, percent)
-        parts = k + 1 + (SPARE if k else 0)
-        part = (hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)
+        low = band_start(group - 1, percent)
+        n1, n2, k2, spare = scheme(low, limit, percent)
+        parts = n1 * n2
+        part = ((hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
         # hashes ascend, and so do their parts
-        start = np.flatnonzero(np.diff(part, prepend=np.uint64(parts)))
-        sums = np.add.reduceat(_mix(hashes), start)
-        used = part[start]
-        if parts - len(used) > SPARE:
-            every = np.zeros(parts, np.uint64)
-            every[used.astype(np.int64)] = sums
-            used, sums = np.arange(parts, dtype=np.uint64), every
-        out.append(_mix(sums * _M1 + _mix(used + np.uint64(group << 32))))
+        start = np.flatnonzero(np.diff(part, prepend=-1))
+        sums, sizes = np.zeros(parts, np.uint64), np.zeros(parts, np.int64)
+        sums[part[start]] = np.add.reduceat(mixed, start)
+        sizes[part[start]] = np.diff(start, append=len(part))
+        sums, sizes = sums.reshape(n1, n2), sizes.reshape(n1, n2)
+        gone = _left_out(n2, k2)
+        held = sizes.sum(axis=1)[:, None] - sizes[:, gone].sum(axis=2)
+        sums = sums.sum(axis=1, dtype=np.uint64)[:, None] - sums[:, gone].sum(axis=2, dtype=np.uint64)
+        place = np.arange(held.size, dtype=np.uint64)
+        sums = _mix(sums.ravel() * _M1 + _mix(place + np.uint64(group << 32)))
+        empty = held == 0
+        out.append(sums if empty.any(axis=1).sum() > spare else sums[~empty.ravel()])
     return np.concatenate(out)
 
 
@@ -128,26 +178,155 @@ def folded(sketch: bytes, size: int) -> np.ndarray:
     return out
 
 
-def described(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_shingles, f1, f2 (fingerprint of the set), sketch, signatures."""
+def _digest(words: list[bytes]) -> tuple[int, int]:
+    """Hash of words in their order."""
+    return tuple(np.frombuffer(xxhash.xxh3_128_digest(b" ".join(words)), "<i8").tolist())
+
+
+def worded(docs: DataFrame, width: int) -> DataFrame:
+    """docs(doc_id, text) -> doc_id, n_words, k1, k2 (_digest, null without words), n_alone (set size where
+    the id is null: such rows take no further part)."""
 
     def run(batches):
         for batch in batches:
-            n, f1, f2, sketch, sigs = [], [], [], [], []
-            for text in batch.column(1):
-                h = shingle_hashes(words_of(text.as_py()), width)
-                n.append(len(h))
-                f1.append(int(_mix(h).sum(dtype=np.uint64).astype(np.int64)) if len(h) else 0)
-                f2.append(int(np.bitwise_xor.reduce(_mix(h * _M1)).astype(np.int64)) if len(h) else 0)
-                sketch.append(parity_sketch(h) if len(h) else None)
-                sigs.append(signatures(h, percent).view(np.int64) if len(h) else np.zeros(0, np.int64))
-            offsets = np.cumsum([0, *map(len, sigs)], dtype=np.int32)
-            flat = pa.array(np.concatenate(sigs) if sigs else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.array(sketch, pa.binary()), pa.ListArray.from_arrays(offsets, flat)], ["doc_id", "n_shingles", "f1", "f2", "sketch", "signatures"]
-            )
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_shingles long, f1 long, f2 long, sketch binary, signatures array<long>")
+            n, keys, alone = [], [], []
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+                words = words_of(text.as_py())
+                n.append(len(words))
+                keys.append(_digest(words) if words else (None, None))
+                alone.append(len(shingle_hashes(words, width)) if doc_id is None else None)
+            k1, k2 = zip(*keys) if keys else ((), ())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x, pa.int64()) for x in (n, k1, k2, alone))], ["doc_id", "n_words", "k1", "k2", "n_alone"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).transform(arrow_map, run, "doc_id long, n_words long, k1 long, k2 long, n_alone long")
+
+
+def _planes(values: np.ndarray, width: int) -> bytes:
+    """The low bytes of every value, then the next ones, and so on: planes of like bytes compress."""
+    return np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes()
+
+
+def _unplaned(raw: memoryview, n: int, width: int) -> np.ndarray:
+    out = np.zeros((n, 8), np.uint8)
+    out[:, :width] = np.frombuffer(raw, np.uint8).reshape(width, n).T
+    return out.reshape(-1).view("<u8")
+
+
+def tail_bits(block_bits: int) -> int:
+    """Bits of a signature beyond those of its block."""
+    return min(48, 64 - block_bits)
+
+
+def pack_entries(tails: np.ndarray, reps: np.ndarray) -> bytes:
+    """Ascending tails of signatures of one block, with a class each, compressed."""
+    return pa.compress(_planes(np.diff(tails, prepend=np.uint64(0)), 6) + _planes(reps.view(np.uint64), 8), codec="zstd", asbytes=True)
+
+
+def unpack_entries(packed: bytes, n: int) -> tuple[np.ndarray, np.ndarray]:
+    raw = memoryview(pa.decompress(packed, n * 14, codec="zstd", asbytes=True))
+    return np.cumsum(_unplaned(raw[: n * 6], n, 6), dtype=np.uint64), _unplaned(raw[n * 6 :], n, 8).view(np.int64)
+
+
+def bucketed(sigs: np.ndarray, reps: np.ndarray):
+    """Entries sorted by (sig, rep), each once -> sigs, reps, start of every bucket."""
+    order = np.lexsort((reps, sigs))
+    sigs, reps = sigs[order], reps[order]
+    once = np.append(True, (sigs[1:] != sigs[:-1]) | (reps[1:] != reps[:-1]))[: len(sigs)]
+    sigs, reps = sigs[once], reps[once]
+    return sigs, reps, np.flatnonzero(np.append(True, sigs[1:] != sigs[:-1])[: len(sigs)])
+
+
+def met(sigs: np.ndarray, reps: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(sig, rep, pivot) of the members, pivots included, of buckets of more than one."""
+    size = np.diff(start, append=len(sigs))
+    many = np.repeat(size > 1, size)
+    return sigs[many], reps[many], np.repeat(reps[start], size)[many]
+
+
+_DESCRIBED = "rep long, k1 long, k2 long, n long, sketch binary, sig long, pivot long, block long, entries int, packed binary"
+_NAMES = [c.split()[0] for c in _DESCRIBED.split(", ")]
+_KINDS = dict(zip(_NAMES, [pa.int64()] * 4 + [pa.binary()] + [pa.int64()] * 3 + [pa.int32(), pa.binary()]))
+
+
+def _rows(count: int, **columns) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(columns[c], _KINDS[c]) if c in columns else pa.nulls(count, _KINDS[c]) for c in _NAMES], _NAMES)
+
+
+def described(docs: DataFrame, width: int, percent: int, block_bits: int) -> DataFrame:
+    """docs(rep, text) -> rows of three kinds: a set (rep, its _digest, n, sketch); a member (sig, rep, pivot) of a bucket
+    within one run; a run's entries of one block (block, entries, packed), the smallest of each bucket."""
+    tail = tail_bits(block_bits)
+    spare_bits, mask = np.uint64(64 - block_bits - tail), np.uint64((1 << tail) - 1)
+
+    def run(batches):
+        sigs, reps, held = [], [], 0
+
+        def flush():
+            s, r, start = bucketed(np.concatenate(sigs), np.concatenate(reps))
+            sigs.clear()
+            reps.clear()
+            a, b, c = met(s, r, start)
+            for at in range(0, len(a), 1 << 18):
+                piece = slice(at, at + (1 << 18))
+                yield _rows(len(a[piece]), sig=a[piece].view(np.int64), rep=b[piece], pivot=c[piece])
+            s, r = s[start], r[start]
+            cuts = np.searchsorted(s, np.arange(1 << block_bits, dtype=np.uint64) << np.uint64(tail)).tolist() + [len(s)]
+            full = [(k, x, y) for k, (x, y) in enumerate(itertools.pairwise(cuts)) if x < y]
+            for at in range(0, len(full), 256):
+                some = full[at : at + 256]
+                yield _rows(len(some), block=[k for k, _, _ in some], entries=[y - x for _, x, y in some], packed=[pack_entries(s[x:y] & mask, r[x:y]) for _, x, y in some])
+
+        for batch in batches:
+            ids, keys, sizes, sketches = [], [], [], []
+            for rep, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+                words = words_of(text.as_py())
+                h = shingle_hashes(words, width)
+                if not len(h):
+                    continue
+                ids.append(rep)
+                keys.append(_digest(words))
+                sizes.append(len(h))
+                sketches.append(parity_sketch(h))
+                own = signatures(h, percent) >> spare_bits
+                sigs.append(own)
+                reps.append(np.full(len(own), rep, np.int64))
+                held += len(own)
+                if held >= RUN:
+                    yield from flush()
+                    held = 0
+            k1, k2 = zip(*keys) if keys else ((), ())
+            yield _rows(len(ids), rep=ids, k1=k1, k2=k2, n=sizes, sketch=sketches)
+        if sigs:
+            yield from flush()
+
+    return docs.select("rep", "text").transform(arrow_map, run, _DESCRIBED)
+
+
+def _met_in_blocks(entries: DataFrame, block_bits: int) -> DataFrame:
+    """entries(block, entries, packed) -> sig, rep, pivot of buckets with members in several runs."""
+    tail = np.uint64(tail_bits(block_bits))
+
+    def run(batches):
+        held, at = [], None
+
+        def flush():
+            sigs, reps = (np.concatenate(x) for x in zip(*held))
+            held.clear()
+            a, b, c = met(*bucketed(sigs | (np.uint64(at) << tail), reps))
+            for k in range(0, len(a), 1 << 18):
+                piece = slice(k, k + (1 << 18))
+                yield pa.RecordBatch.from_arrays([pa.array(a[piece].view(np.int64)), pa.array(b[piece]), pa.array(c[piece])], ["sig", "rep", "pivot"])
+
+        for batch in batches:
+            for block, n, packed in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                if block != at and held:
+                    yield from flush()
+                at = block
+                held.append(unpack_entries(packed.as_py(), n))
+        if held:
+            yield from flush()
+
+    return entries.select("block", "entries", "packed").repartition(1 << block_bits, "block").sortWithinPartitions("block").transform(arrow_map, run, "sig long, rep long, pivot long")
 
 
 def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
@@ -244,12 +423,15 @@ def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool)
     return out
 
 
-def _unsettled(buckets: DataFrame, found: DataFrame) -> DataFrame:
-    """Members (sig, rep, c) of the buckets that hold several components; buckets with the same
-    members count once."""
-    rows = buckets.where("size > 2").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", F.coalesce("component", "rep").alias("c"))
-    marks = rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2"), F.count("*").alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("m1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("m2"))
-    once = marks.where("c1 <> c2").groupBy("size", "m1", "m2").agg(F.min("sig").alias("sig")).select("sig", "size")
+def _unsettled(members: DataFrame, found: DataFrame) -> DataFrame:
+    """Members (sig, rep, c, size) of the buckets that hold several components; buckets with the same
+    members count once. members(sig, rep) may repeat rows."""
+    rows = members.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", F.coalesce("component", "rep").alias("c"))
+    split = materialize(rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("sig"), "split")
+    rows = materialize(rows.join(broadcast_if_small(split, 1_000_000), "sig", "left_semi").distinct(), "unsettled")
+    marks = rows.groupBy("sig").agg(F.count("*").alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("m1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("m2"))
+    # a bucket of two is settled by its pivot
+    once = marks.where("size > 2").groupBy("size", "m1", "m2").agg(F.min("sig").alias("sig")).select("sig", "size")
     return rows.join(once, "sig")
 
 
@@ -276,64 +458,76 @@ def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest:
     return met.transform(arrow_map, run, "sig long, a long, b long")
 
 
-def component_of_classes(buckets: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """buckets(sig, rep, n, rank, size, pivot, pivot_n) with size > 1 -> node, component."""
-    first = buckets.where("rank > 1").where(_near("n", "pivot_n", percent)).select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """members(sig, rep, pivot) of buckets, sketches(rep, n, sketch) -> node, component."""
+    first = members.where("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
     links = _verify(materialize(_possible(first, sketches, percent), "pairs"), docs, width, percent)
     found = materialize(connected_components(links), "components")
+    release(docs.sparkSession)
     open_sigs = None
     for long, forest in ((False, True), (True, True), (True, False)):
-        # a bucket of two is settled by its pivot; a larger one if one component is all that is left of it
-        rows = buckets if open_sigs is None else buckets.join(open_sigs, "sig", "left_semi")
-        members = materialize(_unsettled(rows, found), "members")
-        if members.isEmpty():
+        # what one component is left of is settled
+        rows = members if open_sigs is None else members.join(open_sigs, "sig", "left_semi")
+        apart = materialize(_unsettled(rows.select("sig", "rep"), found), "members")
+        if apart.isEmpty():
             break
         if long:
-            sketches = materialize(_long_sketches(docs, members, width), "sketches")
-        pairs = materialize(_bucket_pairs(members, sketches, percent, forest), "pairs")
+            sketches = materialize(_long_sketches(docs, apart, width), "sketches")
+        pairs = materialize(_bucket_pairs(apart, sketches, percent, forest), "pairs")
         links = materialize(_verify(pairs.select("a", "b").distinct(), docs, width, percent), "links")
         found = materialize(connected_components(links.union(found.select("node", "component"))), "components")
         # where all pairs of the forest hold, nothing in the bucket is left to join
         open_sigs = pairs.join(links, ["a", "b"], "left_anti").select("sig").distinct()
+        release(docs.sparkSession)
     return found
 
 
+def classes_of_docs(base: DataFrame) -> DataFrame:
+    """worded rows -> k1, k2, n_words, rep: documents with the same words, and the smallest of them."""
+    return base.where("n_words > 0 and doc_id is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.max("n_words").alias("n_words"))
+
+
 def components(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
     """docs(doc_id, text) -> doc_id, n_shingles, component_id, class_id: one row per row of docs."""
-    base = materialize(described(docs, width, percent), "shingles")
-    some = base.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
-    classes = materialize(some.groupBy("n_shingles", "f1", "f2").agg(F.min("doc_id").alias("rep")), "classes")
-    own = some.join(classes.select("n_shingles", "f1", "f2", F.col("rep").alias("doc_id")), ["n_shingles", "f1", "f2", "doc_id"], "left_semi").dropDuplicates(["n_shingles", "f1", "f2", "doc_id"])
-    rows = own.select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), F.explode("signatures").alias("sig"))
-    bucket = Window.partitionBy("sig").orderBy("rep", "n")
-    whole = Window.partitionBy("sig")
-    buckets = materialize(
-        rows.select("sig", "rep", "n", F.row_number().over(bucket).alias("rank"), F.first("rep").over(bucket).alias("pivot"), F.first("n").over(bucket).alias("pivot_n"), F.count("*").over(whole).alias("size")).where("size > 1"),
-        "buckets",
-    )
-    sketches = own.select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "sketch").transform(materialize, "sketches")
-    found = component_of_classes(buckets, sketches, docs, width, percent)
+    base = materialize(worded(docs, width), "words")
+    classes = materialize(classes_of_docs(base), "classes")
+    words = classes.agg(F.sum("n_words")).first()[0] or 0
+    block_bits = max(4, min(23, math.ceil(math.log2(max(1, words) / IN_BLOCK)) + 1))
+    wanted = broadcast_if_small(materialize(classes.select("rep").distinct(), "reps"), 1_000_000)
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text")).join(wanted, "rep", "left_semi")
+    facts = materialize(described(texts, width, percent, block_bits), "signatures")
+    across = materialize(_met_in_blocks(facts.where("block is not null"), block_bits), "met")
+    sets = materialize(facts.where("n is not null").select("rep", "k1", "k2", "n", "sketch"), "sets")
+    within = materialize(facts.where("sig is not null").select("sig", "rep", "pivot"), "within")
+    discard(facts)
+    release(docs.sparkSession)
+    sketches, members = sets.select("rep", "n", "sketch"), within.union(across)
+    found = component_of_classes(members, sketches, docs, width, percent)
     # rows that share a doc_id are one document, whatever classes they are in
-    member = some.select("doc_id", "n_shingles", "f1", "f2").join(classes, ["n_shingles", "f1", "f2"]).select("doc_id", "rep")
+    member = base.where("n_words > 0 and doc_id is not null").select("doc_id", "k1", "k2").join(classes.select("k1", "k2", "rep"), ["k1", "k2"]).select("doc_id", "rep")
     spread = member.groupBy("doc_id").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low <> high")
     same_id = materialize(member.join(spread, "doc_id").select(F.col("low").alias("a"), F.col("rep").alias("b")).distinct(), "same_id")
     if not same_id.isEmpty():
         extra = found.select(F.col("node").alias("a"), F.col("component").alias("b")).union(same_id)
         found = materialize(connected_components(extra), "components")
-    named = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("n_shingles", "f1", "f2", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component_id"))
-    out = base.select("doc_id", "n_shingles", "f1", "f2").join(named, ["n_shingles", "f1", "f2"], "left")
-    alone = (F.col("n_shingles") == 0) | F.col("doc_id").isNull()
-    return out.select("doc_id", "n_shingles", F.when(alone, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.when(alone, F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"))
+    sizes = sets.select("k1", "k2", F.col("n").alias("n_shingles")).distinct()
+    named = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component_id")).join(sizes, ["k1", "k2"])
+    out = base.join(named, ["k1", "k2"], "left")
+    alone = (F.col("n_words") == 0) | F.col("doc_id").isNull()
+    size = F.when(F.col("n_words") == 0, F.lit(0).cast("long")).otherwise(F.coalesce("n_alone", "n_shingles"))
+    return out.select("doc_id", size.alias("n_shingles"), F.when(alone, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.when(alone, F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"))
 
 
 def keep(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
-    """One row of docs for each component: the one with its smallest id. Rows without words or
-    without id stay; of rows that share the id, one stays."""
+    """One document of docs for each component: the one with its smallest id. Rows without words or
+    without id stay. Rows that share an id are one document; of those that share id and text, the least
+    by a hash of the whole row stays."""
     found = components(docs, width, percent)
     gone = found.where("component_id <> doc_id").select("doc_id").distinct()
     repeated = found.where("doc_id is not null and n_shingles > 0").groupBy("doc_id").count().where("count > 1").select("doc_id")
     gone, repeated = materialize(gone, "gone"), materialize(repeated, "repeated")
     rest = carry(docs, "doc_id").join(broadcast_if_small(gone, 1_000_000), "doc_id", "left_anti")
     some = broadcast_if_small(repeated, 1_000_000)
-    again = rest.join(some, "doc_id", "left_semi")
-    return uncarry(rest.join(some, "doc_id", "left_anti").select(ROW).union(again.dropDuplicates(["doc_id"]).select(ROW)))
+    again = rest.join(some, "doc_id", "left_semi").withColumn("text", F.col(f"{ROW}.text"))
+    one = again.groupBy("doc_id", "text").agg(F.min_by(ROW, F.xxhash64(F.to_json(ROW))).alias(ROW))
+    return uncarry(rest.join(some, "doc_id", "left_anti").select(ROW).union(one.select(ROW)))
