@@ -152,6 +152,28 @@ def test_quality_rules(docs):
     assert quality_rules.verdicts(docs.where("false")).count() == 0
 
 
+def test_fences_differ_with_the_distribution_of_a_group(spark):
+    """Equal texts with symbols are common in one source and stand out in another."""
+    def text(i, symbols):
+        return " ".join(f"word{(i * 37 + j) % 997}x{j}" for j in range(60 + i % 50)) + " #" * symbols
+
+    rows = [(i, text(i, 4 + i % 5), "en", "code") for i in range(400)] + [(1000 + i, text(i, 0), "en", "prose") for i in range(400)]
+    rows += [(5000, text(7, 6), "en", "code"), (5001, text(7, 6), "en", "prose")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    kept = {r.doc_id: r.kept for r in quality_rules.verdicts(frame).collect()}
+    assert kept[5000] and not kept[5001] and sum(kept.values()) >= 780
+    groups = quality_rules.group_fences(quality_rules.sketches(quality_rules.counts(frame, "lang", "source"))).where("level = 0").collect()
+    high = {(r.source, r.measure): r.high2 for r in groups}
+    assert high["code", "symbols"] != high["prose", "symbols"]
+
+
+def test_fences_of_the_given_tables_are_not_degenerate(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    groups = quality_rules.group_fences(quality_rules.sketches(quality_rules.counts(docs, "lang", "source"))).collect()
+    assert sum(r.q1 == r.q3 for r in groups) < 0.1 * len(groups)
+    assert len({r.high2 for r in groups if r.measure == "symbols"}) > 20
+
+
 def test_language_id_learns(spark, sf_dir, docs):
     table = spark.read.parquet(f"{sf_dir}/documents.parquet")
     rows = language_id.identify(table).join(table.select("doc_id", "lang"), "doc_id").where("held_out").collect()
@@ -195,10 +217,50 @@ def test_jaccard_components_equal_brute_force(spark):
         assert jaccard_join.keep(frame, width, percent).count() == len(set(group))
 
 
+def test_every_similar_pair_shares_a_signature():
+    rng = random.Random(3)
+    met = 0
+    for _ in range(3000):
+        percent, n = rng.choice((80, 90)), rng.randint(1, 70)
+        x = {rng.getrandbits(64) for _ in range(n)}
+        y = set(x)
+        for _ in range(rng.randint(0, 1 + n // 5)):
+            if y and rng.random() < 0.5:
+                y.discard(rng.choice(sorted(y)))
+            else:
+                y.add(rng.getrandbits(64))
+        if x & y and 100 * len(x & y) >= percent * len(x | y):
+            met += 1
+            a, b = (set(jaccard_join.signatures(np.array(sorted(s), np.uint64), percent).tolist()) for s in (x, y))
+            assert a & b
+    assert met > 1000
+    for percent in (80, 90):  # subsets are enumerated wherever sets may differ
+        ends = [(jaccard_join.band_start(i - 1, percent), jaccard_join.band_start(i + 1, percent) - 1) for i in range(40)]
+        assert all(jaccard_join.scheme(*e, percent)[2] >= 1 for e in ends if jaccard_join.difference_bound(e[1], percent))
+
+
+def test_entries_survive_packing():
+    rng = np.random.default_rng(1)
+    sigs, reps = np.sort(rng.integers(0, 1 << 48, 5000, dtype=np.uint64)), rng.integers(-9, 1 << 62, 5000)
+    a, b = jaccard_join.unpack_entries(jaccard_join.pack_entries(sigs, reps), 5000)
+    assert (a == sigs).all() and (b == reps).all()
+
+
 def test_jaccard_edge_cases(docs):
     rows = jaccard_join.components(docs).collect()
     assert len(rows) == docs.count() and all(r.component_id == r.doc_id for r in rows)
+    assert [r.n_shingles for r in rows if r.doc_id is None] == [1] and [r.n_shingles for r in rows if r.doc_id == 0] == [0]
     assert jaccard_join.components(docs.where("false")).count() == 0
+    kept = jaccard_join.keep(docs)
+    assert kept.columns == docs.columns and kept.count() == len(TEXTS) + 1  # repeated rows go, rows without id stay
+    assert jaccard_join.keep(docs.where("false")).count() == 0
+
+
+def test_rows_that_share_an_id_keep_their_texts(spark):
+    rows = [(1, "a b c d e f g h"), (1, "p q r s t u v w"), (1, "a b c d e f g h"), (2, "p q r s t u v w"), (3, "x y z"), (None, "x y z")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.component_id for r in jaccard_join.components(frame).collect()} == {1: 1, 2: 1, 3: 3, None: None}
+    assert sorted(map(str, jaccard_join.keep(frame).collect())) == sorted(map(str, frame.where("doc_id is null or doc_id <> 2").distinct().collect()))
 
 
 def test_chat_round_trip(spark):
@@ -232,6 +294,63 @@ def test_html_each_layout_of_a_host_has_its_template(spark):
     assert not any("words for all" in t for t in found.values()) and len(found) == len(rows)
 
 
+SOUP = """<html><body><div class=top><div>{a}</div><div><span>{b}</span></div></div><div class=x1><div class=tease>{c}</div></div>
+<div class=x2><h1>Title {i}</h1><div class=ad2>{d}</div><p>{t}</p><ul><li>{u}</li></ul><div id=discussion><p>{v}</p></div><section class="related-work"><p>prior {i}</p></section><p class=alert>mind {i}</p></div><div class=x3>{e}</div></body></html>"""
+
+
+def test_html_content_is_induced_without_telling_names(spark):
+    """No article element and no telling class: what is content shows only in how slots vary between pages."""
+    rng = random.Random(2)
+    words = lambda n: " ".join(rng.choice("lorem ipsum dolor sit amet elit sed do".split()) for _ in range(n))
+    rows, expected = [], {}
+    for i in range(12):
+        own = {"i": i, "t": words(rng.randint(60, 300)), "u": words(20), "v": words(30)}
+        page = SOUP.format(a=words(3), b=words(4), c=words(6), d=words(4), e=words(5), **own)
+        rows.append((i, "http://soup.example/", page, "clash", 1))
+        expected[i] = f"Title {i} {own['t']} {own['u']} {own['v']} prior {i} mind {i}"
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string, host string, h int")
+    found = {r.page_id: r.text for r in html_extraction.main_text(frame).collect()}
+    assert found == expected
+    bare = html_extraction.plain_main(html_extraction.parse(rows[0][2]))
+    assert bare != expected[0] and expected[0].split()[-1] in bare
+    assert html_extraction.main_text(frame.where("false")).count() == 0
+    twice = html_extraction.main_text(frame.union(frame)).collect()
+    assert len(twice) == 24 and {(r.page_id, r.text) for r in twice} == set(expected.items())
+
+
+def test_html_sections_of_an_article_stay_whatever_their_class(spark):
+    page = "<html><body><nav><a href=/>x</a></nav><article><h1>T{i}</h1><p>one {i}</p><section id=discussion><p>two {i}</p></section><div class=related-work><p>three {i}</p></div><p class=alert>four {i}</p><div class=share-price>five hundred and {i}</div></article><div class=comments>c</div></body></html>"
+    for n in (1, 6):
+        rows = [(i, "http://a.example/", page.replace("{i}", str(i) * (i + 1))) for i in range(n)]
+        found = {r.page_id: r.text for r in html_extraction.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+        assert all(f"two {i}" in found[i] and f"three {i}" in found[i] and f"four {i}" in found[i] and "x" not in found[i].split() and "c" not in found[i].split() for i in range(n))
+
+
+def test_html_deep_and_broken_markup_is_read_in_linear_time():
+    import time
+
+    pages = ["<div>" * 10_000 + "x" + "</div>" * 10_000, '<a "' * 50_000 + "x", "<b>" * 20_000 + "<div>" * 20_000 + "x", "<!--" * 50_000, "<div>" * 20_000 + "</span>" * 20_000 + "x", "x<" * 100_000]
+    began = time.perf_counter()
+    for page in pages:
+        text = html_extraction.extract(page)
+        assert "x" in text or page.startswith("<!--")
+        html_extraction.align(page[: len(page) // 2] + "<section>y</section>" + page[len(page) // 2 :], page)
+    assert time.perf_counter() - began < 60
+
+
+def test_html_templates_on_the_given_hosts(spark):
+    """Nearly every host gets a template, and it holds menus, adverts and footers but no article."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    rows = pages.select(html_extraction.host_of(F.col("url")).alias("host"), "page_id", "url", "html").withColumn("h", F.xxhash64("html"))
+    references, aligned, _ = html_extraction.references_of(rows)
+    known = html_extraction.wrappers(references, aligned).collect()
+    many = [r for r in known if r.content is not None]
+    assert len(many) >= 0.5 * len(known)
+    for r in many:
+        every = html_extraction.numbered(html_extraction.slots(html_extraction.parse(r.reference)))
+        assert every[r.content].tag == "article" and {"nav", "footer"} <= {every[t].tag for t in r.template if t >= 0}
+
+
 def test_topk_equals_brute_force(spark):
     rng = np.random.default_rng(4)
     x = rng.normal(size=(300, 24)).astype(np.float32)
