@@ -106,9 +106,9 @@ def ship_package(spark: SparkSession) -> None:
     _SHIPPED.add(app)
 
 
-#: Rows of an Arrow batch: with texts, a batch lies in memory several times on either side.
-BATCH_ROWS = 1024
-_BATCH_SETTING = "spark.sql.execution.arrow.maxRecordsPerBatch"
+#: Rows and bytes of an Arrow batch: a batch lies in memory several times on either side, and the JVM keeps
+#: what its threads once needed outside the heap.
+_BATCH_LIMITS = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1024, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
 
 
 def _return_memory() -> None:
@@ -123,8 +123,10 @@ def _return_memory() -> None:
 def arrow_map(df: DataFrame, run, schema: str) -> DataFrame:
     """mapInArrow whose function may use this package; for DataFrame.transform. Batches are kept small."""
     ship_package(df.sparkSession)
-    if not 0 < int(df.sparkSession.conf.get(_BATCH_SETTING)) <= BATCH_ROWS:
-        df.sparkSession.conf.set(_BATCH_SETTING, str(BATCH_ROWS))
+    for name, most in _BATCH_LIMITS.items():
+        now = df.sparkSession.conf.get(name, "0").rstrip("b")
+        if not (now.isdigit() and 0 < int(now) <= most):
+            df.sparkSession.conf.set(name, str(most))
 
     def whole_task(batches):
         yield from run(batches)

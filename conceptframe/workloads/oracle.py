@@ -163,7 +163,7 @@ ORACLES = {
     "w56_stored_ontology": rec(_CATALOGUE, below(isa("cat"), "kind:gear")) + f"{_PART} {_IN}",
     "w57_system_tables": f"with {_CATALOGUE}, {_GEO} select 'catalogue' as ontology, r as relation, count(*) as n from cat group by 2 union all select 'geo', r, count(*) from geo group by 2 union all select 'bootstrap', 'SUBCLASS_OF', 1",
     "w58_layouts": f"with {_GEO} select layout, r as relation, count(*) as n from geo, (values ('shared'), ('per_ontology')) t(layout) group by 1, 2",
-    "w59_sql_flag_and_path": f"select p_partkey, (split_part(p_name, ' ', 1) = 'red')::int as is_red, case when {_GEAR_NAME} then 2 end::int as distance, case when {_GEAR_NAME} then 'kind:gear/name:' || p_name || '/part:' || p_partkey end as path from part where {_GEAR_NAME} or p_size > 48",
+    "w59_sql_flag_and_path": f"select p_partkey, (split_part(p_name, ' ', 1) = 'red')::int as is_red, case when {_GEAR_NAME} then 2 else -1 end::int as distance, case when {_GEAR_NAME} then 'kind:gear/name:' || p_name || '/part:' || p_partkey else '' end as path from part where {_GEAR_NAME} or p_size > 48",
     "w60_disjoint": "select 'name:red gear' as child, 'kind:gear' as c1, 'look:red' as c2 from part where p_name = 'red gear' union select 'part:' || p_partkey, 'kind:gear', 'look:red' from part where p_name = 'red gear'",
     "w61_stream_windows": "select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') as hour, count(*) as n from events where event_type in ('click', 'view', 'purchase', 'signup') group by 1",
     "w62_stream_duplicates": "select event_type, count(*) as n from events group by 1",
@@ -175,6 +175,6 @@ ORACLES = {
     "w68_mapping_join": "select c_mktsegment, count(*) as n, 'type:' || t as kind from customer join (values ('BUILDING', 'LARGE'), ('AUTOMOBILE', 'STANDARD'), ('MACHINERY', 'MEDIUM'), ('HOUSEHOLD', 'SMALL'), ('FURNITURE', 'ECONOMY')) m(s, t) on s = c_mktsegment group by 1, 3",
     "w69_alias": _SUPPLY + "select t as child, d::int as distance from x",
     "w70_table_function": rec(_GEO, below(_PARTOF, "region:ASIA")) + "select t as child, d::int as distance from x",
-    "w71_rel_clauses": "select * from (values (1, 'A|!(C)', 'A', false), (1, 'A|!(C)', 'C', true), (2, 'A|B', 'A', false), (2, 'A|B', 'B', false)) t(clause, key, relation, negated)",
+    "w71_rel_clauses": "select * from (values (1, '!(A)', 'A', true), (2, 'A|B', 'A', false), (2, 'A|B', 'B', false)) t(clause, key, relation, negated)",
     "w72_equality_recall": f"select 0::bigint as n_found, count(*) filter (where {_GEAR_NAME}) as n_wanted, case when count(*) filter (where {_GEAR_NAME}) > 0 then 0.0::double else 1.0::double end as recall from part",
 }

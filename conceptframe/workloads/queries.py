@@ -398,8 +398,9 @@ def _event_files(spark, sf, rows=None) -> tuple[str, object]:
     return path, source.schema
 
 
-def _stream(spark, place):
-    return spark.readStream.schema(place[1]).option("maxFilesPerTrigger", 1).parquet(place[0])
+def _stream(spark, place, at_once: int = 1):
+    """Files come in no certain order, so what must not be late is read at once."""
+    return spark.readStream.schema(place[1]).option("maxFilesPerTrigger", at_once).parquet(place[0])
 
 
 def _run(spark, frame, mode: str, keep=None):
@@ -421,7 +422,7 @@ def w61_stream_windows(spark, sf):
 
 def w62_stream_duplicates(spark, sf):
     place = _event_files(spark, sf, lambda e: e.union(e.where("event_id % 10 = 0")))
-    return _run(spark, match_stream.deduplicated(_stream(spark, place), "event_id"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
+    return _run(spark, match_stream.deduplicated(_stream(spark, place, 100), "event_id"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
 
 
 def w63_stream_nearest(spark, sf):
@@ -431,7 +432,7 @@ def w63_stream_nearest(spark, sf):
 
 def w64_stream_pairs(spark, sf):
     place, ont = _event_files(spark, sf), o.activity(spark, sf)
-    left, right = (match_stream.match_stream(_stream(spark, place), "event_type", "IS_A", t, ont) for t in ("convert", "incident"))
+    left, right = (match_stream.match_stream(_stream(spark, place, 100), "event_type", "IS_A", t, ont) for t in ("convert", "incident"))
     return _run(spark, match_stream.paired(left, right, "user_id"), "append").groupBy("user_id").agg(F.count("*").alias("n"))
 
 
@@ -492,7 +493,7 @@ def w58_layouts(spark, sf):
 
 def w59_sql_flag_and_path(spark, sf):
     table(spark, sf, "part").select("p_partkey", "p_size", named("part:", F.col("p_partkey")).alias("item")).createOrReplaceTempView("parts_w59")
-    text = """select p_partkey, sem_match(item, 'IS_A', 'look:red', 'catalogue') as is_red, match_distance(1) as distance, match_path(1) as path
+    text = """select p_partkey, sem_match(item, 'IS_A', 'look:red', 'catalogue') as is_red, coalesce(match_distance(1), -1) as distance, coalesce(match_path(1), '') as path
         from parts_w59 where sem_match(item, 'IS_A', 'kind:gear', 'catalogue', 1) = 1 or p_size > 48 -- sem_match(item"""
     return sem_sql(spark, text, {"catalogue": o.catalogue(spark, sf)})
 
@@ -526,7 +527,7 @@ def w70_table_function(spark, sf):
 
 def w71_rel_clauses(spark, sf):
     register_rel_clauses(spark)
-    return spark.sql("select clause, key, relation, negated from rel_clauses('A OR (B AND NOT C)')")
+    return spark.sql("select clause, key, relation, negated from rel_clauses('(A OR B) AND NOT A')")
 
 
 def w72_equality_recall(spark, sf):
