@@ -124,7 +124,7 @@ def arrow_map(df: DataFrame, run, schema: str) -> DataFrame:
     """mapInArrow whose function may use this package; for DataFrame.transform. Batches are kept small."""
     ship_package(df.sparkSession)
     for name, most in _BATCH_LIMITS.items():
-        now = df.sparkSession.conf.get(name, "0").rstrip("b")
+        now = df.sparkSession.conf.get(name).rstrip("b")
         if not (now.isdigit() and 0 < int(now) <= most):
             df.sparkSession.conf.set(name, str(most))
 
