@@ -180,7 +180,7 @@ def scan(docs: DataFrame, *keep: str) -> DataFrame:
 
 
 def trusted_instances(scanned: DataFrame, rounds: int | None = None, min_instances: int = 3, min_pattern: float = 0.7, min_instance: float = 0.8) -> DataFrame:
-    """scanned(instances) -> key of every instance that isn't a seed and is trusted at the end.
+    """scanned(instances) -> key of every instance that is trusted at the end and has a pattern that may discover.
 
     pattern score: sum of its instances' trust / (their number + 1), if at least min_instances are
     trusted; instance score: 1 - product of (1 - score) over its patterns of at least min_pattern.
@@ -188,6 +188,9 @@ def trusted_instances(scanned: DataFrame, rounds: int | None = None, min_instanc
     edges = materialize(
         scanned.select(F.explode("instances").alias("i")).select("i.key", "i.seed", F.explode("i.patterns").alias("pattern")).groupBy("pattern", "key").agg(F.max("seed").alias("seed")), "edges"
     )
+    # what is a seed somewhere is trusted everywhere
+    stated = edges.where("seed").select("key").distinct().withColumn("stated", F.lit(True))
+    edges = edges.join(stated, "key", "left").select("pattern", "key", F.coalesce("stated", F.lit(False)).alias("seed"))
     # a pattern of fewer instances can never score, one of seeds only has nothing to discover; which others count is found anew each round
     able = edges.groupBy("pattern").agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("int")).alias("n_seed")).where((F.col("n") >= min_instances) & (F.col("n") > F.col("n_seed"))).select("pattern")
     edges = materialize(edges.join(able, "pattern", "left_semi"), "edges")
@@ -204,7 +207,7 @@ def trusted_instances(scanned: DataFrame, rounds: int | None = None, min_instanc
         trust = moved.select("key", "seed", "trust")
         if moved.where(F.col("trust") - F.col("was") > _SETTLED).isEmpty():
             break
-    return trust.where((F.col("trust") >= min_instance) & ~F.col("seed")).select("key")
+    return trust.where(F.col("trust") >= min_instance).select("key")
 
 
 def _span_text(spans) -> F.Column:
