@@ -49,9 +49,11 @@ _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9,
 CHANCE = 50
 #: Signatures sorted at once by a task, and those of one block of the signature space.
 RUN, IN_BLOCK = 500_000, 1_000_000
+#: Rows that a task hands over at once.
+_AT_ONCE = 1 << 14
 #: Sketch bits a hash where a bucket stays unsettled. Few hashes then share a bit, so hardly any pair
 #: but those right at the threshold passes the sketches and fails on the texts.
-LONG = 4
+LONG = 2
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -266,14 +268,14 @@ def described(docs: DataFrame, width: int, percent: int, block_bits: int) -> Dat
             sigs.clear()
             reps.clear()
             a, b, c = met(s, r, start)
-            for at in range(0, len(a), 1 << 18):
-                piece = slice(at, at + (1 << 18))
+            for at in range(0, len(a), _AT_ONCE):
+                piece = slice(at, at + _AT_ONCE)
                 yield _rows(len(a[piece]), sig=a[piece].view(np.int64), rep=b[piece], pivot=c[piece])
             s, r = s[start], r[start]
             cuts = np.searchsorted(s, np.arange(1 << block_bits, dtype=np.uint64) << np.uint64(tail)).tolist() + [len(s)]
             full = [(k, x, y) for k, (x, y) in enumerate(itertools.pairwise(cuts)) if x < y]
-            for at in range(0, len(full), 256):
-                some = full[at : at + 256]
+            for at in range(0, len(full), 64):
+                some = full[at : at + 64]
                 yield _rows(len(some), block=[k for k, _, _ in some], entries=[y - x for _, x, y in some], packed=[pack_entries(s[x:y] & mask, r[x:y]) for _, x, y in some])
 
         for batch in batches:
@@ -313,8 +315,8 @@ def _met_in_blocks(entries: DataFrame, block_bits: int) -> DataFrame:
             sigs, reps = (np.concatenate(x) for x in zip(*held))
             held.clear()
             a, b, c = met(*bucketed(sigs | (np.uint64(at) << tail), reps))
-            for k in range(0, len(a), 1 << 18):
-                piece = slice(k, k + (1 << 18))
+            for k in range(0, len(a), _AT_ONCE):
+                piece = slice(k, k + _AT_ONCE)
                 yield pa.RecordBatch.from_arrays([pa.array(a[piece].view(np.int64)), pa.array(b[piece]), pa.array(c[piece])], ["sig", "rep", "pivot"])
 
         for batch in batches:
@@ -385,7 +387,7 @@ def _long_sketches(docs: DataFrame, members: DataFrame, width: int) -> DataFrame
     return texts.transform(arrow_map, run, "rep long, n long, sketch binary").where("n > 0").distinct()
 
 
-BLOCK = 1024
+BLOCK = 512
 
 
 def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool) -> list[tuple[int, int]]:

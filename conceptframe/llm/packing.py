@@ -114,7 +114,7 @@ def pack(docs: DataFrame, ranks_path: str, pattern: str, capacity: int = 1024, b
                 some = batch.slice(at, _AT_ONCE)
                 for doc_id, ids in zip(some.column(0).to_pylist(), encoder.batch([t or "" for t in some.column(1).to_pylist()])):
                     packer.add(doc_id, ids)
-                if len(packer.out) >= 4096:
+                if len(packer.out) >= 1024:
                     yield packer.batch(_ARROW)
         packer.flush()
         yield packer.batch(_ARROW)
