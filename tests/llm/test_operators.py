@@ -366,6 +366,62 @@ def test_topk_equals_brute_force(spark):
     assert {(r.query_id, r["rank"], r.vec_id, r.score) for r in found.collect()} == expected
 
 
+def test_empty_tables_give_no_rows(spark, docs):
+    empty, pattern = docs.where("false"), _tokenizer_assets.PATTERN
+    labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    turns = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
+    vectors = spark.createDataFrame([], "vec_id long, embedding array<float>, score long")
+    results = [
+        pii.digest(empty), pii.mask(empty), packing.pack(empty, RANKS, pattern), quality_rules.verdicts(empty), quality_rules.keep(empty), language_id.keep(empty),
+        chat_format.digest(turns), quality_classifier.classify(empty, labels), byte_bpe.digest(empty, RANKS, pattern), topk_search.search(vectors, F.col("vec_id") % 50 == 0),
+    ]
+    assert [r.count() for r in results] == [0] * len(results)
+
+
+def test_clashing_columns_repeated_rows_and_ties(spark):
+    vectors = spark.createDataFrame([(0, [1.0, 0.0], 7, 1), (0, [1.0, 0.0], 7, 1), (1, [1.0, 0.0], 7, 1), (2, [1.0, 0.0], 7, 1), (3, [0.0, 1.0], 7, 1), (4, [1.0], 7, 1)], "vec_id long, embedding array<float>, score long, width int")
+    found = topk_search.search(vectors, F.col("vec_id") % 50 == 0, k=2).collect()
+    assert [(r["rank"], r.vec_id, r.score) for r in sorted(found, key=lambda r: r["rank"])] == [(1, 1, 65536), (2, 2, 65536)]
+    texts = [(1, "aa", "x"), (2, "aa", "y"), (3, "bb", "x"), (4, "aa", None)]
+    frame = spark.createDataFrame([(i, t, g, 1, "c") for i, t, g in texts], "doc_id long, text string, lang string, score int, lang_pred string")
+    rows = language_id.identify(frame).collect()
+    assert len(rows) == 4 and all(r.lang_pred in ("x", "y", "und") and 0 <= r.score <= 1 for r in rows)
+    clash = spark.createDataFrame([(1, "a b", 1, "z"), (1, "a b", 1, "z")], "doc_id long, text string, n_tokens int, ids_sha256 string")
+    assert {r.n_tokens for r in byte_bpe.digest(clash, RANKS, _tokenizer_assets.PATTERN).collect()} == {2}
+    labels = spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int")
+    assert quality_classifier.classify(clash, labels).count() == 2
+
+
+def test_special_token_strings_are_plain_text_without_special_tokens(spark):
+    import tiktoken
+
+    encoding = tiktoken.Encoding("t", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=byte_bpe.read_ranks(RANKS), special_tokens={})
+    text = "hi <|endoftext|> x" + "y" * 200_000
+    (row,) = byte_bpe.digest(spark.createDataFrame([(1, text)], "doc_id long, text string"), RANKS, _tokenizer_assets.PATTERN).collect()
+    ids = encoding.encode_ordinary(text)
+    assert (row.n_tokens, row.ids_sha256) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest())
+
+
+def test_very_long_texts(spark):
+    rng = random.Random(8)
+    text = " ".join(f"w{rng.randrange(5000)}" for _ in range(150_000))
+    frame = spark.createDataFrame([(1, text, "en", "s"), (2, text + " end", "en", "s"), (3, "mail a@b.co", "en", "s")], "doc_id long, text string, lang string, source string")
+    assert {r.doc_id: r.component_id for r in jaccard_join.components(frame).collect()} == {1: 1, 2: 1, 3: 3}
+    assert {r.doc_id: r.n_words for r in quality_rules.verdicts(frame).collect()}[2] == 150_001
+    assert sum(r.length for r in packing.pack(frame.where("doc_id = 3"), RANKS, _tokenizer_assets.PATTERN).collect()) == len(expected_ids("mail a@b.co")) + 1
+    assert language_id.identify(frame).count() == 3 and pii.digest(frame).where("n_email = 1").count() == 1
+
+
+def test_secrets_are_found_by_their_labels(spark):
+    secret = lambda i: hashlib.sha1(str(i).encode()).hexdigest()
+    rows = [(i, f'bla token = "{secret(i)}" blub') for i in range(6)] + [(10, f"vault id: {secret(10)} x"), (11, f"the commit {secret(11)} was fine")]
+    rows += [(20 + i, f"vault id: {secret(i)} x") for i in range(6)]
+    found = {r.doc_id: (r.n_secret, r.n_found, r.spans) for r in pii.digest(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert found[0] == (1, 1, "") and found[10][0] == 1 and found[11] == (0, 0, "")
+    masked = {r.doc_id: r.text for r in pii.mask(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert masked[10] == "vault id: <SECRET> x" and masked[0] == 'bla token = "<SECRET>" blub'
+
+
 def test_pipeline_stages(spark, sf_dir):
     import corpus_pipeline
 
