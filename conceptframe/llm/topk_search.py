@@ -7,9 +7,9 @@ in descending order of bound. The essential terms are the shortest run of them a
 of all others together stay below the k-th best score known: a vector that only the others speak for
 can't compete. Essential postings are traversed for all vectors of the shard; the others are probed, a
 few at a time, only for vectors that can still reach that score, which rises as full scores become
-known and is handed on to the next shard that the task meets. A shard meets the
-queries in blocks, and the best of all shards are merged by a ranking that keeps k rows of a query
-in every task.
+known and is handed on to the next shard that the task meets. Shards and blocks of queries are bounded in rows
+and bytes and hold the narrowest integers that do. A task reads some shards and some blocks, none of which are copied for
+others or sent to the driver, and hands over the k best of each query once, when it has met all of its shards.
 
 Ties go to the smaller id. Vectors that are null, empty, or hold a null or non-finite component take no
 part; others meet those of their own length only. Rows with one vec_id are one query; rows with the
@@ -23,11 +23,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import arrow_map
+from conceptframe.functions.runtime import arrow_map, materialize
 
 SHARD, BLOCK, STEP = 8192, 1024, 8
-#: Queries whose best scores a task remembers; forgetting them costs time only.
-_REMEMBERED = 100_000
+#: Bytes of weights gathered at once, as 64-bit integers, and of the query blocks that a task holds against its shards.
+GATHERED, HELD = 8 << 20, 16 << 20
 
 
 def weights(vectors: DataFrame, vector: str = "embedding", scale: int = 256) -> DataFrame:
@@ -36,23 +36,43 @@ def weights(vectors: DataFrame, vector: str = "embedding", scale: int = 256) ->
     return vectors.where(F.coalesce(ok, F.lit(False))).select(F.col("vec_id").cast("long").alias("vec_id"), F.transform(vector, lambda x: F.floor(F.lit(scale) * x.cast("double"))).alias("w"))
 
 
-def _gather(size: int):
-    """mapInArrow body: runs of up to `size` rows with vectors of one length as one row."""
+def _narrow(w: np.ndarray) -> bytes:
+    """Integers in the narrowest of three widths, which follows from the number of bytes."""
+    most = max(int(w.max()), -1 - int(w.min()))
+    return w.astype("<i2" if most < 1 << 15 else "<i4" if most < 1 << 31 else "<i8").tobytes()
+
+
+def _widened(ids: bytes, w: bytes, width: int) -> tuple[np.ndarray, np.ndarray]:
+    ids = np.frombuffer(ids, "<i8")
+    return ids, np.frombuffer(w, f"<i{len(w) // (len(ids) * width)}").reshape(-1, width).astype(np.int64)
+
+
+def _gather(size: int, most: int = GATHERED):
+    """mapInArrow body: runs of up to `size` rows with vectors of one length as one row, `most` bytes of weights
+    together, or a single vector if it takes more."""
 
     def run(batches):
         held: dict[int, tuple[list, list]] = {}
+        total = 0
 
         def pack(width):
             ids, rows = held.pop(width)
-            return pa.RecordBatch.from_arrays([pa.array([width], pa.int32()), pa.array([np.array(ids, "<i8").tobytes()]), pa.array([np.array(rows, "<i8").tobytes()])], ["width", "ids", "w"])
+            return pa.RecordBatch.from_arrays([pa.array([width], pa.int32()), pa.array([np.array(ids, "<i8").tobytes()]), pa.array([_narrow(np.array(rows))])], ["width", "ids", "w"])
 
         for batch in batches:
             for vec_id, w in zip(batch.column(0).to_pylist(), batch.column(1)):
                 w = w.values.to_numpy()
+                if held and total + w.nbytes > most:
+                    # the largest run leaves first, so that few lengths or many give full rows
+                    width = max(held, key=lambda x: x * len(held[x][0]))
+                    total -= 8 * width * len(held[width][0])
+                    yield pack(width)
                 ids, rows = held.setdefault(len(w), ([], []))
                 ids.append(vec_id)
                 rows.append(w)
+                total += w.nbytes
                 if len(ids) == size:
+                    total -= len(ids) * w.nbytes
                     yield pack(len(w))
         for width in list(held):
             yield pack(width)
@@ -110,29 +130,26 @@ class Shard:
 
 
 def _meet(k: int):
-    """mapInArrow body over (shard, block) pairs: every query of the block against the shard. The k best scores
-    that a task has seen for a query, by different vectors, bound what later shards must reach."""
+    """mapInArrow body over (shard, block) pairs: every query of a block against the shards, one after the other. The k
+    best rows that the task has seen for a query bound what later shards must reach."""
 
     def run(batches):
         last, shard = None, None
-        seen: dict[int, dict[int, int]] = {}
+        seen: dict[tuple[int, bytes], list[list[tuple[int, int]]]] = {}
         for batch in batches:
-            for r in batch.to_pylist():
-                key = (r["ids"], len(r["w"]))
-                if key != last:
-                    shard, last = Shard(np.frombuffer(r["ids"], "<i8"), np.frombuffer(r["w"], "<i8").reshape(-1, r["width"])), key
-                own, q = np.frombuffer(r["q_ids"], "<i8"), np.frombuffer(r["q_w"], "<i8").reshape(-1, r["width"])
-                rows = []
-                if len(seen) > _REMEMBERED:
-                    seen.clear()
-                for i, x in zip(own.tolist(), q):
-                    known = seen.setdefault(i, {})
-                    found = shard.top(i, x, k, min(known.values()) if len(known) == k else -np.inf)
-                    rows += [(i, v, s) for s, v in found]
-                    merged = known | {v: max(s, known.get(v, s)) for s, v in found}
-                    seen[i] = dict(sorted(merged.items(), key=lambda e: -e[1])[:k])
-                a, b, c = zip(*rows) if rows else ((), (), ())
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, c)], ["query_id", "vec_id", "score"])
+            for width, ids, w, q_ids, q_w in zip(*(c.to_pylist() for c in batch.columns)):
+                if (ids, w) != last:
+                    shard, last = Shard(*_widened(ids, w, width)), (ids, w)
+                own, q = _widened(q_ids, q_w, width)
+                known = seen.setdefault((width, q_ids), [[]] * len(own))
+                for i, x in enumerate(q):
+                    found = shard.top(int(own[i]), x, k, known[i][-1][0] if len(known[i]) == k else -np.inf)
+                    if found:
+                        known[i] = sorted(known[i] + found, key=lambda e: (-e[0], e[1]))[:k]
+        for key in list(seen):
+            rows = [(i, v, s) for i, best in zip(np.frombuffer(key[1], "<i8").tolist(), seen.pop(key)) for s, v in best]
+            a, b, c = zip(*rows) if rows else ((), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, c)], ["query_id", "vec_id", "score"])
 
     return run
 
@@ -141,14 +158,13 @@ def search(vectors: DataFrame, is_query: Column, k: int = 5, vector: str = "embe
     """query_id, rank, vec_id, score: the k best rows of vectors for each of its rows where is_query holds."""
     rows = weights(vectors, vector, scale)
     asked = rows.where(is_query).dropDuplicates(["vec_id"])
-    blocks = max(1, -(-vectors.where(is_query).count() // block))
-    salts = min(4096, max(16, -(-vectors.count() // shard)))
-    packed = asked.repartition(blocks, "vec_id").transform(arrow_map, _gather(block), _PACKED).select("width", F.col("ids").alias("q_ids"), F.col("w").alias("q_w"))
-    shards = rows.transform(arrow_map, _gather(shard), _PACKED)
+    shards = materialize(rows.transform(arrow_map, _gather(shard), _PACKED), "shards")
+    packed = materialize(asked.transform(arrow_map, _gather(block), _PACKED), "blocks")
+    # a task holds all blocks of a part, so parts are bounded in bytes; each part meets the shards where they lie
+    parts = max(1, -(-(packed.agg(F.sum(F.octet_length("ids").cast("long") + F.octet_length("w"))).first()[0] or 0) // HELD))
+    blocks = packed.repartition(parts).select("width", F.col("ids").alias("q_ids"), F.col("w").alias("q_w"))
     # a row here is a whole shard or block, so this nested loop has shards x blocks rows
-    met = packed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))).join(
-        shards.withColumn("salt", F.pmod(F.xxhash64("ids"), F.lit(salts)).cast("int")), ["width", "salt"]
-    )
+    met = shards.join(blocks.hint("shuffle_replicate_nl"), "width")
     found = met.select("width", "ids", "w", "q_ids", "q_w").transform(arrow_map, _meet(k), "query_id long, vec_id long, score long")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

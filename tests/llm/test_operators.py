@@ -3,6 +3,7 @@ import random
 import re
 
 import numpy as np
+import pyarrow as pa
 from conceptframe import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
@@ -366,6 +367,24 @@ def test_topk_equals_brute_force(spark):
     assert {(r.query_id, r["rank"], r.vec_id, r.score) for r in found.collect()} == expected
 
 
+def test_topk_copies_no_queries_and_sends_none_to_the_driver(spark):
+    rng = np.random.default_rng(5)
+    vectors = rng.integers(-256, 257, (60, 8)) / 256
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "vec_id long, embedding array<double>")
+    plan = topk_search.search(frame, F.col("vec_id") % 20 == 0, k=3, shard=16, block=2)._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "Broadcast" not in plan and "Generate" not in plan
+    # a task's rows follow its queries, not its shards; gathered rows are bounded in bytes
+    batch = pa.RecordBatch.from_arrays([pa.array(range(60)), pa.array(np.floor(256 * vectors).astype(int).tolist(), pa.list_(pa.int64()))], ["vec_id", "w"])
+    shards = [r for b in topk_search._gather(16, 640)([batch]) for r in b.to_pylist()]
+    assert len(shards) == 6 and all(len(r["w"]) == len(r["ids"]) * 2 for r in shards)
+    asked = next(topk_search._gather(2)([batch])).to_pylist()[0]
+    met = pa.RecordBatch.from_pylist([r | {"q_ids": asked["ids"], "q_w": asked["w"]} for r in shards])
+    assert sum(b.num_rows for b in topk_search._meet(3)([met])) == 6
+    # runs with the same ids and other vectors are other shards
+    one = pa.RecordBatch.from_pylist([dict(width=1, ids=np.array([7]).tobytes(), w=np.array([x], "<i2").tobytes(), q_ids=np.array([0]).tobytes(), q_w=np.array([1], "<i2").tobytes()) for x in (3, 5)])
+    assert [r["score"] for b in topk_search._meet(2)([one]) for r in b.to_pylist()] == [5, 3]
+
+
 def test_empty_tables_give_no_rows(spark, docs):
     empty, pattern = docs.where("false"), _tokenizer_assets.PATTERN
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
