@@ -30,9 +30,11 @@ from __future__ import annotations
 
 import functools
 import html as entities
+import math
 import re
 from collections import Counter
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
@@ -45,8 +47,8 @@ MIN_PAGES, CONSTANT_SHARE = 5, 0.8
 ALIGNED_SHARE = 0.6
 #: Within the content: a slot is link-dense from this share of its text on, and short up to this share of the content's.
 LINK_SHARE, SHORT_SHARE = 0.6, 0.1
-#: Siblings are aligned by dynamic programming up to this many pairs, beyond it in order of appearance.
-MOST_PAIRS = 250_000
+#: Siblings of more pairs than this are aligned row by row as arrays, which gives the same in less time and memory.
+MOST_PAIRS = 4096
 _TAG = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>")
 _PLAIN_TAG = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)([^>]*+)>")
 _ATTR = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.IGNORECASE)
@@ -244,18 +246,61 @@ def _sibling_table(left: list[Slot], right: list[Slot], weight) -> list[list[int
     return table
 
 
-def _in_order(left: list[Slot], right: list[Slot]) -> list[tuple[Slot, Slot]]:
-    """Siblings of equal signature, matched in order of appearance."""
-    out, j, where = [], 0, {}
-    for k, b in enumerate(right):
-        where.setdefault(b.sign, []).append(k)
-    spots = {sign: iter(ks) for sign, ks in where.items()}
-    for a in left:
-        for k in spots.get(a.sign, ()):
-            if k >= j:
-                out.append((a, right[k]))
-                j = k + 1
-                break
+def _array_rows(left: list[Slot], right: list[Slot], weight):
+    """-> function from a row of the sibling table and its number to the next row."""
+    kinds: dict[int, int] = {}
+    place = np.array([kinds.setdefault(b.shape, len(kinds)) for b in right])
+    first = {b.shape: b for b in reversed(right)}
+    known: dict[int, np.ndarray] = {}
+
+    def following(above: np.ndarray, i: int) -> np.ndarray:
+        a = left[i]
+        if a.shape not in known:
+            known[a.shape] = np.array([weight(a, first[k]) if first[k].sign == a.sign else 0 for k in kinds], np.int32)
+        row = above.copy()
+        np.maximum(row[1:], above[:-1] + known[a.shape][place], out=row[1:])
+        return np.maximum.accumulate(row, out=row)
+
+    return following
+
+
+def _heaviest(left: list[Slot], right: list[Slot], weight) -> int:
+    """Weight of the heaviest order-keeping match of siblings."""
+    if len(left) * len(right) <= MOST_PAIRS:
+        return _sibling_table(left, right, weight)[-1][-1]
+    following, row = _array_rows(left, right, weight), np.zeros(len(right) + 1, np.int32)
+    for i in range(len(left)):
+        row = following(row, i)
+    return int(row[-1])
+
+
+def _matched(left: list[Slot], right: list[Slot], weight) -> list[tuple[Slot, Slot]]:
+    """The pairs of such a match, last ones first. Of a long table only some rows are kept; those between are made again."""
+    i, j = len(left), len(right)
+    if i * j <= MOST_PAIRS:
+        step, kept, following = i + 1, [_sibling_table(left, right, weight)], None
+    else:
+        step, following, row, kept = math.isqrt(i) + 1, _array_rows(left, right, weight), np.zeros(j + 1, np.int32), []
+        for k in range(i):
+            if k % step == 0:
+                kept.append(row)
+            row = following(row, k)
+    out = []
+    while i and j:
+        start = (i - 1) // step * step
+        table = kept.pop() if following is None else [kept[start // step]]
+        while len(table) <= i - start:
+            table.append(following(table[-1], start + len(table) - 1))
+        while i > start and j:
+            c, d = left[i - 1], right[j - 1]
+            row, above = table[i - start], table[i - start - 1]
+            if c.sign == d.sign and row[j] == above[j - 1] + weight(c, d):
+                out.append((c, d))
+                i, j = i - 1, j - 1
+            elif row[j] == above[j]:
+                i -= 1
+            else:
+                j -= 1
     return out
 
 
@@ -265,49 +310,30 @@ def tree_match(a: Slot, b: Slot) -> tuple[int, list[tuple[Slot, Slot]]]:
     weighed once, from the leaves up."""
     if a.sign != b.sign:
         return 0, []
-    seen: dict[tuple[int, int], tuple[Slot, Slot]] = {}
+    # pairs of different shapes with children on both sides: the slots, later their weight
+    seen: dict[tuple[int, int], tuple[Slot, Slot] | int] = {}
     todo = [(a, b)]
     while todo:
         x, y = todo.pop()
-        if x.shape == y.shape or (x.shape, y.shape) in seen:
+        if x.shape == y.shape or not x.children or not y.children or (x.shape, y.shape) in seen:
             continue
         seen[x.shape, y.shape] = (x, y)
-        if len(x.children) * len(y.children) > MOST_PAIRS:
-            todo += _in_order(x.children, y.children)
-            continue
         by_sign: dict[str, dict[int, Slot]] = {}
         for d in y.children:
             by_sign.setdefault(d.sign, {})[d.shape] = d
         todo += [(c, d) for c in {c.shape: c for c in x.children}.values() for d in by_sign.get(c.sign, {}).values()]
-    weights: dict[tuple[int, int], int] = {}
 
     def weight(x: Slot, y: Slot) -> int:
-        return x.size if x.shape == y.shape else weights[x.shape, y.shape]
+        return x.size if x.shape == y.shape else seen[x.shape, y.shape] if x.children and y.children else 1
 
-    for key, (x, y) in sorted(seen.items(), key=lambda item: item[1][0].height):
-        if len(x.children) * len(y.children) > MOST_PAIRS:
-            weights[key] = 1 + sum(weight(c, d) for c, d in _in_order(x.children, y.children))
-        else:
-            weights[key] = 1 + _sibling_table(x.children, y.children, weight)[-1][-1]
+    for key in sorted(seen, key=lambda k: seen[k][0].height):
+        x, y = seen[key]
+        seen[key] = 1 + _heaviest(x.children, y.children, weight)
     pairs, todo = [], [(a, b)]
     while todo:
         x, y = todo.pop()
         pairs.append((x, y))
-        if x.shape == y.shape:
-            todo += zip(x.children, y.children)
-        elif len(x.children) * len(y.children) > MOST_PAIRS:
-            todo += _in_order(x.children, y.children)
-        else:
-            table, i, j = _sibling_table(x.children, y.children, weight), len(x.children), len(y.children)
-            while i and j:
-                c, d = x.children[i - 1], y.children[j - 1]
-                if c.sign == d.sign and table[i][j] == table[i - 1][j - 1] + weight(c, d):
-                    todo.append((c, d))
-                    i, j = i - 1, j - 1
-                elif table[i][j] == table[i - 1][j]:
-                    i -= 1
-                else:
-                    j -= 1
+        todo += zip(x.children, y.children) if x.shape == y.shape else _matched(x.children, y.children, weight)
     return weight(a, b), pairs
 
 

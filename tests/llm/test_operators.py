@@ -339,6 +339,29 @@ def test_html_deep_and_broken_markup_is_read_in_linear_time():
     assert time.perf_counter() - began < 60
 
 
+def test_html_long_sibling_lists_align_as_short_ones_do(monkeypatch):
+    # three elements that are missing in the second page, of a kind that comes late in the first
+    late = "<ul id=x><li>a</li></ul>"
+    for repeat in (20, 400):
+        body = "<div class=a><p>q</p></div><section class=b>w</section>" * repeat
+        a, b = (html_extraction.slots(html_extraction.parse(f"<body>{p}</body>")) for p in (body + late, late + body + late))
+        html_extraction.numbered(a), html_extraction.numbered(b)
+        n, pairs = html_extraction.tree_match(b, a)
+        assert n == a.size == len(pairs)
+    rng = np.random.default_rng(6)
+    kinds = ["<div>t</div>", "<div><p>q</p></div>", "<div><p>q</p><span>x</span><ul><li>y</ul></div>", "<section>t</section>", "<section><p>q</p><h2>e</h2></section>"]
+    for size in (5, 40, 90):
+        trees = [html_extraction.slots(html_extraction.parse("<body>" + "".join(rng.choice(kinds, size)) + "</body>")) for _ in range(2)]
+        every = [html_extraction.numbered(t) for t in trees]
+        found = []
+        for most in (0, 10**9):
+            monkeypatch.setattr(html_extraction, "MOST_PAIRS", most)
+            n, pairs = html_extraction.tree_match(*trees)
+            assert n == len(pairs) and every
+            found.append([(x.index, y.index) for x, y in pairs])
+        assert found[0] == found[1]
+
+
 def test_html_templates_on_the_given_hosts(spark):
     """Nearly every host gets a template, and it holds menus, adverts and footers but no article."""
     pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
