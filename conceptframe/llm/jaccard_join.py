@@ -215,8 +215,8 @@ def _unplaned(raw: memoryview, n: int, width: int) -> np.ndarray:
 
 
 def tail_bits(block_bits: int) -> int:
-    """Bits of a signature beyond those of its block."""
-    return min(48, 64 - block_bits)
+    """Bits of a signature beyond those of its block: of the million or two in a block hardly any agree by chance."""
+    return min(36, 64 - block_bits)
 
 
 def pack_entries(tails: np.ndarray, reps: np.ndarray) -> bytes:
@@ -304,8 +304,9 @@ def described(docs: DataFrame, width: int, percent: int, block_bits: int) -> Dat
     return docs.select("rep", "text").transform(arrow_map, run, _DESCRIBED)
 
 
-def _met_in_blocks(entries: DataFrame, block_bits: int) -> DataFrame:
-    """entries(block, entries, packed) -> sig, rep, pivot of buckets with members in several runs."""
+def _met_in_blocks(rows: DataFrame, block_bits: int) -> DataFrame:
+    """described rows -> its sets and members as they are, and members of buckets that lie in several runs in place of
+    entries. Entries pass through one shuffle and are written nowhere else."""
     tail = np.uint64(tail_bits(block_bits))
 
     def run(batches):
@@ -317,10 +318,15 @@ def _met_in_blocks(entries: DataFrame, block_bits: int) -> DataFrame:
             a, b, c = met(*bucketed(sigs | (np.uint64(at) << tail), reps))
             for k in range(0, len(a), _AT_ONCE):
                 piece = slice(k, k + _AT_ONCE)
-                yield pa.RecordBatch.from_arrays([pa.array(a[piece].view(np.int64)), pa.array(b[piece]), pa.array(c[piece])], ["sig", "rep", "pivot"])
+                yield _rows(len(a[piece]), sig=a[piece].view(np.int64), rep=b[piece], pivot=c[piece])
 
         for batch in batches:
-            for block, n, packed in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+            entry = batch.column(7).is_valid()
+            plain = batch.filter(batch.column(7).is_null())
+            if plain.num_rows:
+                yield plain
+            batch = batch.filter(entry)
+            for block, n, packed in zip(batch.column(7).to_pylist(), batch.column(8).to_pylist(), batch.column(9)):
                 if block != at and held:
                     yield from flush()
                 at = block
@@ -328,14 +334,23 @@ def _met_in_blocks(entries: DataFrame, block_bits: int) -> DataFrame:
         if held:
             yield from flush()
 
-    return entries.select("block", "entries", "packed").repartition(1 << block_bits, "block").sortWithinPartitions("block").transform(arrow_map, run, "sig long, rep long, pivot long")
+    parts = 1 << block_bits
+    place = F.coalesce("block", F.pmod(F.xxhash64("rep"), F.lit(parts)))
+    return rows.withColumn("place", place).repartition(parts, "place").sortWithinPartitions("block").drop("place").transform(arrow_map, run, _DESCRIBED)
 
 
 def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """The pairs(a, b) of document ids whose texts are similar."""
-    wanted = broadcast_if_small(materialize(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "wanted"), 1_000_000)
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(wanted, "id", "left_semi")
-    both = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
+    pairs = materialize(pairs, "candidates")
+    # each side moves only the texts of its own
+    firsts = broadcast_if_small(materialize(pairs.select("a").distinct(), "firsts"), 1_000_000)
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
+    text_a = texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")).join(firsts, "a", "left_semi")
+    text_b = texts.select(F.col("id").alias("b"), F.col("text").alias("text_b"))
+    small = broadcast_if_small(pairs, 1_000_000)
+    if small is pairs:
+        text_b = text_b.join(materialize(pairs.select("b").distinct(), "seconds"), "b", "left_semi")
+    both = text_b.join(small, "b").join(text_a, "a")
 
     def run(batches):
         @functools.lru_cache(maxsize=4)
@@ -463,7 +478,7 @@ def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest:
 def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """members(sig, rep, pivot) of buckets, sketches(rep, n, sketch) -> node, component."""
     first = members.where("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
-    links = _verify(materialize(_possible(first, sketches, percent), "pairs"), docs, width, percent)
+    links = _verify(_possible(first, sketches, percent), docs, width, percent)
     found = materialize(connected_components(links), "components")
     release(docs.sparkSession)
     open_sigs = None
@@ -497,13 +512,12 @@ def components(docs: DataFrame, width: int = 3, percent: int = 90) -> DataFrame:
     block_bits = max(4, min(23, math.ceil(math.log2(max(1, words) / IN_BLOCK)) + 1))
     wanted = broadcast_if_small(materialize(classes.select("rep").distinct(), "reps"), 1_000_000)
     texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text")).join(wanted, "rep", "left_semi")
-    facts = materialize(described(texts, width, percent, block_bits), "signatures")
-    across = materialize(_met_in_blocks(facts.where("block is not null"), block_bits), "met")
+    facts = materialize(_met_in_blocks(described(texts, width, percent, block_bits), block_bits), "met")
+    release(docs.sparkSession)
     sets = materialize(facts.where("n is not null").select("rep", "k1", "k2", "n", "sketch"), "sets")
-    within = materialize(facts.where("sig is not null").select("sig", "rep", "pivot"), "within")
+    members = materialize(facts.where("sig is not null").select("sig", "rep", "pivot"), "members")
     discard(facts)
-    release(docs.sparkSession)
-    sketches, members = sets.select("rep", "n", "sketch"), within.union(across)
+    sketches = sets.select("rep", "n", "sketch")
     found = component_of_classes(members, sketches, docs, width, percent)
     # rows that share a doc_id are one document, whatever classes they are in
     member = base.where("n_words > 0 and doc_id is not null").select("doc_id", "k1", "k2").join(classes.select("k1", "k2", "rep"), ["k1", "k2"]).select("doc_id", "rep")

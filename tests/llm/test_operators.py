@@ -247,6 +247,24 @@ def test_entries_survive_packing():
     assert (a == sigs).all() and (b == reps).all()
 
 
+def test_signatures_pass_one_shuffle_and_are_written_nowhere(spark, monkeypatch):
+    rng, written = random.Random(8), {}
+    real = jaccard_join.materialize
+
+    def noted(df, name="step"):
+        table = real(df, name)
+        written[name] = table
+        assert "packed" not in table.columns or table.where("packed is not null").isEmpty()
+        return table
+
+    monkeypatch.setattr(jaccard_join, "materialize", noted)
+    words = [[rng.choice("abcdefghij") + str(rng.randint(0, 99)) for _ in range(120)] for _ in range(30)]
+    rows = [(i, " ".join(w)) for i, w in enumerate(words)] + [(100 + i, " ".join(w + ["z"])) for i, w in enumerate(words)]
+    found = {r.doc_id: r.component_id for r in jaccard_join.components(spark.createDataFrame(rows, "doc_id long, text string"), 5, 80).collect()}
+    assert found == {i: i % 100 for i, _ in rows} and "signatures" not in written
+    assert 20 + 12 <= jaccard_join.tail_bits(8) <= 40
+
+
 def test_jaccard_edge_cases(docs):
     rows = jaccard_join.components(docs).collect()
     assert len(rows) == docs.count() and all(r.component_id == r.doc_id for r in rows)
