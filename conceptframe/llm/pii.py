@@ -259,30 +259,48 @@ def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
     return "".join(out) + text[at:]
 
 
+def _spans_of(kind_start_end) -> list[tuple[int, int, int]]:
+    return [(x["kind"], x["start"], x["end"]) for x in kind_start_end]
+
+
 def mask(docs: DataFrame, rounds: int | None = None) -> DataFrame:
-    """docs with personal data in text replaced by its kind, and n_chars counted anew; other columns stay."""
+    """docs with personal data in text replaced by its kind, and n_chars counted anew; other columns stay.
+
+    A text with nothing to discover is masked by the worker that reads it. Two functions in one stage would
+    take two workers a task, and those that then idle keep their memory for as long as others work."""
     keys = trusted_instances(scan(docs), rounds)
-    scanned = scan(carry(docs, "text"), ROW)
+    carried = carry(docs, "text").select(F.col("text").cast("string").alias("text"), ROW)
+    kind = carried.schema[ROW].dataType.simpleString()
+    out = f"{ROW} {kind}, new_text string"
+
+    def run_plain(batches):
+        for batch in batches:
+            texts, plain = [], []
+            for text in batch.column(0):
+                text = text.as_py()
+                seeds, instances = read(text)
+                plain.append(all(seed for *_, seed, _ in instances))
+                if plain[-1]:
+                    spans = seeds + [(k, a, b) for k, a, b, _, _, _ in instances if k == SECRET]
+                    texts.append(masked(text, spans) if spans else text)
+            yield pa.RecordBatch.from_arrays([batch.column(1).filter(pa.array(plain, pa.bool_())), pa.array(texts, pa.string())], [ROW, "new_text"])
+
     alike = F.filter("instances", lambda i: ~i["seed"])
-    plain = scanned.where(F.size(alike) == 0).select(ROW, F.concat("seeds", _stated()).alias("spans"))
     # rows of equal id and text have equal spans
-    unsure = scanned.where(F.size(alike) > 0).withColumn("id", F.struct(F.col(f"{ROW}.doc_id"), F.sha2(f"{ROW}.text", 256)))
+    unsure = scan(carried, ROW).where(F.size(alike) > 0).withColumn("id", F.struct(F.col(f"{ROW}.doc_id"), F.sha2(f"{ROW}.text", 256)))
     added = (
         unsure.select("id", F.explode(alike).alias("i")).select("id", F.col("i.key").alias("key"), F.struct("i.kind", "i.start", "i.end").alias("span"))
         .join(keys, "key").groupBy("id").agg(F.collect_set("span").alias("added"))
     )
-    on = added.select(F.col("id").alias("other"), "added")
+    # a merge join shuffles both sides, so the rows leave the stage that scans them before they are masked
+    on = added.select(F.col("id").alias("other"), "added").hint("merge")
     rest = unsure.join(on, F.col("id").eqNullSafe(F.col("other")), "left").select(ROW, F.concat("seeds", _stated(), F.coalesce("added", F.array().cast(SPANS))).alias("spans"))
-    rows = plain.union(rest)
 
     def run(batches):
         for batch in batches:
-            texts = [
-                t.as_py() if not len(s.as_py() or ()) else masked(t.as_py(), [(x["kind"], x["start"], x["end"]) for x in s.as_py()]) for t, s in zip(batch.column(0), batch.column(1))
-            ]
+            texts = [masked(t.as_py(), _spans_of(s.as_py())) for t, s in zip(batch.column(0), batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(2), pa.array(texts, pa.string())], [ROW, "new_text"])
 
-    kind = rows.schema[ROW].dataType.simpleString()
-    done = rows.select(F.col(f"{ROW}.text").alias("t"), "spans", ROW).transform(arrow_map, run, f"{ROW} {kind}, new_text string")
+    done = carried.transform(arrow_map, run_plain, out).union(rest.select(F.col(f"{ROW}.text").cast("string").alias("t"), "spans", ROW).transform(arrow_map, run, out))
     changed = {"text": F.col("new_text"), "n_chars": F.length("new_text").cast("long")}
     return done.select(*[changed.get(c, F.col(f"{ROW}.`{c}`")).alias(c) for c in docs.columns])

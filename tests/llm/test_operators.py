@@ -140,6 +140,24 @@ def brute_counts(text):
     return (len(words), sum(map(len, words)), sum(c in "#*$%&|<>" for c in text or ""), len(lines) - len(set(lines)), len(covered), len(lines))
 
 
+def test_mask_takes_one_worker_a_task(spark):
+    rows = [(i, f"please write to user{i}@mail{i}.example today") for i in range(6)] + [(9, "please write to someone[at]host.example today"), (10, None), (11, "token: Zq8Xw2Lm5Rt9Kp3VbN")]
+    docs = spark.createDataFrame([(*r, 0) for r in rows], "doc_id long, text string, n_chars long")
+    done = pii.mask(docs)
+    got = {r.doc_id: r.text for r in done.collect()}
+    assert got == {i: "please write to <EMAIL> today" for i in [*range(6), 9]} | {10: None, 11: "token: <SECRET>"}
+    plan = done._jdf.queryExecution().sparkPlan()
+
+    def in_stage(node) -> int:
+        """The most Python functions on a way down that no shuffle cuts, joins taken as they were planned."""
+        name, below = node.nodeName(), [in_stage(node.children().apply(k)) for k in range(node.children().size())]
+        if "SortMergeJoin" in name:
+            return 0
+        return max(below, default=0) + ("MapInArrow" in name)
+
+    assert in_stage(plan) == 1
+
+
 def test_rule_counts_equal_brute_force():
     rng = random.Random(1)
     for text in TEXTS + ["".join(rng.choice("ab #|\n") for _ in range(60)) for _ in range(200)]:
