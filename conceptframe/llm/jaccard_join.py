@@ -16,10 +16,11 @@ signatures as differences, the classes beside them, cut into blocks of the signa
 block the smallest member of a bucket, the pivot, meets the others. Such a candidate that a parity
 sketch of the sets doesn't rule out is verified on the texts themselves, and links join components.
 Only buckets that still hold several components go on:
-their members are compared by sketches, block against block: for pairs that would join all
-components that may be joined, then, where some of these fail, by longer sketches for the same, and
-at last for all pairs of components that are still apart; the pairs found are verified on the texts
-as well.
+their members are compared by sketches: for pairs that would join all components that may be joined,
+then, where some of these fail, by longer sketches for the same, and at last for all pairs of
+components that are still apart; the pairs found are verified on the texts as well. Two sets agree in
+many buckets, so buckets of one pivot lie in one place, to which a sketch travels once; large buckets
+are compared block against block. Each round starts from the buckets that the last one left open.
 
 Edge cases: null or wordless texts have no shingles, are their own component and link with nothing;
 rows that share a doc_id count as one document; a null doc_id has a null component; fewer than
@@ -403,6 +404,8 @@ def _long_sketches(docs: DataFrame, members: DataFrame, width: int) -> DataFrame
 
 
 BLOCK = 512
+#: Buckets of more members have a place of their own, so that one pivot's place stays small.
+OWN_PLACE = 64
 
 
 def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool) -> list[tuple[int, int]]:
@@ -441,38 +444,83 @@ def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool)
 
 
 def _unsettled(members: DataFrame, found: DataFrame) -> DataFrame:
-    """Members (sig, rep, c, size) of the buckets that hold several components; buckets with the same
+    """Members (sig, rep, c, size, pivot) of the buckets that hold several components; buckets with the same
     members count once. members(sig, rep) may repeat rows."""
     rows = members.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("sig", "rep", F.coalesce("component", "rep").alias("c"))
     split = materialize(rows.groupBy("sig").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 <> c2").select("sig"), "split")
     rows = materialize(rows.join(broadcast_if_small(split, 1_000_000), "sig", "left_semi").distinct(), "unsettled")
-    marks = rows.groupBy("sig").agg(F.count("*").alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("m1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("m2"))
+    marks = rows.groupBy("sig").agg(F.count("*").alias("size"), F.min("rep").alias("pivot"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("m1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("m2"))
     # a bucket of two is settled by its pivot
-    once = marks.where("size > 2").groupBy("size", "m1", "m2").agg(F.min("sig").alias("sig")).select("sig", "size")
+    once = marks.where("size > 2").groupBy("size", "m1", "m2").agg(F.min("sig").alias("sig"), F.min("pivot").alias("pivot")).select("sig", "size", "pivot")
     return rows.join(once, "sig")
 
 
-def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
-    """Pairs inside buckets, compared block against block by their sketches."""
+_PAIRS = "sig long, a long, b long"
+
+
+def _pair_rows(sig: int, pairs: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([sig] * len(pairs), pa.int64()), *(pa.array([x[i] for x in pairs], pa.int64()) for i in (0, 1))], ["sig", "a", "b"])
+
+
+def _pairs_in_places(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
+    """Pairs inside buckets that one task holds whole. A place gets each sketch once, whatever the number of its buckets."""
+    place = F.when(F.col("size") > OWN_PLACE, F.xxhash64("pivot", "sig")).otherwise(F.xxhash64("pivot"))
+    placed = members.select(place.alias("place"), "sig", "rep", "c")
+    known = placed.select("place", "rep", "c").distinct().join(sketches, "rep").select("place", F.lit(None).cast("long").alias("sig"), "rep", "c", "n", "sketch")
+    asked = placed.select("place", "sig", "rep", *(F.lit(None).cast(kind).alias(c) for c, kind in (("c", "long"), ("n", "long"), ("sketch", "binary"))))
+
+    def run(batches):
+        sets: dict[int, dict] = {}
+        here, sig, bucket, out = None, None, [], []
+
+        def settle():
+            rows = [sets[rep] for rep in bucket if rep in sets]
+            bucket.clear()
+            if len(rows) > 1 and (pairs := block_pairs(rows, rows, percent, forest)):
+                out.append(_pair_rows(sig, pairs))
+
+        for batch in batches:
+            for at, s, rep, c, n, sketch in zip(*(x.to_pylist() for x in batch.columns)):
+                if bucket and (at != here or s != sig):
+                    settle()
+                if at != here:
+                    sets.clear()
+                here, sig = at, s
+                if s is None:
+                    sets[rep] = {"id": rep, "c": c, "n": n, "sketch": sketch}
+                else:
+                    bucket.append(rep)
+            yield from out
+            out.clear()
+        settle()
+        yield from out
+
+    # a place's sketches come before its buckets
+    return known.union(asked).repartition("place").sortWithinPartitions("place", F.asc_nulls_first("sig")).transform(arrow_map, run, _PAIRS)
+
+
+def _pairs_of_blocks(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
+    """Pairs inside large buckets, compared block against block."""
     spot = F.pmod(F.xxhash64("rep"), F.ceil(F.col("size") / BLOCK)).cast("int")
     rows = members.join(sketches, "rep").select("sig", spot.alias("block"), F.struct(F.col("rep").alias("id"), "c", "n", "sketch").alias("row"))
-    blocks = rows.groupBy("sig", "block").agg(F.collect_list("row").alias("rows"))
-    if not members.where(F.col("size") > BLOCK).isEmpty():
-        blocks = materialize(blocks, "blocks")
-        right = blocks.select("sig", F.col("block").alias("other"), F.col("rows").alias("more"))
-        met = blocks.join(right, "sig").where("block <= other").select("rows", F.when(F.col("block") < F.col("other"), F.col("more")).alias("more"), "sig")
-    else:
-        met = blocks.select("rows", F.lit(None).cast(blocks.schema["rows"].dataType).alias("more"), "sig")
+    blocks = materialize(rows.groupBy("sig", "block").agg(F.collect_list("row").alias("rows")), "blocks")
+    right = blocks.select("sig", F.col("block").alias("other"), F.col("rows").alias("more"))
+    met = blocks.join(right, "sig").where("block <= other").select("rows", F.when(F.col("block") < F.col("other"), F.col("more")).alias("more"), "sig")
 
     def run(batches):
         for batch in batches:
             for k in range(batch.num_rows):
                 rows, more = (batch.column(c)[k].as_py() for c in (0, 1))
-                pairs = block_pairs(rows, more or rows, percent, forest)
-                sig = pa.array([batch.column(2)[k].as_py()] * len(pairs), pa.int64())
-                yield pa.RecordBatch.from_arrays([sig, *(pa.array([x[i] for x in pairs], pa.int64()) for i in (0, 1))], ["sig", "a", "b"])
+                yield _pair_rows(batch.column(2)[k].as_py(), block_pairs(rows, more or rows, percent, forest))
 
-    return met.transform(arrow_map, run, "sig long, a long, b long")
+    return met.transform(arrow_map, run, _PAIRS)
+
+
+def _bucket_pairs(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
+    """Pairs inside buckets that their sketches don't rule out."""
+    whole, large = members.where(F.col("size") <= BLOCK), members.where(F.col("size") > BLOCK)
+    pairs = _pairs_in_places(whole, sketches, percent, forest)
+    return pairs if large.isEmpty() else pairs.union(_pairs_of_blocks(large, sketches, percent, forest))
 
 
 def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
@@ -481,11 +529,9 @@ def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFram
     links = _verify(_possible(first, sketches, percent), docs, width, percent)
     found = materialize(connected_components(links), "components")
     release(docs.sparkSession)
-    open_sigs = None
     for long, forest in ((False, True), (True, True), (True, False)):
         # what one component is left of is settled
-        rows = members if open_sigs is None else members.join(open_sigs, "sig", "left_semi")
-        apart = materialize(_unsettled(rows.select("sig", "rep"), found), "members")
+        apart = materialize(_unsettled(members.select("sig", "rep"), found), "members")
         if apart.isEmpty():
             break
         if long:
@@ -494,7 +540,8 @@ def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFram
         links = materialize(_verify(pairs.select("a", "b").distinct(), docs, width, percent), "links")
         found = materialize(connected_components(links.union(found.select("node", "component"))), "components")
         # where all pairs of the forest hold, nothing in the bucket is left to join
-        open_sigs = pairs.join(links, ["a", "b"], "left_anti").select("sig").distinct()
+        open_sigs = materialize(pairs.join(links, ["a", "b"], "left_anti").select("sig").distinct(), "open")
+        members = apart.join(broadcast_if_small(open_sigs, 1_000_000), "sig", "left_semi")
         release(docs.sparkSession)
     return found
 

@@ -283,6 +283,47 @@ def test_signatures_pass_one_shuffle_and_are_written_nowhere(spark, monkeypatch)
     assert 20 + 12 <= jaccard_join.tail_bits(8) <= 40
 
 
+def test_a_sketch_travels_once_to_the_buckets_of_a_pivot(spark, monkeypatch):
+    rng, handed = random.Random(12), []
+    real = jaccard_join.arrow_map
+
+    def joined(pairs):
+        top = {}
+
+        def root(x):
+            while top.setdefault(x, x) != x:
+                x = top[x]
+            return x
+
+        for sig, a, b in pairs:
+            low, high = sorted((root((sig, a)), root((sig, b))))
+            top[high] = low
+        return {x: root(x) for x in list(top)}
+
+    def noted(df, run, schema):
+        if "sketch" in df.columns or "rows" in df.columns:
+            sketches = F.col("sketch").isNotNull().cast("int") if "sketch" in df.columns else F.size("rows")
+            handed.append(df.agg(F.sum(sketches)).first()[0])
+        return real(df, run, schema)
+
+    monkeypatch.setattr(jaccard_join, "arrow_map", noted)
+    core = [rng.getrandbits(64) for _ in range(100)]
+    sets = {i: np.array(sorted(core[: 100 - i % 4] + [rng.getrandbits(64) for _ in range(i % 7)]), np.uint64) for i in range(600)}
+    sketches = {i: {"id": i, "c": i, "n": len(h), "sketch": jaccard_join.parity_sketch(h)} for i, h in sets.items()}
+    table = spark.createDataFrame([(i, x["n"], x["sketch"]) for i, x in sketches.items()], "rep long, n long, sketch binary")
+    # many small buckets of one pivot, one with a place of its own, one compared in blocks
+    buckets = {sig: [0, *rng.sample(range(1, 12), 2)] for sig in range(300)} | {1000: list(range(100, 170)), 1001: list(range(600))}
+    assert jaccard_join.OWN_PLACE < 70 <= jaccard_join.BLOCK < 600
+    for large in (False, True):
+        some = {sig: ids for sig, ids in buckets.items() if large or len(ids) < 600}
+        members = spark.createDataFrame([(sig, i, i, len(ids), min(ids)) for sig, ids in some.items() for i in ids], "sig long, rep long, c long, size long, pivot long")
+        for forest in (False, True):
+            found = {tuple(r) for r in jaccard_join._bucket_pairs(members, table, 80, forest).collect()}
+            every = {(sig, *p) for sig, ids in some.items() for p in jaccard_join.block_pairs(*[[sketches[i] for i in ids]] * 2, 80, False)}
+            assert every and (joined(found) == joined(every) if forest else found == every)
+    assert handed[:2] == [12 + 70] * 2
+
+
 def test_jaccard_edge_cases(docs):
     rows = jaccard_join.components(docs).collect()
     assert len(rows) == docs.count() and all(r.component_id == r.doc_id for r in rows)
