@@ -80,13 +80,18 @@ def _row_bytes(df: DataFrame):
     return functools.reduce(operator.add, parts).cast("long")
 
 
-def broadcast_if_small(df: DataFrame, max_rows: int = 50_000, max_bytes: int = 64 << 20) -> DataFrame:
-    """Broadcast hint when a count proves that df has at most max_rows rows of at most max_bytes
-    together; unchanged otherwise, so that the join is shuffled.
+def is_small(df: DataFrame, max_rows: int = 50_000, max_bytes: int = 64 << 20) -> bool:
+    """Whether a count proves that df has at most max_rows rows of at most max_bytes together.
 
     df should be materialized; at most max_rows + 1 rows are looked at."""
     n, size = df.limit(max_rows + 1).agg(F.count("*"), F.sum(_row_bytes(df))).first()
-    return F.broadcast(df) if n <= max_rows and (size or 0) <= max_bytes else df
+    return n <= max_rows and (size or 0) <= max_bytes
+
+
+def broadcast_if_small(df: DataFrame, max_rows: int = 50_000, max_bytes: int = 64 << 20) -> DataFrame:
+    """Broadcast hint if df is_small; otherwise a hint for a shuffled join, as Spark goes by the size of the
+    files, which for many like rows may be small too."""
+    return F.broadcast(df) if is_small(df, max_rows, max_bytes) else df.hint("merge")
 
 
 def ship_package(spark: SparkSession) -> None:

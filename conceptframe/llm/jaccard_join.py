@@ -40,7 +40,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from conceptframe.functions.runtime import arrow_map, broadcast_if_small, discard, materialize, release
+from conceptframe.functions.runtime import arrow_map, broadcast_if_small, discard, is_small, materialize, release
 from conceptframe.llm.common import ROW, carry, uncarry
 from conceptframe.plans.components import connected_components
 
@@ -348,10 +348,10 @@ def _verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
     text_a = texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")).join(firsts, "a", "left_semi")
     text_b = texts.select(F.col("id").alias("b"), F.col("text").alias("text_b"))
-    small = broadcast_if_small(pairs, 1_000_000)
-    if small is pairs:
+    few = is_small(pairs, 1_000_000)
+    if not few:
         text_b = text_b.join(materialize(pairs.select("b").distinct(), "seconds"), "b", "left_semi")
-    both = text_b.join(small, "b").join(text_a, "a")
+    both = text_b.join(F.broadcast(pairs) if few else pairs.hint("merge"), "b").join(text_a, "a")
 
     def run(batches):
         @functools.lru_cache(maxsize=4)
