@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from conceptframe.functions.runtime import is_small, materialize
 from conceptframe.model import Ontology
 from conceptframe.operators.expand import closure_rows
+from conceptframe.plans import closure
 
 
 def equality(df: DataFrame, col: str, term: str) -> DataFrame:
@@ -24,22 +29,26 @@ def path_table(ont: Ontology, rel: str, term2: str) -> DataFrame:
     return table.join(root, "high_id").join(names, F.col("low_id") == F.col("id")).select("term")
 
 
-def client_walk(ont: Ontology, relations: list[str], term2: str, max_edges: int = 1_000_000) -> set[str]:
-    """The storage-only way: pull the edges into the application and walk them there. Refuses more
-    than max_edges; a baseline for tests."""
-    rows = ont.edges.where(F.col("relation").isin(relations)).select("child", "ancestor").limit(max_edges + 1).collect()
-    if len(rows) > max_edges:
-        raise ValueError("too many edges for a walk in the client")
-    below: dict[str, list[str]] = {}
-    for child, ancestor in rows:
-        below.setdefault(ancestor, []).append(child)
-    seen, todo = set(), [term2]
-    while todo:
-        for c in below.get(todo.pop(), ()):
-            if c not in seen:
-                seen.add(c)
-                todo.append(c)
-    return seen
+def client_walk(ont: Ontology, relations: list[str], term2: str, max_edges: int = 1_000_000) -> DataFrame:
+    """term: the storage-only way, which pulls the edges into the application and walks them there. Where
+    there are more than max_edges, the walk goes to the edges, in rounds over tables; a baseline for tests."""
+    spark = ont.spark
+    edges = materialize(ont.edges.where(F.col("relation").isin(relations)).select("child", "ancestor").na.drop(), "edges")
+    if not is_small(edges, max_edges):
+        return closure.seminaive(edges, closure._start(edges, term2, False)).select("term")
+    rows = edges.toArrow()
+    names = pa.chunked_array([*rows["child"].chunks, *rows["ancestor"].chunks], pa.string()).unify_dictionaries().dictionary_encode().combine_chunks()
+    codes, words = names.indices.to_numpy(), names.dictionary
+    child, ancestor = codes[: len(rows)], codes[len(rows) :]
+    order = np.argsort(ancestor, kind="stable")
+    child, ancestor = child[order], ancestor[order]
+    seen, todo = np.zeros(len(words), bool), np.flatnonzero(pc.equal(words, term2).to_numpy(zero_copy_only=False))
+    while len(todo):
+        low, high = np.searchsorted(ancestor, todo), np.searchsorted(ancestor, todo, side="right")
+        below = np.unique(np.concatenate([child[a:b] for a, b in zip(low.tolist(), high.tolist())]))
+        todo = below[~seen[below]]
+        seen[todo] = True
+    return spark.createDataFrame(pa.table({"term": words.filter(pa.array(seen)).cast(pa.string())}), "term string")
 
 
 def mapping_join(df: DataFrame, col: str, mapping: DataFrame) -> DataFrame:

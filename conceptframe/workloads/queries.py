@@ -505,8 +505,7 @@ def w60_disjoint(spark, sf):
 
 
 def w67_client_walk(spark, sf):
-    found = baselines.client_walk(o.catalogue(spark, sf), ["IS_A"], "kind:gear")
-    return spark.createDataFrame([(t,) for t in sorted(found)], "term string")
+    return baselines.client_walk(o.catalogue(spark, sf), ["IS_A"], "kind:gear")
 
 
 def w68_mapping_join(spark, sf):
