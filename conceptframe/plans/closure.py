@@ -2,7 +2,7 @@
 
 Rows are (root, term, distance): root is the ancestor end, distance counts edges. A pair of a term
 with itself appears only for a non-empty cycle. Three ways to compute pairs: one recursive statement
-(for few edges known to be acyclic: it counts routes, and the session caps its rows and levels), a
+(for few edges known to be acyclic: it counts routes, and the session caps its rows unless it is asked for by name, and its levels), a
 loop over deltas that keeps each pair, with its best path if asked, at its first round, and squaring, which takes a logarithmic
 number of rounds; a naive loop serves as a baseline."""
 
@@ -22,15 +22,16 @@ def _start(edges: DataFrame, root: str | None, with_path: bool) -> DataFrame:
     return first.select(F.col("ancestor").alias("root"), F.col("child").alias("term"), F.lit(1).alias("distance"), *path)
 
 
-def recursive(edges: DataFrame, start: DataFrame, depth: int | None = None, simple: bool = False) -> DataFrame:
-    """One recursive statement over (child, ancestor) edges; with simple, rows carry simple paths."""
+def recursive(edges: DataFrame, start: DataFrame, depth: int | None = None, simple: bool = False, uncapped: bool = False) -> DataFrame:
+    """One recursive statement over (child, ancestor) edges; with simple, rows carry simple paths. The session
+    caps its rows; uncapped is for edges that are known to be acyclic."""
     path, grow = (", path", ", concat(r.path, array(e.child))") if simple else ("", "")
     bound = f"r.distance < {depth}" if depth else "true"
     if simple:
         bound += " and r.term <> r.root and (e.child = r.root or not array_contains(r.path, e.child))"
     return start.sparkSession.sql(
         f"with recursive r(root, term, distance{path}) max recursion level {LEVELS} as (select root, term, distance{path} from {{start}} "
-        f"union all select r.root, e.child, r.distance + 1{grow} from r join {{edges}} e on e.ancestor = r.term where {bound}) select * from r",
+        f"union all select r.root, e.child, r.distance + 1{grow} from r join {{edges}} e on e.ancestor = r.term where {bound}) select * from r{' limit all' if uncapped else ''}",
         start=start, edges=edges,
     )
 
@@ -115,7 +116,7 @@ def pairs(edges: DataFrame, root: str | None = None, transitive: bool = True, ac
     if strategy == "doubling":
         found = doubling(edges)
         return found if root is None else found.where(F.col("root") == root)
-    return {"recursive": lambda: shortest(recursive(edges, start)), "seminaive": lambda: seminaive(edges, start), "naive": lambda: naive(edges, start)}[strategy]()
+    return {"recursive": lambda: shortest(recursive(edges, start, uncapped=acyclic)), "seminaive": lambda: seminaive(edges, start), "naive": lambda: naive(edges, start)}[strategy]()
 
 
 def simple_paths(edges: DataFrame, root: str | None = None, transitive: bool = True, max_paths: int | None = None, max_depth: int | None = None) -> DataFrame:
