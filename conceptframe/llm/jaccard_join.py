@@ -19,8 +19,9 @@ Only buckets that still hold several components go on:
 their members are compared by sketches: for pairs that would join all components that may be joined,
 then, where some of these fail, by longer sketches for the same, and at last for all pairs of
 components that are still apart; the pairs found are verified on the texts as well. Two sets agree in
-many buckets, so buckets of one pivot lie in one place, to which a sketch travels once; large buckets
-are compared block against block. Each round starts from the buckets that the last one left open.
+many buckets, so buckets of one pivot lie in one place, to which a sketch travels once; the large ones
+of a pivot are taken as one, to which it travels once too, and compared block against block. Each round
+starts from the buckets that the last one left open.
 
 Edge cases: null or wordless texts have no shingles, are their own component and link with nothing;
 rows that share a doc_id count as one document; a null doc_id has a null component; fewer than
@@ -404,8 +405,9 @@ def _long_sketches(docs: DataFrame, members: DataFrame, width: int) -> DataFrame
 
 
 BLOCK = 512
-#: Buckets of more members have a place of their own, so that one pivot's place stays small.
-OWN_PLACE = 64
+#: Buckets of more members have places apart, so that one pivot's place stays small: in each of these the buckets of
+#: a pivot begin within so many members.
+OWN_PLACE, IN_PLACE = 64, 1 << 14
 
 
 def block_pairs(left: list[dict], right: list[dict], percent: int, forest: bool) -> list[tuple[int, int]]:
@@ -455,6 +457,18 @@ def _unsettled(members: DataFrame, found: DataFrame) -> DataFrame:
     return rows.join(once, "sig")
 
 
+def _joint(members: DataFrame) -> DataFrame:
+    """_unsettled rows in which the buckets of one pivot of more than BLOCK members are one, of all that are in any of
+    them: such buckets have most of their members in common."""
+    large = members.where(F.col("size") > BLOCK)
+    if large.isEmpty():
+        return members
+    names = broadcast_if_small(materialize(large.groupBy("pivot").agg(F.min("sig").alias("joint")), "names"), 1_000_000)
+    rows = materialize(large.join(names, "pivot").select(F.col("joint").alias("sig"), "rep", "c", "pivot").distinct(), "joint")
+    sizes = broadcast_if_small(materialize(rows.groupBy("sig").agg(F.count("*").alias("size")), "sizes"), 1_000_000)
+    return members.where(F.col("size") <= BLOCK).unionByName(rows.join(sizes, "sig"))
+
+
 _PAIRS = "sig long, a long, b long"
 
 
@@ -464,8 +478,10 @@ def _pair_rows(sig: int, pairs: list[tuple[int, int]]) -> pa.RecordBatch:
 
 def _pairs_in_places(members: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
     """Pairs inside buckets that one task holds whole. A place gets each sketch once, whatever the number of its buckets."""
-    place = F.when(F.col("size") > OWN_PLACE, F.xxhash64("pivot", "sig")).otherwise(F.xxhash64("pivot"))
-    placed = members.select(place.alias("place"), "sig", "rep", "c")
+    before = F.sum("size").over(Window.partitionBy("pivot").orderBy("size", "sig")) - F.col("size")
+    apart = members.where(F.col("size") > OWN_PLACE).select("sig", "size", "pivot").distinct().select("sig", F.floor(before / IN_PLACE).alias("nth"))
+    some = members.join(broadcast_if_small(materialize(apart, "places"), 1_000_000), "sig", "left")
+    placed = some.select(F.when(F.col("nth").isNull(), F.xxhash64("pivot")).otherwise(F.xxhash64("pivot", "nth")).alias("place"), "sig", "rep", "c")
     known = placed.select("place", "rep", "c").distinct().join(sketches, "rep").select("place", F.lit(None).cast("long").alias("sig"), "rep", "c", "n", "sketch")
     asked = placed.select("place", "sig", "rep", *(F.lit(None).cast(kind).alias(c) for c, kind in (("c", "long"), ("n", "long"), ("sketch", "binary"))))
 
@@ -534,6 +550,7 @@ def component_of_classes(members: DataFrame, sketches: DataFrame, docs: DataFram
         apart = materialize(_unsettled(members.select("sig", "rep"), found), "members")
         if apart.isEmpty():
             break
+        apart = _joint(apart)
         if long:
             sketches = materialize(_long_sketches(docs, apart, width), "sketches")
         pairs = materialize(_bucket_pairs(apart, sketches, percent, forest), "pairs")

@@ -283,6 +283,43 @@ def test_signatures_pass_one_shuffle_and_are_written_nowhere(spark, monkeypatch)
     assert 20 + 12 <= jaccard_join.tail_bits(8) <= 40
 
 
+def test_a_sketch_travels_once_to_the_larger_buckets_of_a_pivot_too(spark, monkeypatch):
+    """A group of near copies shares hundreds of buckets with nearly the same members."""
+    rng, handed, real = random.Random(14), [], jaccard_join.arrow_map
+
+    def noted(df, run, schema):
+        handed.append(df.where("sketch is not null").count())
+        return real(df, run, schema)
+
+    buckets = {sig: [0, *rng.sample(range(1, 120), 99)] for sig in range(20)} | {100: [0, *range(1, 600)], 101: [0, *range(50, 650)]}
+    members = spark.createDataFrame([(sig, i, i, len(ids), 0) for sig, ids in buckets.items() for i in ids], "sig long, rep long, c long, size long, pivot long")
+    table = spark.createDataFrame([(i, 300, bytes(256)) for i in range(650)], "rep long, n long, sketch binary")
+    joint = jaccard_join._joint(members)
+    large = joint.where("size > 512")
+    assert large.count() == 650 and {tuple(r) for r in large.select("sig", "size").distinct().collect()} == {(100, 650)}
+    monkeypatch.setattr(jaccard_join, "arrow_map", noted)
+    found = jaccard_join._pairs_in_places(joint.where("size <= 512"), table, 80, False).select("a", "b").distinct()
+    assert handed == [120] and found.count() == len({(a, b) for ids in list(buckets.values())[:20] for a in ids for b in ids if a < b})
+
+
+def test_near_copies_whose_large_buckets_are_taken_as_one_equal_brute_force(spark, monkeypatch):
+    for name, n in (("BLOCK", 6), ("OWN_PLACE", 3), ("IN_PLACE", 16)):
+        monkeypatch.setattr(jaccard_join, name, n, raising=False)
+    rng = random.Random(15)
+    base = [f"w{rng.randrange(1000)}" for _ in range(60)]
+    texts = [" ".join(f"x{rng.randrange(9)}" if rng.random() < 0.02 else w for w in base) for _ in range(60)]
+    sets = [jaccard_join.shingles(jaccard_join.words_of(t), 5) for t in texts]
+    group = list(range(60))
+    for b in range(60):
+        for a in range(b):
+            common = len(sets[a] & sets[b])
+            if common * 100 >= 80 * (len(sets[a]) + len(sets[b]) - common) and group[a] != group[b]:
+                low, high = sorted((group[a], group[b]))
+                group = [low if g == high else g for g in group]
+    found = {r.doc_id: r.component_id for r in jaccard_join.components(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), 5, 80).collect()}
+    assert found == dict(enumerate(group)) and len(set(group)) > 5
+
+
 def test_a_sketch_travels_once_to_the_buckets_of_a_pivot(spark, monkeypatch):
     rng, handed = random.Random(12), []
     real = jaccard_join.arrow_map
